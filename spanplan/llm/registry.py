@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
-from . import chat, mixture, pieces, shards
+from . import chat, mixture, pieces, pii, quality, shards
 
 
 def queries() -> dict:
     return {
         "op1_chat_formatting": chat.op1_chat_formatting,
         "op2_piece_codec": pieces.op2_piece_codec,
+        "op3_quality": quality.op3_quality,
         "op4_lpt_shards": shards.op4_lpt_shards,
+        "op6_pii": pii.op6_pii,
         "op9_source_mixture": mixture.op9_source_mixture,
     }
 
