@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import chat, mixture, pieces, pii, quality, setsketch, shards
+from . import chat, mixture, pieces, pii, quality, repeats, setsketch, shards
 
 
 def queries() -> dict:
@@ -12,6 +12,7 @@ def queries() -> dict:
         "op3_quality": quality.op3_quality,
         "op4_lpt_shards": shards.op4_lpt_shards,
         "op6_pii": pii.op6_pii,
+        "op7_suffix_repeats": repeats.op7_suffix_repeats,
         "op8_setsketch": setsketch.op8_setsketch,
         "op9_source_mixture": mixture.op9_source_mixture,
     }
