@@ -158,7 +158,7 @@ def document_sets(docs: DataFrame, width: int, bands: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         packer = zstandard.ZstdCompressor(level=3)
         for whole in batches:
-            for b in slices(whole, "text"):
+            for b in slices(whole, "text", 2 << 20):
                 if not b.num_rows:
                     continue
                 data, offsets = joined_bytes(b.column(1))
