@@ -23,7 +23,7 @@ from .suffix import smallest_owner
 WINDOW, SEED = 50, 16
 CHUNK = 3 << 20
 SEGMENT = 1 << 19
-TASK_BYTES = 16 << 20
+TASK_BYTES = 8 << 20
 NOBODY = np.iinfo(np.int64).max
 
 
@@ -60,7 +60,7 @@ def stretches(data: np.ndarray, offsets: np.ndarray, window: int = WINDOW) -> tu
         many = np.add.reduceat(inside.astype(np.int64), first) if len(first) else first
         starts.append(first + at)
         counts.append(many)
-        keys.append(least[first])
+        keys.append(mix64(~least[first]))  # least hashes are small: spread again
     if not starts:
         return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint64)
     return np.concatenate(starts), np.concatenate(counts), np.concatenate(keys)

@@ -13,9 +13,14 @@ PERIOD = 32
 
 
 def difference_cover(v: int) -> np.ndarray:
-    """Residues such that each difference modulo v occurs: 0 .. s-1 and the multiples of s, for s near the root of v."""
-    s = int(np.ceil(np.sqrt(v)))
-    return np.array(sorted({*range(s), *((k * s) % v for k in range(1, -(-v // s) + 1))}))
+    """Residues such that each difference modulo v occurs: each next one adds the most differences, then the least residue."""
+    cover, open_ = [0], set(range(1, v))
+    while open_:
+        gains = [(len({(x - c) % v for c in cover} & open_ | {(c - x) % v for c in cover} & open_), -x) for x in range(v)]
+        x = -max(gains)[1]
+        cover.append(x)
+        open_ -= {(x - c) % v for c in cover} | {(c - x) % v for c in cover}
+    return np.array(sorted(cover))
 
 
 def distances(v: int) -> np.ndarray:
@@ -30,35 +35,52 @@ def distances(v: int) -> np.ndarray:
 
 
 class SuffixSorter:
-    """Sorts suffixes of one text. The text's end is before every byte."""
+    """Sorts suffixes of one text. The text's end is before every byte.
 
-    def __init__(self, text: np.ndarray, v: int = PERIOD, bucket: int = 1 << 18):
+    With a depth, suffixes that agree on so many bytes may come in any order; others are always in theirs.
+    """
+
+    def __init__(self, text: np.ndarray, v: int = PERIOD, bucket: int = 1 << 18, depth: int | None = None):
         if v % 8:
             raise ValueError("the period must be a multiple of 8")
-        self.n, self.v, self.bucket = len(text), v, bucket
+        self.n, self.v, self.bucket, self.depth = len(text), v, bucket, depth or len(text)
+        # the 8 bytes from each position as a big-endian number; zeros follow the end
         padded = np.zeros(self.n + 2 * v + 64, dtype=np.uint8)
         padded[: self.n] = text
-        self.rows = np.lib.stride_tricks.as_strided(padded, (self.n + 2 * v + 56, 8), (1, 1))
+        self.words = np.zeros(self.n + 2 * v + 56, dtype=np.uint64)
+        for k in range(8):
+            self.words <<= np.uint64(8)
+            self.words |= padded[k : k + len(self.words)]
         self.distance = distances(v)
         self.rank = self._cover_ranks()
 
     def word(self, at: np.ndarray) -> np.ndarray:
-        """The 8 bytes from each position as a big-endian number; zeros follow the end."""
-        return np.ascontiguousarray(self.rows[at]).view(">u8")[:, 0].astype(np.uint64)
+        return self.words[at]
 
     def _prefix_order(self, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """A stable order by the first v bytes (shorter suffixes first), and where it differs from its predecessor."""
-        words = [self.word(at + k) for k in range(0, self.v, 8)]
-        # zeros stand for the end too: what is left of the text decides such ties
         left = np.minimum(self.n - at, self.v)
-        if len(at) and left.min() < self.v:
-            words.append(left.astype(np.uint64))
-        order = np.lexsort(words[::-1])
-        fresh = np.zeros(len(at), dtype=bool)
-        fresh[:1] = True
-        for w in words:
-            w = w[order]
-            fresh[1:] |= w[1:] != w[:-1]
+        order = np.argsort(self.word(at))
+        fresh = np.ones(len(at), dtype=bool)
+        if len(at) < 2:
+            return order, fresh
+        lead = self.word(at[order])
+        fresh[1:] = lead[1:] != lead[:-1]
+        # what is sorted so far takes the high bits, and as many further bytes as fit the low ones
+        done, fit = 8, (64 - int(len(at)).bit_length()) // 8
+        while done < self.v:
+            more = min(fit, self.v - done)
+            key = np.cumsum(fresh).astype(np.uint64) << np.uint64(8 * more)
+            key |= self.word(at[order] + done) >> np.uint64(64 - 8 * more)
+            step = np.argsort(key)
+            order, key = order[step], key[step]
+            fresh[1:] = key[1:] != key[:-1]
+            done += more
+        if left.min() < self.v:
+            # zeros stand for the end too: what is left of the text decides such ties
+            step = np.lexsort([left[order], np.cumsum(fresh)])
+            order = order[step]
+            fresh[1:] |= left[order][1:] != left[order][:-1]
         return order, fresh
 
     def _cover_ranks(self) -> np.ndarray:
@@ -70,17 +92,24 @@ class SuffixSorter:
         if not len(at):
             return rank
         order, fresh = self._prefix_order(at)
-        rank[at[order]] = np.cumsum(fresh) - 1
-        step = self.v
-        while fresh.sum() < len(at):
-            after = at + step
+        at = at[order]
+        # a rank is the place of the first of those that are equal so far
+        head = np.maximum.accumulate(np.where(fresh, np.arange(len(at)), 0))
+        rank[at] = head
+        step, tied = self.v, np.arange(len(at))
+        while step < self.depth:
+            size = np.bincount(head[tied], minlength=len(at))
+            tied = tied[size[head[tied]] > 1]
+            if not len(tied):
+                break
+            mine, own = at[tied], head[tied]
+            after = mine + step
             second = np.where(after < self.n, rank[np.minimum(after, self.n)], -1)
-            first = rank[at]
-            order = np.lexsort([second, first])
-            fresh = np.ones(len(at), dtype=bool)
-            fresh[1:] = (first[order][1:] != first[order][:-1]) | (second[order][1:] != second[order][:-1])
-            new = np.cumsum(fresh) - 1
-            rank[at[order]] = new
+            order = np.lexsort([second, own])
+            at[tied], own, second = mine[order], own[order], second[order]
+            fresh = np.append(True, (own[1:] != own[:-1]) | (second[1:] != second[:-1]))
+            head[tied] = np.maximum.accumulate(np.where(fresh, tied, 0))
+            rank[at[tied]] = head[tied]
             step *= 2
         return rank
 
@@ -107,6 +136,7 @@ class SuffixSorter:
             at[where] = mine[order]
             # three runs each, numbered in order
             run[where] = local[order] * 3 + side[order] + 1
+            where = where[side[order] != 0]  # the pivot has its place, and what agrees with it to the depth
         return at
 
     def sort(self, at: np.ndarray):
@@ -142,7 +172,7 @@ def smallest_owner(text: np.ndarray, at: np.ndarray, owner: np.ndarray, length:
     found = owner.copy()
     place = np.full(len(text) + 1, -1, dtype=np.int64)
     place[at] = np.arange(len(at))
-    sorter = SuffixSorter(text)
+    sorter = SuffixSorter(text, depth=length)
     for part in sorter.sort(at):
         k = place[part]
         first = np.flatnonzero(~sorter.same_prefix(part, length))
