@@ -276,10 +276,10 @@ def near_duplicates(docs: DataFrame, width: int = 5, share: int = 80, whole: int
     reps = classes.select(F.col("doc_id").alias("r"))
     banded = sets.where("n_shingles > 0").select("doc_id", "bands").join(reps, F.col("doc_id") == F.col("r"), "left_semi").select("doc_id", F.explode("bands").alias("band"))
     leaders = banded.groupBy("band").agg(F.min("doc_id").alias("leader"), F.max("doc_id").alias("last")).where("leader < last").select("band", "leader")
-    near = keep(banded.join(leaders, "band").where("doc_id <> leader").select(F.col("doc_id").alias("a"), F.col("leader").alias("b")).distinct(), "near")
+    near = keep(banded.join(leaders.hint("merge"), "band").where("doc_id <> leader").select(F.col("doc_id").alias("a"), F.col("leader").alias("b")).distinct(), "near")
     clusters = components(near).toDF("r", "cluster")
     rows = sets.where("n_shingles > 0").select("doc_id", "n_shingles", "sketch", "packed")
-    members = keep(rows.join(clusters, F.col("doc_id") == F.col("r")).select("cluster", "doc_id", "n_shingles", "sketch", "packed").dropDuplicates(["doc_id"]), "members")
+    members = keep(rows.join(clusters.hint("merge"), F.col("doc_id") == F.col("r")).select("cluster", "doc_id", "n_shingles", "sketch", "packed").dropDuplicates(["doc_id"]), "members")
     label = components(links(members, width, share, whole))
     out = sets.select("doc_id", "n_shingles", "set_key").join(classes.withColumnRenamed("doc_id", "rep"), "set_key", "left")
     out = out.join(label, F.col("rep") == F.col("node"), "left")
