@@ -11,8 +11,11 @@ from __future__ import annotations
 
 import hashlib
 import re
+from array import array
 from collections.abc import Iterator
+from itertools import chain
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -58,8 +61,8 @@ class PieceCodec:
         self.strange = re.compile("[^" + "".join(map(re.escape, sorted(self.chars))) + "]")
         #: Whether piece a may stand before piece b, by a << 20 | b; a is 0 where nothing stands before.
         self.fits: dict[int, bool] = {i: self.merged(p) == [p] for i, p in self.piece.items()}
-        self.known: dict[str, tuple[str, int, str]] = {}
-        self.older: dict[str, tuple[str, int, str]] = {}
+        self.known: dict[str, tuple[str, int, str, array]] = {}
+        self.older: dict[str, tuple[str, int, str, array]] = {}
 
     def merged(self, text: str) -> list[str]:
         """The merges done literally: best score first, leftmost among equals. For pairs of pieces."""
@@ -112,9 +115,7 @@ class PieceCodec:
         return out
 
     def encode(self, text: str) -> list[int]:
-        if not text:
-            return []
-        return [i for w in _SEGMENT.findall(SPACE + text.replace(" ", SPACE)) for i in self.segment(w)]
+        return list(chain.from_iterable([x[3] for x in self.segments(text)]))
 
     def decode(self, ids: list[int]) -> str:
         """As the library decodes: runs of byte pieces as UTF-8 (bad bytes become U+FFFD), one leading space dropped."""
@@ -133,27 +134,35 @@ class PieceCodec:
         text = "".join(out)
         return (text[1:] if text.startswith(SPACE) else text).replace(SPACE, " ")
 
-    def shown(self, segment: str) -> tuple[str, int, str]:
-        """(decimal ids joined by commas, their number, the decoded segment), remembered for short segments."""
+    def shown(self, segment: str) -> tuple[str, int, str, array]:
+        """(decimal ids joined by commas, their number, the decoded segment, the ids), remembered for short segments."""
         found = self.older.get(segment)
         if found is None:
             ids = self.segment(segment)
             # each segment starts with a space mark of which decode() drops one
-            found = ",".join(map(str, ids)), len(ids), " " + self.decode(ids)
+            found = ",".join(map(str, ids)), len(ids), " " + self.decode(ids), array("i", ids)
         if len(segment) <= 40:
             if len(self.known) >= self.REMEMBERED:
                 self.known, self.older = {}, self.known
             self.known[segment] = found
         return found
 
-    def digest(self, text: str) -> tuple[int, str, str]:
-        """Number of ids, digest of the ids, digest of the decoded text."""
-        shown = self.shown
+    def segments(self, text: str) -> list[tuple[str, int, str, array]]:
         found = []
         if text:
             for w in _SEGMENT.findall(SPACE + text.replace(" ", SPACE)):
                 x = self.known.get(w)
-                found.append(shown(w) if x is None else x)
+                found.append(self.shown(w) if x is None else x)
+        return found
+
+    def round_trip(self, text: str) -> tuple[array, str]:
+        """The ids and what they decode to."""
+        found = self.segments(text)
+        return array("i", chain.from_iterable([x[3] for x in found])), "".join([x[2] for x in found])[1:]
+
+    def digest(self, text: str) -> tuple[int, str, str]:
+        """Number of ids, digest of the ids, digest of the decoded text."""
+        found = self.segments(text)
         ids = ",".join([x[0] for x in found])
         back = "".join([x[2] for x in found])[1:]
         return sum([x[1] for x in found]), hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(back.encode()).hexdigest()
@@ -170,17 +179,30 @@ def codec(model: str) -> PieceCodec:
 
 
 def encode_pieces(docs: DataFrame, model: str, text: str = "text") -> DataFrame:
-    """Adds piece_ids array<int> to docs; null and empty texts have no ids. All columns and rows stay."""
-    from pyspark.sql.types import ArrayType, IntegerType, StructField, StructType
+    """docs with the text as it is decoded again, and piece_ids array<int> and n_pieces long behind the other columns.
+
+    Null texts stay null with no ids; empty ones have none. All rows and columns stay, but for columns of docs that are called
+    piece_ids or n_pieces, which are replaced.
+    """
+    from pyspark.sql.types import ArrayType, IntegerType, LongType, StructField, StructType
 
-    schema = StructType([*docs.schema.fields, StructField("piece_ids", ArrayType(IntegerType()))])
+    docs = docs.select(*[c for c in docs.columns if c not in ("piece_ids", "n_pieces")])
+    schema = StructType([*docs.schema.fields, StructField("piece_ids", ArrayType(IntegerType())), StructField("n_pieces", LongType())])
+    at = docs.columns.index(text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = codec(model)
         for whole in batches:
-            for b in slices(whole, text):
-                ids = [c.encode(t or "") for t in b.column(b.schema.get_field_index(text)).to_pylist()]
-                yield pa.RecordBatch.from_arrays([*b.columns, pa.array(ids, pa.list_(pa.int32()))], names=[*b.schema.names, "piece_ids"])
+            for b in slices(whole, text, 2 << 20):
+                ids, back = [], []
+                for t in b.column(at).to_pylist():
+                    x = c.round_trip(t or "")
+                    ids.append(x[0])
+                    back.append(x[1] if t is not None else None)
+                ends = np.cumsum([0, *map(len, ids)], dtype=np.int32)
+                flat = np.concatenate([np.zeros(0, np.int32), *(np.frombuffer(x, dtype=np.int32) for x in ids)])
+                columns = [*b.columns[:at], pa.array(back, b.column(at).type), *b.columns[at + 1 :]]
+                yield pa.RecordBatch.from_arrays([*columns, pa.ListArray.from_arrays(ends, flat), pa.array(np.diff(ends), pa.int64())], names=[*b.schema.names, "piece_ids", "n_pieces"])
 
     return docs.mapInArrow(run, schema)
 

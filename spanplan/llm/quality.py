@@ -162,6 +162,22 @@ def score_documents(stats: DataFrame, model: Discriminant) -> DataFrame:
     return scored.select("doc_id", held.alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
+def keep_good(docs: DataFrame, model: Discriminant, least: float = 0.5) -> DataFrame:
+    """The rows of docs whose text scores at least `least`, with all their columns; null texts count as empty."""
+    at = docs.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for b in slices(whole, "text"):
+                data, ends = joined_bytes(b.column(at))
+                raw = data.tobytes()
+                if b.num_rows:
+                    x = np.array([statistics(raw[ends[i] : ends[i + 1]]) for i in range(b.num_rows)])
+                    yield b.filter(pa.array(model.score(x) >= least))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     stats = keep(document_statistics(table(spark, sf_dir, "documents")), "stats")
     return score_documents(stats, train(stats, table(spark, sf_dir, "labels")))
