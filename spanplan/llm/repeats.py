@@ -22,7 +22,7 @@ from .suffix import smallest_owner
 
 WINDOW, SEED = 50, 16
 CHUNK = 3 << 20
-SEGMENT = 1 << 19
+SEGMENT = 1 << 15
 TASK_BYTES = 8 << 20
 NOBODY = np.iinfo(np.int64).max
 

@@ -40,7 +40,7 @@ class SuffixSorter:
     With a depth, suffixes that agree on so many bytes may come in any order; others are always in theirs.
     """
 
-    def __init__(self, text: np.ndarray, v: int = PERIOD, bucket: int = 1 << 18, depth: int | None = None):
+    def __init__(self, text: np.ndarray, v: int = PERIOD, bucket: int = 1 << 16, depth: int | None = None):
         if v % 8:
             raise ValueError("the period must be a multiple of 8")
         self.n, self.v, self.bucket, self.depth = len(text), v, bucket, depth or len(text)
