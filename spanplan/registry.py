@@ -2,16 +2,534 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+import numpy as np
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
 
+from . import experiments as E
+from .functions import ranges as R
+from .operators import baselines, joins
+from .operators.selector import assign, describe
+from .operators.store import Store
+from .plans import cost, gridspec, metrics, summary
+from .plans.constraints import verify
+from .plans.planners import PLANNERS, uniform_grid
+from .sources import datasets as D
+from .sources import workload as W
+from .sources.scratch import scratch
 
-def queries() -> dict:
-    return {}
+NX, NY, K = 120, 50, 16
+SCAN_FROM, SCAN_TO = "1998-03-01 00:00:00", "1998-06-30 00:00:00"
+PLANNED = ("greedy_tree", "genetic_tree", "genetic_grid", "genetic_grid_dp", "uniform_grid", "kd_median")
+QUICK = {"generations": 30, "population": 40}
 
+# ---------------------------------------------------------------- SQL of the derived sets
 
-def oracle_sql() -> dict:
-    return {}
+_D1 = "SELECT l_orderkey AS rid, min(l_shipdate) AS lo, max(l_shipdate) AS hi, count(*) * 64 AS size, count(*) AS n_lines, sum(l_quantity) AS quantity FROM lineitem GROUP BY 1"
+_W1 = """SELECT qid, hi - to_days(CAST(days - 1 AS INTEGER)) AS q_lo, hi AS q_hi, submit_ts, 1.0::DOUBLE AS weight, 'order' AS tag FROM (
+  SELECT o_orderkey AS qid, o_orderdate AS submit_ts, o_orderdate - to_days(CAST(o_custkey % 30 AS INTEGER)) AS hi,
+    CASE substr(o_orderpriority, 1, 1) WHEN '1' THEN 1 WHEN '2' THEN 7 WHEN '3' THEN 30 WHEN '4' THEN 90 ELSE 365 END AS days
+  FROM orders WHERE o_orderkey % 5 = 0)"""
+_W3 = """SELECT event_id AS qid, hi - to_hours(CAST(1 + 7 * k AS INTEGER)) AS q_lo, hi AS q_hi, ts AS submit_ts, 1.0::DOUBLE AS weight, 'event' AS tag FROM (
+  SELECT event_id, ts, ts - to_hours(CAST(user_id % 24 AS INTEGER)) AS hi, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k FROM events WHERE event_type = 'view')"""
+
+
+def _shifted(log: str, reference: str) -> str:
+    by = f"to_days(CAST(date_diff('day', CAST(submit_ts AS DATE), DATE '{reference}') AS INTEGER))"
+    return f"SELECT qid, q_lo + {by} AS q_lo, q_hi + {by} AS q_hi, submit_ts, weight, tag FROM ({log})"
+
+
+def _cell(at: str, n: int, low: str, high: str) -> str:
+    return f"CAST(least({n}, greatest(1, floor(({at}::DOUBLE - {low}::DOUBLE) * {n}.0::DOUBLE / ({high} - {low})::DOUBLE) + 1)) AS INTEGER)"
+
+
+#: Records with points and cells, queries with corners and corner cells, on the uniform plane of the records.
+_PLANE = f"""WITH d AS (SELECT *, epoch_us(lo) AS x, epoch_us(hi) AS y FROM ({_D1})),
+b AS (SELECT min(x) AS x0, max(x) AS x1, min(y) AS y0, max(y) AS y1 FROM d),
+c AS (SELECT d.*, {_cell('x', NX, 'x0', 'x1')} AS gx, {_cell('y', NY, 'y0', 'y1')} AS gy FROM d, b),
+w AS (SELECT *, epoch_us(q_hi) AS x, epoch_us(q_lo) AS y FROM ({_W1})),
+q AS (SELECT w.*, CASE WHEN x < x0 THEN 0 ELSE {_cell('x', NX, 'x0', 'x1')} END AS cx, CASE WHEN y > y1 THEN {NY + 1} ELSE {_cell('y', NY, 'y0', 'y1')} END AS cy FROM w, b)"""
+
+
+def _uniform_blocks(k: int) -> str:
+    blocks = uniform_grid(summary.SummaryGrid(np.ones((NX, NY)), np.ones((NX, NY)), np.array([1]), np.array([1]), np.ones(1)), k).layout.blocks().tolist()
+    return "p AS (SELECT * FROM (VALUES " + ", ".join(f"({i}, {a}, {b}, {c}, {d})" for i, (a, b, c, d) in enumerate(blocks)) + ") t(block_id, x1, y1, x2, y2))"
+
+
+_BLOCK_FACTS = """m AS (SELECT block_id, count(rid) AS n, coalesce(sum(size), 0) AS bytes FROM p LEFT JOIN c ON gx BETWEEN x1 AND x2 AND gy BETWEEN y1 AND y2 GROUP BY 1),
+h AS (SELECT block_id, count(qid) AS hits FROM p LEFT JOIN q ON cx >= x1 AND cy <= y2 GROUP BY 1)"""
+
+
+# ---------------------------------------------------------------- helpers
+
+
+def _points(spark, sf_dir) -> DataFrame:
+    return R.to_points(D.order_span(spark, sf_dir))
+
+
+def _grid(spark, sf_dir) -> gridspec.GridSpec:
+    return gridspec.uniform(_points(spark, sf_dir), NX, NY)
+
+
+def _summary(spark, sf_dir, hits="dominance") -> summary.SummaryGrid:
+    return E.summary_of(spark, sf_dir, "order", NX, NY, hits)
+
+
+def _plan(s, name: str, k: int = K, **kw):
+    return PLANNERS[name](s, k, objective="bytes", **(QUICK if name.startswith("genetic") else {}), **kw)
+
+
+def _stored(spark, sf_dir, name: str) -> Store:
+    s = _summary(spark, sf_dir)
+    store = Store(spark, scratch(spark, name))
+    store.publish(D.order_span(spark, sf_dir), _plan(s, name), s.grid, summary=s)
+    return store
+
+
+def _block_frame(spark, layout) -> DataFrame:
+    return spark.createDataFrame([(i, *map(int, b)) for i, b in enumerate(layout.blocks().tolist())], "block_id int, x1 int, y1 int, x2 int, y2 int")
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/region.parquet")
+    """Plans for orders and their log, stores the rows under the plan, and counts what a range scan finds by year."""
+    store = _stored(spark, sf_dir, "greedy_tree")
+    return store.range_scan(SCAN_FROM, SCAN_TO).groupBy(F.year("lo").alias("year")).agg(F.count("*").alias("n"), F.sum("size").alias("bytes"))
+
+
+# ---------------------------------------------------------------- queries
+
+_Q: dict = {}
+_S: dict[str, str] = {}
+
+
+def query(sql: str | None = None, name: str | None = None):
+    def add(f):
+        key = name or f.__name__
+        _Q[key] = f
+        if sql is not None:
+            _S[key] = sql
+        return f
+
+    return add
+
+
+def _plain(make, *columns):
+    return lambda spark, sf_dir: make(spark, sf_dir).select(*columns) if columns else make(spark, sf_dir)
+
+
+query(_D1, "order_span")(_plain(D.order_span))
+query("SELECT count(*) AS n, count(DISTINCT rid) AS ids, min(lo) AS lo, max(hi) AS hi, CAST(sum(size) AS BIGINT) AS size, CAST(sum(epoch_us(hi) - epoch_us(lo)) AS BIGINT) AS span FROM (SELECT (l_orderkey * 16 + l_linenumber) * 64 + row_number() OVER (PARTITION BY l_orderkey, l_linenumber ORDER BY l_partkey, l_suppkey) AS rid, least(o_orderdate, l_shipdate) AS lo, greatest(o_orderdate, l_shipdate) AS hi, length(o_orderpriority) + 64 AS size FROM lineitem JOIN orders ON l_orderkey = o_orderkey)", "fulfil_span")(
+    lambda spark, sf_dir: R.to_points(D.fulfil_span(spark, sf_dir)).agg(F.count("*").alias("n"), F.count_distinct("rid").alias("ids"), F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.sum("size").alias("size"), F.sum(F.col("y") - F.col("x")).alias("span"))
+)
+_SESSIONS = """SELECT user_id * 100000 + session AS rid, min(ts) AS lo, max(ts) AS hi, CAST(sum(length(props) + 32) AS BIGINT) AS size, count(*) AS n_events FROM (
+  SELECT *, sum(CAST(late AS INTEGER)) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS session FROM (
+    SELECT *, coalesce(ts > lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 6 HOUR, false) AS late FROM events)) GROUP BY user_id, session"""
+query(f"SELECT CAST(rid AS BIGINT) AS rid, lo, hi, size, CAST(n_events AS INTEGER) AS n_events FROM ({_SESSIONS})", "session_span")(lambda spark, sf_dir: D.session_span(spark, sf_dir).select("rid", "lo", "hi", "size", F.size("events").alias("n_events")))
+query("SELECT user_id AS rid, min(ts) AS lo, max(ts) AS hi, CAST(sum(length(props) + 32) AS BIGINT) AS size, CAST(count(*) AS INTEGER) AS n_events FROM events GROUP BY 1", "user_span")(lambda spark, sf_dir: D.user_span(spark, sf_dir).select("rid", "lo", "hi", "size", F.size("events").alias("n_events")))
+query("SELECT o_custkey AS rid, min(o_orderdate) AS lo, max(o_orderdate) AS hi, count(*) * 32 AS size, any_value(c_mktsegment) AS c_mktsegment, any_value(n_name) AS nation FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey GROUP BY 1", "customer_span")(_plain(D.customer_span))
+query("SELECT event_id AS rid, ts AS lo, ts AS hi, 32::BIGINT AS size, user_id, event_type, value FROM events", "event_point")(_plain(D.event_point))
+query("SELECT l_orderkey AS rid, min(l_extendedprice) AS lo, max(l_extendedprice) AS hi, count(*) * 64 AS size, count(*) AS n_lines FROM lineitem GROUP BY 1", "price_span")(_plain(D.price_span))
+_D8 = "SELECT doc_id AS rid, CAST(sum(n_chars) OVER w - n_chars + 1 AS BIGINT) AS lo, CAST(sum(n_chars) OVER w AS BIGINT) AS hi, n_chars AS size, source, lang, toxic FROM documents LEFT JOIN labels USING (doc_id) WINDOW w AS (PARTITION BY source ORDER BY doc_id ROWS UNBOUNDED PRECEDING)"
+query(_D8, "doc_extent")(_plain(D.doc_extent))
+query("SELECT conv_id AS rid, min(turn) AS lo, max(turn) AS hi, CAST(sum(length(text)) AS BIGINT) AS size, CAST(count(*) AS INTEGER) AS n_turns FROM conversations GROUP BY 1", "conv_extent")(lambda spark, sf_dir: D.conv_extent(spark, sf_dir).select("rid", "lo", "hi", "size", F.size("turns").alias("n_turns")))
+query("SELECT vec_id AS rid, list_min(embedding) AS lo, list_max(embedding) AS hi, 256::BIGINT AS size, label FROM embeddings", "vec_extent")(_plain(D.vec_extent))
+
+query(_W1, "order_log")(_plain(W.order_log))
+query(_shifted(_W1, "2001-11-05"), "order_log_shifted")(_plain(W.order_log_shifted))
+query(_W3, "event_log")(_plain(W.event_log))
+query(_shifted(_W3, "2024-01-31"), "event_log_shifted")(_plain(W.event_log_shifted))
+query(f"""WITH l AS ({_W1}), m AS (SELECT date_trunc('month', submit_ts) AS mo, ntile(10) OVER (ORDER BY count(*) DESC, date_trunc('month', submit_ts)) AS t FROM l GROUP BY 1)
+SELECT qid, q_lo, q_hi, submit_ts, CASE WHEN t = 1 THEN 10.0 ELSE 1.0 END::DOUBLE AS weight, tag FROM l JOIN m ON date_trunc('month', submit_ts) = mo""", "campaign_hot")(_plain(W.campaign_hot))
+query("SELECT p_partkey AS qid, (p_partkey % 100)::DOUBLE * 1000 AS q_lo, (p_partkey % 100)::DOUBLE * 1000 + p_size * 500 AS q_hi, 1.0::DOUBLE AS weight, 'price' AS tag FROM part", "price_log")(_plain(W.price_log))
+query(f"SELECT rid AS qid, lo - size AS q_lo, hi + size AS q_hi, 1.0::DOUBLE AS weight, source AS tag FROM ({_D8}) WHERE rid % 7 = 0", "extent_log")(_plain(W.extent_log))
+
+
+@query(_PLANE + " SELECT qid, x, y, cx, cy FROM q")
+def order_corners(spark, sf_dir):
+    return _grid(spark, sf_dir).with_corners(W.to_corners(W.order_log(spark, sf_dir))).select("qid", "x", "y", "cx", "cy")
+
+
+@query(_PLANE + " SELECT gx, gy, count(*) AS n, CAST(sum(size) AS BIGINT) AS bytes FROM c GROUP BY ALL")
+def cells_order_span(spark, sf_dir):
+    return summary.record_cells(_points(spark, sf_dir), _grid(spark, sf_dir))
+
+
+@query(_PLANE + " SELECT cx, cy, count(*)::DOUBLE AS hits FROM q GROUP BY ALL")
+def query_cells(spark, sf_dir):
+    return summary.query_cells(W.to_corners(W.order_log(spark, sf_dir)), _grid(spark, sf_dir))
+
+
+@query(_PLANE + f", e AS (SELECT * FROM range(1, {NX + 1}) a(gx), range(1, {NY + 1}) b(gy)), n AS (SELECT gx, gy, count(*) AS n FROM c GROUP BY ALL) SELECT CAST(gx AS INTEGER) AS gx, CAST(gy AS INTEGER) AS gy, CAST(sum(coalesce(n, 0)) OVER (ORDER BY gx RANGE UNBOUNDED PRECEDING) AS BIGINT) AS n FROM (SELECT e.gx, e.gy, sum(coalesce(n, 0)) OVER (PARTITION BY e.gx ORDER BY e.gy ROWS UNBOUNDED PRECEDING) AS n FROM e LEFT JOIN n USING (gx, gy)) WHERE gy = {NY}")
+def prefix_last_row(spark, sf_dir):
+    return summary.prefix_sql(cells_order_span(spark, sf_dir), _grid(spark, sf_dir)).where(F.col("gy") == NY).select("gx", "gy", "n")
+
+
+@query(_PLANE + f", e AS (SELECT CAST(a.gx AS INTEGER) AS gx, CAST(b.gy AS INTEGER) AS gy FROM range(1, {NX + 1}) a(gx), range(1, {NY + 1}) b(gy)) SELECT e.gx, e.gy, count(rid) AS n FROM e LEFT JOIN c ON c.gx <= e.gx AND c.gy <= e.gy GROUP BY ALL")
+def prefix_order_span(spark, sf_dir):
+    return summary.prefix_sql(cells_order_span(spark, sf_dir), _grid(spark, sf_dir))
+
+
+def _hits(kind):
+    def run(spark, sf_dir):
+        s = _summary(spark, sf_dir, kind)
+        blocks = uniform_grid(s, 64).layout.blocks()
+        return spark.createDataFrame([(i, float(round(h, 6))) for i, h in enumerate(s.hits(*blocks.T).tolist())], "block_id int, hits double")
+
+    return run
+
+
+for _kind in ("dominance", "euler"):
+    query(_PLANE + f", {_uniform_blocks(64)} SELECT block_id, count(qid)::DOUBLE AS hits FROM p LEFT JOIN q ON cx >= x1 AND cy <= y2 GROUP BY 1", f"{_kind}_hits")(_hits(_kind))
+
+
+@query(_PLANE + f", {_uniform_blocks(64)} SELECT block_id, count(rid) AS n, CAST(coalesce(sum(size), 0) AS BIGINT) AS bytes FROM p LEFT JOIN c ON gx BETWEEN x1 AND x2 AND gy BETWEEN y1 AND y2 GROUP BY 1")
+def block_mass(spark, sf_dir):
+    s = _summary(spark, sf_dir)
+    blocks = uniform_grid(s, 64).layout.blocks()
+    return spark.createDataFrame([(i, int(n), int(b)) for i, (n, b) in enumerate(zip(s.mass(*blocks.T, "records"), s.mass(*blocks.T)))], "block_id int, n long, bytes long")
+
+
+def _uniform_cost(k):
+    def run(spark, sf_dir):
+        s = _summary(spark, sf_dir)
+        layout = uniform_grid(s, k).layout
+        return spark.createDataFrame([(k, cost.layout_cost(layout, s, "records"), cost.layout_cost(layout, s, "bytes"))], "k int, records double, bytes double")
+
+    return run
+
+
+for _k in (16, 64, 256):
+    query(_PLANE + f", {_uniform_blocks(_k)}, {_BLOCK_FACTS} SELECT {_k} AS k, sum(n * hits)::DOUBLE AS records, sum(bytes * hits)::DOUBLE AS bytes FROM m JOIN h USING (block_id)", f"uniform_grid_cost_k{_k}")(_uniform_cost(_k))
+
+
+@query(_PLANE + f", {_uniform_blocks(64)}, {_BLOCK_FACTS} SELECT block_id, n, CAST(bytes AS BIGINT) AS bytes, hits::DOUBLE AS hits FROM m JOIN h USING (block_id)")
+def layout_cost_frames(spark, sf_dir):
+    s = _summary(spark, sf_dir)
+    return cost.layout_cost_sql(_block_frame(spark, uniform_grid(s, 64).layout), cells_order_span(spark, sf_dir), query_cells(spark, sf_dir))
+
+
+_GAINS = f""", t AS (SELECT count(*) AS n FROM c), u AS (SELECT count(*) AS q FROM q WHERE cx >= 1 AND cy <= {NY}),
+g AS (SELECT 0 AS axis, k AS cut, (SELECT count(*) FROM c WHERE gx <= k) AS low, (SELECT count(*) FROM q WHERE cx >= 1 AND cy <= {NY}) AS low_hits, (SELECT count(*) FROM q WHERE cx >= k + 1 AND cy <= {NY}) AS high_hits FROM range(1, {NX}) r(k)
+  UNION ALL SELECT 1, k, (SELECT count(*) FROM c WHERE gy <= k), (SELECT count(*) FROM q WHERE cx >= 1 AND cy <= k), (SELECT count(*) FROM q WHERE cx >= 1 AND cy <= {NY}) FROM range(1, {NY}) r(k)),
+f AS (SELECT axis, CAST(cut AS INTEGER) AS cut, (n * q - low * low_hits - (n - low) * high_hits)::DOUBLE AS gain FROM g, t, u)"""
+
+
+def _first_gains(spark, sf_dir):
+    s = _summary(spark, sf_dir)
+    a, b = cost.split_gains((1, 1, s.nx, s.ny), s, "records")
+    return [(0, i + 1, float(g)) for i, g in enumerate(a)] + [(1, i + 1, float(g)) for i, g in enumerate(b)]
+
+
+@query(_PLANE + _GAINS + " SELECT axis, cut, gain FROM f")
+def split_gains(spark, sf_dir):
+    return spark.createDataFrame(_first_gains(spark, sf_dir), "axis int, cut int, gain double")
+
+
+@query(_PLANE + _GAINS + " SELECT axis, cut, gain FROM f ORDER BY gain DESC, axis, cut LIMIT 1")
+def greedy_first_split(spark, sf_dir):
+    s = _summary(spark, sf_dir)
+    root = PLANNERS["greedy_tree"](s, 2, objective="records")
+    return spark.createDataFrame([(root.layout.root.axis, root.layout.root.at, root.trace[0])], "axis int, cut int, gain double")
+
+
+@query(f"WITH d AS ({_D1}), w AS ({_W1}) SELECT qid, count(rid) AS relevant FROM w LEFT JOIN d ON lo <= q_hi AND hi >= q_lo GROUP BY 1")
+def relevant_per_query(spark, sf_dir):
+    return metrics.relevant_per_query(_points(spark, sf_dir), _qpoints(spark, sf_dir)).select("qid", "relevant")
+
+
+def _qpoints(spark, sf_dir):
+    return W.to_corners(W.order_log(spark, sf_dir))
+
+
+@query(f"WITH d AS ({_D1}), w AS ({_W1}), r AS (SELECT qid, 1 - count(rid)::DOUBLE / (SELECT count(*) FROM d)::DOUBLE AS s FROM w LEFT JOIN d ON lo <= q_hi AND hi >= q_lo GROUP BY 1) SELECT CAST(least(9, floor(s * 10)) AS INTEGER) AS bin, count(*) AS queries FROM r GROUP BY 1")
+def selectivity_bins(spark, sf_dir):
+    r = metrics.relevant_per_query(_points(spark, sf_dir), _qpoints(spark, sf_dir))
+    return metrics.selectivity(r).groupBy("bin").agg(F.count("*").alias("queries"))
+
+
+@query(_PLANE + f", {_uniform_blocks(64)}, {_BLOCK_FACTS}, a AS (SELECT sum(n * hits)::DOUBLE AS scanned FROM m JOIN h USING (block_id)), r AS (SELECT count(*)::DOUBLE AS relevant FROM c JOIN q ON gx <= cx AND gy >= cy), z AS (SELECT (SELECT count(*) FROM c)::DOUBLE * (SELECT count(*) FROM q) AS whole) SELECT scanned, relevant, round(1 - (scanned - relevant) / (whole - relevant), 9) AS reduction_unneeded, round(1 - scanned / whole, 9) AS reduction_total FROM a, r, z")
+def reduction_uniform_k64(spark, sf_dir):
+    s = _summary(spark, sf_dir)
+    lay = uniform_grid(s, 64).layout
+    row = metrics.scanned(lay, s, "records"), s.relevant("records"), round(metrics.reduction(lay, s, "records"), 9), round(metrics.reduction(lay, s, "records", "total"), 9)
+    return spark.createDataFrame([row], "scanned double, relevant double, reduction_unneeded double, reduction_total double")
+
+
+@query("SELECT * FROM (VALUES ('grid', 7, 3, 10), ('tree', 5, 4, 9), ('none', 10, 10, 20), ('uniform', 10, 6, 16), ('greedy', 6, 3, 9)) t(layout, q1, q2, total)")
+def figure_example(spark, sf_dir):
+    from .plans.layouts import BlockLayout, GridLayout
+
+    records, log = D.figure_ten(spark), W.figure_queries(spark)
+    grid = gridspec.natural(R.to_points(records.union(spark.createDataFrame([(0, 1, 21, 0, "")], records.schema))), 1.0)
+    s = summary.summarise(spark, records, log, grid=grid)
+    greedy = PLANNERS["greedy_tree"](s, 4, objective="records").layout
+    # one block behind start 11; before it, cuts behind ends 6 and 14
+    tree = BlockLayout(21, 21, ((12, 1, 21, 21), (1, 1, 11, 6), (1, 7, 11, 14), (1, 15, 11, 21)))
+    out = []
+    for name, lay in (("grid", GridLayout(21, 21, (11,), (14,))), ("tree", tree), ("greedy", greedy), ("none", GridLayout(21, 21, (), ())), ("uniform", uniform_grid(s, 4).layout)):
+        q = metrics.per_query_scan(lay, s)
+        by = {int(r.cx): int(r.scanned) for r in q.itertuples()}
+        out.append((name, by[11], by[20], by[11] + by[20]))
+    return spark.createDataFrame(out, "layout string, q1 int, q2 int, total int")
+
+
+@query(_PLANE + f", {_uniform_blocks(16)}, {_BLOCK_FACTS} SELECT block_id, CAST(greatest(1, ceil(bytes::DOUBLE / ((SELECT sum(bytes) FROM m)::DOUBLE / 16 * 1.5))) AS INTEGER) AS parts FROM m")
+def oversize_sub_counts(spark, sf_dir):
+    s = _summary(spark, sf_dir)
+    p = uniform_grid(s, 16, max_block=s.total() / 16 * 1.5)
+    return spark.createDataFrame([(i, int(c)) for i, c in enumerate(p.counts)], "block_id int, parts int")
+
+
+@query(f"SELECT CAST(rid % 4 AS INTEGER) AS sub, count(*) AS n FROM ({_D1}) GROUP BY 1")
+def pmod_sub_parts(spark, sf_dir):
+    from .operators.selector import sub_part
+
+    return D.order_span(spark, sf_dir).groupBy(sub_part(F.col("rid"), F.lit(4), "pmod").alias("sub")).agg(F.count("*").alias("n"))
+
+
+_HIT = f"lo <= TIMESTAMP '{SCAN_TO}' AND hi >= TIMESTAMP '{SCAN_FROM}'"
+for _name in PLANNED:
+    query(f"SELECT rid, lo, hi, size FROM ({_D1}) WHERE {_HIT}", f"scan_{_name}")(lambda spark, sf_dir, n=_name: _stored(spark, sf_dir, n).range_scan(SCAN_FROM, SCAN_TO, ["rid", "lo", "hi", "size"]))
+    query(f"SELECT n_lines, count(*) AS n, CAST(sum(size) AS BIGINT) AS bytes FROM ({_D1}) WHERE {_HIT} GROUP BY 1", f"agg_{_name}")(
+        lambda spark, sf_dir, n=_name: _stored(spark, sf_dir, n).range_aggregate(SCAN_FROM, SCAN_TO, ["n_lines"], [F.count("*").alias("n"), F.sum("size").alias("bytes")])
+    )
+    query(f"SELECT count(*) AS n, count(DISTINCT rid) AS ids, CAST(sum(size) AS BIGINT) AS bytes, count(DISTINCT rid) AS homes FROM ({_D1})", f"conserve_{_name}")(
+        lambda spark, sf_dir, n=_name: _stored(spark, sf_dir, n).scan_all().agg(F.count("*").alias("n"), F.count_distinct("rid").alias("ids"), F.sum("size").alias("bytes"), F.count_distinct("rid", "part_id").alias("homes"))
+    )
+    query("SELECT * FROM (VALUES ('count_bounds', true), ('disjoint_full_cover', true), ('least_size', true), ('mass_conserved', true), ('most_size', true)) t(check_name, ok)", f"verify_{_name}")(
+        lambda spark, sf_dir, n=_name: (lambda s: spark.createDataFrame([(c, bool(ok)) for c, ok, _ in verify(_plan(s, n, max_block=s.total() / K * 2).layout, s, K, 0.0, s.total() / K * 2)], "check_name string, ok boolean"))(_summary(spark, sf_dir))
+    )
+
+
+_LOG_JOIN = f"WITH d AS ({_D1}), w AS ({_W1}) SELECT qid, count(*) AS n, CAST(sum(rid) AS BIGINT) AS ids FROM w JOIN d ON lo <= q_hi AND hi >= q_lo GROUP BY 1"
+
+
+def _per_query(pairs):
+    return pairs.groupBy("qid").agg(F.count("*").alias("n"), F.sum("rid").alias("ids"))
+
+
+@query(_LOG_JOIN)
+def overlap_join_nested(spark, sf_dir):
+    return _per_query(joins.overlap_join_nested(D.order_span(spark, sf_dir), W.order_log(spark, sf_dir)))
+
+
+@query(_LOG_JOIN)
+def overlap_join_binned(spark, sf_dir):
+    log = _qpoints(spark, sf_dir).select("qid", F.col("y").alias("qx"), F.col("x").alias("qy"))
+    return _per_query(joins.overlap_join_binned(_points(spark, sf_dir), log, 200 * 86_400e6))
+
+
+@query(_LOG_JOIN)
+def overlap_join_layout(spark, sf_dir):
+    return _per_query(_stored(spark, sf_dir, "greedy_tree").scan_log(W.order_log(spark, sf_dir)))
+
+
+_D5 = "SELECT o_custkey AS rid, min(o_orderdate) AS lo, max(o_orderdate) AS hi FROM orders GROUP BY 1"
+
+
+@query(f"WITH a AS ({_D5}), b AS (SELECT * FROM ({_D1}) WHERE rid % 50 = 0) SELECT a.rid, count(*) AS n, CAST(sum(b.rid) AS BIGINT) AS others FROM a JOIN b ON a.lo <= b.hi AND a.hi >= b.lo GROUP BY 1")
+def interval_join(spark, sf_dir):
+    a, b = R.to_points(D.customer_span(spark, sf_dir)), _points(spark, sf_dir).where("rid % 50 = 0")
+    return joins.interval_join(a, b, 400 * 86_400e6).groupBy("rid").agg(F.count("*").alias("n"), F.sum("other").alias("others"))
+
+
+@query("SELECT e.event_id, e.user_id, p.value AS asof_value FROM (SELECT * FROM events WHERE event_type = 'view') e ASOF LEFT JOIN (SELECT user_id, ts, max_by(value, event_id) AS value FROM events WHERE event_type = 'purchase' GROUP BY 1, 2) p ON e.user_id = p.user_id AND e.ts >= p.ts")
+def asof_purchase(spark, sf_dir):
+    e = D.table(spark, sf_dir, "events")
+    bought = e.where("event_type = 'purchase'").groupBy("user_id", "ts").agg(F.max_by("value", "event_id").alias("value"))
+    return joins.asof(e.where("event_type = 'view'").select("event_id", "user_id", "ts"), bought, ["user_id"], "ts", "ts", ["value"]).select("event_id", "user_id", "asof_value")
+
+
+for _cold in (False, True):
+    query(f"WITH d AS ({_D1}), w AS (SELECT * FROM ({_W1}) WHERE qid % 300 = 0) SELECT rid FROM d WHERE {'NOT ' if _cold else ''}EXISTS (SELECT 1 FROM w WHERE lo <= q_hi AND hi >= q_lo)", "cold_records" if _cold else "touched_records")(
+        lambda spark, sf_dir, c=_cold: joins.touched(_points(spark, sf_dir), _qpoints(spark, sf_dir).where("qid % 300 = 0").select(F.col("y").alias("qx"), F.col("x").alias("qy")), c).select("rid")
+    )
+
+
+@query(_PLANE + f", a AS (SELECT {_cell('x', 60, 'x0', 'y1')} AS a, {_cell('y', 60, 'x0', 'y1')} AS b FROM d, b), s AS (SELECT a AS g, 1 AS d FROM a UNION ALL SELECT b + 1, -1 FROM a), t AS (SELECT g, sum(d) AS d FROM s GROUP BY 1) SELECT g, CAST(sum(d) OVER (ORDER BY g) AS BIGINT) AS alive FROM t")
+def active_over_time(spark, sf_dir):
+    p = _points(spark, sf_dir)
+    x0, _, _, y1 = gridspec.domain(p)
+    g = gridspec.GridSpec(60, 60, x0, y1, x0, y1).with_cells(p)
+    return joins.active_over_time(g.groupBy(F.col("gx").alias("a"), F.col("gy").alias("b")).agg(F.count("*").alias("n")))
+
+
+_GROUPED = "SELECT nation, c_mktsegment, count(*) AS n, CAST(sum(size) AS BIGINT) AS bytes FROM (SELECT o_custkey, count(*) * 32 AS size, any_value(c_mktsegment) AS c_mktsegment, any_value(n_name) AS nation FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey GROUP BY 1) GROUP BY "
+
+
+def _grouping(kind, *keys):
+    def run(spark, sf_dir):
+        d = D.customer_span(spark, sf_dir)
+        aggs = F.count("*").alias("n"), F.sum("size").alias("bytes")
+        if kind == "sets":
+            return d.groupingSets([["nation"], ["c_mktsegment"]], "nation", "c_mktsegment").agg(*aggs)
+        return getattr(d, kind)("nation", "c_mktsegment").agg(*aggs)
+
+    return run
+
+
+query(_GROUPED + "ROLLUP (nation, c_mktsegment)", "rollup_range")(_grouping("rollup"))
+query(_GROUPED + "CUBE (nation, c_mktsegment)", "cube_range")(_grouping("cube"))
+query(_GROUPED + "GROUPING SETS ((nation), (c_mktsegment))", "grouping_sets_range")(_grouping("sets"))
+
+
+@query(f"SELECT rid, epoch_us(hi) - epoch_us(lo) AS span FROM ({_D1}) ORDER BY span DESC, rid LIMIT 20")
+def topk_longest(spark, sf_dir):
+    return _points(spark, sf_dir).select("rid", (F.col("y") - F.col("x")).alias("span")).orderBy(F.desc("span"), "rid").limit(20)
+
+
+@query(_PLANE + ", r AS (SELECT gx, rid, row_number() OVER (PARTITION BY gx ORDER BY y - x DESC, rid) AS k FROM c) SELECT gx, rid, CAST(k AS INTEGER) AS k FROM r WHERE k <= 3")
+def topk_per_column(spark, sf_dir):
+    g = _grid(spark, sf_dir).with_cells(_points(spark, sf_dir))
+    k = F.row_number().over(Window.partitionBy("gx").orderBy(F.desc(F.col("y") - F.col("x")), "rid"))
+    return g.select("gx", "rid", k.alias("k")).where("k <= 3")
+
+
+@query(f"WITH d AS (SELECT CAST(submit_ts AS DATE) AS day, count(*) AS n FROM ({_W1}) GROUP BY 1) SELECT CAST(day AS VARCHAR) AS day, n, CAST(sum(n) OVER (ORDER BY day RANGE BETWEEN INTERVAL 6 DAY PRECEDING AND CURRENT ROW) AS BIGINT) AS week FROM d")
+def rolling_load(spark, sf_dir):
+    d = W.order_log(spark, sf_dir).groupBy(F.to_date("submit_ts").alias("day")).agg(F.count("*").alias("n"))
+    at = F.unix_date("day")
+    return d.select(F.col("day").cast("string").alias("day"), "n", F.sum("n").over(Window.orderBy(at).rangeBetween(-6, 0)).alias("week"))
+
+
+@query("SELECT 0::BIGINT AS missing, 0::BIGINT AS extra")
+def set_except_empty(spark, sf_dir):
+    flat = D.order_span(spark, sf_dir).where(R.overlaps(F.col("lo"), F.col("hi"), F.lit(SCAN_FROM).cast("timestamp_ntz"), F.lit(SCAN_TO).cast("timestamp_ntz"))).select("rid", "lo", "hi", "size")
+    laid = _stored(spark, sf_dir, "greedy_tree").range_scan(SCAN_FROM, SCAN_TO, ["rid", "lo", "hi", "size"])
+    return flat.exceptAll(laid).agg(F.count("*").alias("missing")).crossJoin(laid.exceptAll(flat).agg(F.count("*").alias("extra")))
+
+
+@query("SELECT user_id AS rid, count(*) FILTER (event_type = 'purchase') AS bought FROM events GROUP BY 1 HAVING count(*) FILTER (event_type = 'purchase' AND value > 50) > 0")
+def nested_exists(spark, sf_dir):
+    u = D.user_span(spark, sf_dir).where(F.exists("events", lambda e: (e.event_type == "purchase") & (e.value > 50)))
+    return u.select("rid", F.size(F.filter("events", lambda e: e.event_type == "purchase")).cast("long").alias("bought"))
+
+
+_A, _B = f"TIMESTAMP '{SCAN_FROM}'", f"TIMESTAMP '{SCAN_TO}'"
+_REL = {"before": f"hi < {_A}", "after": f"lo > {_B}", "meets": f"hi = {_A}", "overlaps": _HIT, "contains": f"lo <= {_A} AND hi >= {_B}", "within": f"lo >= {_A} AND hi <= {_B}", "starts": f"lo = {_A} AND hi <= {_B}", "finishes": f"hi = {_B} AND lo >= {_A}", "equals": f"lo = {_A} AND hi = {_B}"}
+
+
+@query("SELECT " + ", ".join(f"count(*) FILTER ({v}) AS \"{k}\"" for k, v in _REL.items()) + f" FROM ({_D1})")
+def allen_relations(spark, sf_dir):
+    a, b = F.lit(SCAN_FROM).cast("timestamp_ntz"), F.lit(SCAN_TO).cast("timestamp_ntz")
+    return D.order_span(spark, sf_dir).agg(*(F.count_if(R.rel(k, F.col("lo"), F.col("hi"), a, b)).alias(k) for k in R.RELATIONS))
+
+
+# -- rejected alternatives
+
+
+@query(f"WITH d AS (SELECT *, epoch_us(lo) AS x, epoch_us(hi) AS y FROM ({_D1})), b AS (SELECT min(x) AS low, max(y) AS high FROM d), p AS (SELECT floor((y - low)::DOUBLE / ((high - low)::DOUBLE / 16)) AS e, floor((x - low)::DOUBLE / ((high - low)::DOUBLE / 16)) AS s FROM d, b) SELECT round(sum(least(15, e) - least(15, s) + 1) / count(*), 9) AS copies_per_record FROM p")
+def replicate_copies(spark, sf_dir):
+    p = _points(spark, sf_dir)
+    x0, _, _, y1 = gridspec.domain(p)
+    return baselines.copy_factor(baselines.replicate_1d(p, 16, x0, y1)).select(F.round("copies_per_record", 9).alias("copies_per_record"))
+
+
+@query(f"SELECT rid FROM ({_D1}) WHERE {_HIT}")
+def replicate_scan(spark, sf_dir):
+    p = _points(spark, sf_dir)
+    x0, _, _, y1 = gridspec.domain(p)
+    a, b = (p.sparkSession.range(1).select(F.unix_micros(F.lit(t).cast("timestamp"))).first()[0] for t in (SCAN_FROM, SCAN_TO))
+    return baselines.read_replicated(baselines.replicate_1d(p, 16, x0, y1), a, b, 16, x0, y1).select("rid")
+
+
+@query("SELECT user_id AS rid, count(*)::INTEGER AS n_events FROM events GROUP BY 1")
+def split_nested_rejoined(spark, sf_dir):
+    u = D.user_span(spark, sf_dir)
+    low, _, _, high = gridspec.domain(R.to_points(u))
+    return baselines.rejoined(baselines.split_nested_1d(u, "events", "ts", 8, low, high), "events").select("rid", F.size("events").alias("n_events"))
+
+
+@query()
+def packed_overlap_parts(spark, sf_dir):
+    boxes = baselines.part_boxes(baselines.packed_overlap(_points(spark, sf_dir), 16))
+    return baselines.overlap_degree(boxes, _qpoints(spark, sf_dir)).agg(F.avg("parts").alias("parts"), F.avg("rows").alias("rows"))
+
+
+@query()
+def sorted_by_lo_parts(spark, sf_dir):
+    boxes = baselines.part_boxes(baselines.sorted_by_lo(_points(spark, sf_dir), 16))
+    return baselines.overlap_degree(boxes, _qpoints(spark, sf_dir)).agg(F.avg("parts").alias("parts"), F.avg("rows").alias("rows"))
+
+
+# -- experiments
+
+@query()
+def exp_k_sweep(spark, sf_dir):
+    return E.frame(spark, E.parts_sweep(E.summary_of(spark, sf_dir, "fulfil", 300, 125), (4, 16, 64), **QUICK), metrics.MEASURES)
+
+
+@query()
+def exp_awareness(spark, sf_dir):
+    return E.frame(spark, E.awareness(E.summary_of(spark, sf_dir, "order_shifted", 300, 125), (8, 32), **QUICK), metrics.MEASURES)
+
+
+@query()
+def exp_selectivity(spark, sf_dir):
+    return E.frame(spark, E.selectivity_curve(E.summary_of(spark, sf_dir, "session", 600, 250)), "planner string, bin int, queries double, selectivity double, reduction_total double, reduction_unneeded double")
+
+
+@query()
+def exp_scale(spark, sf_dir):
+    return E.frame(spark, E.scale_sweep(E.summary_of(spark, sf_dir, "fulfil"), k=100, **QUICK), "planner string, factor double, cells long, seconds double")
+
+
+@query()
+def exp_bounds(spark, sf_dir):
+    return E.frame(spark, E.bounds_sweep(E.summary_of(spark, sf_dir, "fulfil", 600, 250)), "planner string, multiple double, k_target int, k_actual int, ratio double, ok boolean")
+
+
+@query()
+def exp_least_most(spark, sf_dir):
+    return E.frame(spark, E.least_most_sweep(E.summary_of(spark, sf_dir, "order_shifted", 300, 125)), "least double, most double, cost double, k_actual int")
+
+
+@query()
+def exp_genetic_settings(spark, sf_dir):
+    return E.frame(spark, E.genetic_settings(_summary(spark, sf_dir), 16, (1,), generations=20), "population int, offspring int, mutation double, seed int, cost double, seconds double")
+
+
+@query()
+def exp_crossover(spark, sf_dir):
+    return E.frame(spark, E.crossover_policies(_summary(spark, sf_dir), 36, generations=30), "policy string, seed int, cost double")
+
+
+@query()
+def exp_shifting(spark, sf_dir):
+    return E.frame(spark, E.shifting(spark, sf_dir, 32, 300, 125), "planned_on string, reduction double")
+
+
+@query()
+def exp_without_summaries(spark, sf_dir):
+    return E.frame(spark, E.without_summaries(spark, sf_dir, 2), "counter string, seconds double")
+
+
+@query()
+def plan_portfolio(spark, sf_dir):
+    from .plans.planners.portfolio import portfolio
+
+    return portfolio(spark, _summary(spark, sf_dir), ["greedy_tree", "genetic_tree", "kd_median"], [8, 16], generations=10, population=20).drop("layout")
+
+
+@query()
+def descriptors_greedy(spark, sf_dir):
+    from .operators.selector import DESCRIPTORS
+
+    s = _summary(spark, sf_dir)
+    return spark.createDataFrame(describe(_plan(s, "greedy_tree"), s.grid, s), DESCRIPTORS)
+
+
+@query(f"SELECT count(*) AS n, count(DISTINCT rid) AS ids FROM ({_D1})")
+def rank_split_parts(spark, sf_dir):
+    s = _summary(spark, sf_dir)
+    p = _plan(s, "greedy_tree", max_block=s.total() / K * 1.5)
+    parted = assign(D.order_span(spark, sf_dir), p.layout, s.grid, p.counts, split="rank")
+    return parted.agg(F.count("*").alias("n"), F.count_distinct("rid").alias("ids"))
+
+
+def queries() -> dict:
+    return dict(_Q)
+
+
+def oracle_sql() -> dict:
+    return dict(_S)
