@@ -140,11 +140,13 @@ class Chunk:
 
     def text_messages(self, runs: np.ndarray, tasks: int):
         """(task, distinct stretches, smallest id of each, and for each of the task's runs its stretch)."""
+        if not len(runs):
+            return
         task = _task_of(self.key[runs], tasks)
         order = np.argsort(task, kind="stable")
         runs, task = runs[order], task[order]
         raw = self.data.tobytes()
-        edge = np.flatnonzero(np.append(True, task[1:] != task[:-1])) if len(runs) else []
+        edge = np.flatnonzero(np.append(True, task[1:] != task[:-1]))
         for lo, hi in zip(edge, [*edge[1:], len(runs)], strict=True):
             seen: dict[bytes, int] = {}
             least, which = [], []

@@ -107,12 +107,13 @@ def top_products(points: DataFrame, is_query, k: int = 10, shard_rows: int = 819
     points: (vec_id, point). Ties go to the smaller vec_id; a query with fewer candidates gets them all. Rows
     are dealt to shards with a tree each, queries to blocks, and each pair of a shard and a block is a task. A
     first round searches one shard, of the query's own hash, and its k-th score bounds the search of all others.
-    vec_id must be unique; points of another length than the query's have no score with it.
+    Points of another length than the query's have no score with it; rows with the query's vec_id are its own; other
+    repeated rows are candidates each. No rows give no rows.
     """
     points = keep(points.withColumn("dim", F.size("point")), "points")
     n = points.groupBy("dim").agg(F.count("*").alias("n")).agg(F.sum("n"), F.max("n")).first()
     shards = max(1, -(-(n[0] or 0) // shard_rows))
-    queries = points.where(is_query)
+    queries = points.where(is_query).dropDuplicates(["vec_id"])
     blocks = max(1, -(-queries.count() // query_rows))
     deal = points.select("vec_id", "point", "dim", F.pmod(F.xxhash64("vec_id"), F.lit(shards)).alias("shard"))
 
@@ -222,24 +223,21 @@ def range_links(rows: DataFrame, least: float = 0.93, cell: int = 2048) -> DataF
     number. Each class lives in the cell of its nearest pivot and visits the cells that can hold a class within
     the range: on unit vectors that is a Euclidean distance r, and by the triangle inequality a visitor's distance to a cell's pivot is at
     most r more than the cell's radius, and 2r more than the distance to its own pivot. So each home class meets all
-    its links in its own cell, and cells are joined apart, in blocks. Pivots are classes of smallest hash, at most
-    MOST_PIVOTS in all.
+    its links in its own cell, and cells are joined apart, in blocks. Pivots are classes of small hash, about
+    MOST_PIVOTS at most. Rows that repeat a vec_id count as other vectors; a null vec_id links with nothing.
     """
     spark = rows.sparkSession
     radius = float(np.sqrt(2 - 2 * least)) + 1e-9
-    good = finite_vectors(rows.select(F.col("vec_id").cast("long"), F.col("label").cast("long"), "embedding").where("label IS NOT NULL"))
+    good = finite_vectors(rows.select(F.col("vec_id").cast("long"), F.col("label").cast("long"), "embedding").where("label IS NOT NULL AND vec_id IS NOT NULL"))
     vectors = keep(good.mapInArrow(_unit_rows, "vec_id long, label long, dim int, key binary, raw binary"), "vectors")
     classes = vectors.groupBy("label", "dim", "key").agg(F.min("vec_id").alias("vec_id"), F.count("*").alias("copies"))
     whole = keep(vectors.join(classes.select("vec_id", "copies"), "vec_id").dropDuplicates(["vec_id"]).select("vec_id", "label", "dim", "raw", "copies"), "classes")
-    sizes = whole.groupBy("label", "dim").agg(F.count("*").alias("n"))
-    most = sizes.agg(F.sum("n")).first()[0] or 0
+    most = whole.count()
     per = max(1, -(-most // cell))
     share = min(1.0, MOST_PIVOTS / per) / cell
-    # a hash threshold yields about one pivot a cell, and one a label where there is none
+    # a hash threshold yields about one pivot a cell, and about MOST_PIVOTS at most
     h = F.pmod(F.xxhash64("vec_id"), F.lit(1 << 30)) / float(1 << 30)
-    least_of = whole.groupBy("label", "dim").agg(F.min_by("vec_id", F.xxhash64("vec_id")).alias("vec_id"))
-    pivots = whole.withColumn("h", h).where(F.col("h") < share).select("vec_id").union(least_of.select("vec_id")).distinct()
-    pivots = whole.join(pivots, "vec_id").select("label", "dim", "vec_id", "raw").orderBy("label", "dim", "vec_id").limit(2 * MOST_PIVOTS + 100_000).collect()
+    pivots = whole.where(h < share).select("label", "dim", "raw").collect()
     groups: dict = {}
     for p in pivots:
         groups.setdefault((p.label, p.dim), []).append(p.raw)
@@ -255,6 +253,9 @@ def range_links(rows: DataFrame, least: float = 0.93, cell: int = 2048) -> DataF
             far = []
             for label, dim, raw in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True):
                 x = np.frombuffer(raw, dtype=np.float64)
+                if (label, dim) not in held.value:  # a group without pivot is one cell
+                    far.append(np.zeros(1))
+                    continue
                 cos = held.value[label, dim] @ (x / np.linalg.norm(x))
                 far.append(np.sqrt(np.maximum(0, 2 - 2 * cos)))
             yield pa.RecordBatch.from_arrays(
@@ -282,7 +283,7 @@ def range_links(rows: DataFrame, least: float = 0.93, cell: int = 2048) -> DataF
     label = components(found.where("b IS NOT NULL").select("a", "b")).toDF("rep", "component")
     known = vectors.select("vec_id", "label", "dim", "key").join(classes.withColumnRenamed("vec_id", "rep"), ["label", "dim", "key"])
     known = known.join(counts, "rep", "left").join(label, "rep", "left")
-    known = known.select("vec_id", (F.coalesce("others", F.lit(0)) + F.col("copies") - 1).alias("links"), F.coalesce("component", "rep").alias("component"))
+    known = known.dropDuplicates(["vec_id"]).select("vec_id", (F.coalesce("others", F.lit(0)) + F.col("copies") - 1).alias("links"), F.coalesce("component", "rep").alias("component"))
     out = rows.select(F.col("vec_id").cast("long")).join(known, "vec_id", "left")
     component = F.coalesce("component", "vec_id")
     return out.select("vec_id", F.coalesce("links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), (F.col("vec_id") == component).alias("kept"))
