@@ -11,9 +11,7 @@ from __future__ import annotations
 
 import hashlib
 import re
-from array import array
 from collections.abc import Iterator
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -34,7 +32,8 @@ class PieceCodec:
     character; that, and the identity normalisation, are checked when the model is loaded.
     """
 
-    REMEMBERED = 200_000
+    #: Segments and pairs of pieces that a generation holds.
+    REMEMBERED, PAIRS = 120_000, 250_000
 
     def __init__(self, model: str):
         import ahocorasick
@@ -61,8 +60,9 @@ class PieceCodec:
         self.strange = re.compile("[^" + "".join(map(re.escape, sorted(self.chars))) + "]")
         #: Whether piece a may stand before piece b, by a << 20 | b; a is 0 where nothing stands before.
         self.fits: dict[int, bool] = {i: self.merged(p) == [p] for i, p in self.piece.items()}
-        self.known: dict[str, tuple[str, int, str, array]] = {}
-        self.older: dict[str, tuple[str, int, str, array]] = {}
+        self.former: dict[int, bool] = {}
+        self.known: dict[str, tuple[str, str]] = {}
+        self.older: dict[str, tuple[str, str]] = {}
 
     def merged(self, text: str) -> list[str]:
         """The merges done literally: best score first, leftmost among equals. For pairs of pieces."""
@@ -81,8 +81,15 @@ class PieceCodec:
         key = a << 20 | b
         found = self.fits.get(key)
         if found is None:
-            p, q = self.piece[a], self.piece[b]
-            found = self.fits[key] = self.merged(p + q) == [p, q]
+            found = self.former.get(key)
+            if found is None:
+                p, q = self.piece[a], self.piece[b]
+                found = self.merged(p + q) == [p, q]
+            if len(self.fits) >= self.PAIRS:
+                # pairs that are asked for again come back from the former generation; the alone ones always stay
+                self.former, kept = self.fits, {i: self.fits[i] for i in self.piece}
+                self.fits = kept
+            self.fits[key] = found
         return found
 
     def segment(self, text: str) -> list[int]:
@@ -93,14 +100,14 @@ class PieceCodec:
         n = len(text)
         # last[k]: last piece of the first k characters; 0 where a character without a piece ends, and at the start
         last, size = [0] * (n + 1), [1] * (n + 1)
-        fits, start = self.fits, 0
+        start = 0
         for known in [text] if self.chars.issuperset(text) else re.split(self.strange, text):
             for end, (length, i) in self.automaton.iter(known):
                 k = start + end + 1
                 if last[k]:
                     continue
                 key = last[k - length] << 20 | i
-                fine = fits.get(key)
+                fine = self.fits.get(key)
                 if fine or fine is None and self.compatible(key >> 20, i):
                     last[k], size[k] = i, length
             start += len(known) + 1
@@ -115,7 +122,8 @@ class PieceCodec:
         return out
 
     def encode(self, text: str) -> list[int]:
-        return list(chain.from_iterable([x[3] for x in self.segments(text)]))
+        ids = self.round_trip(text)[0]
+        return [int(i) for i in ids.split(",")] if ids else []
 
     def decode(self, ids: list[int]) -> str:
         """As the library decodes: runs of byte pieces as UTF-8 (bad bytes become U+FFFD), one leading space dropped."""
@@ -134,20 +142,20 @@ class PieceCodec:
         text = "".join(out)
         return (text[1:] if text.startswith(SPACE) else text).replace(SPACE, " ")
 
-    def shown(self, segment: str) -> tuple[str, int, str, array]:
-        """(decimal ids joined by commas, their number, the decoded segment, the ids), remembered for short segments."""
+    def shown(self, segment: str) -> tuple[str, str]:
+        """(decimal ids joined by commas, the decoded segment), remembered for short segments in two generations."""
         found = self.older.get(segment)
         if found is None:
             ids = self.segment(segment)
             # each segment starts with a space mark of which decode() drops one
-            found = ",".join(map(str, ids)), len(ids), " " + self.decode(ids), array("i", ids)
+            found = ",".join(map(str, ids)), " " + self.decode(ids)
         if len(segment) <= 40:
             if len(self.known) >= self.REMEMBERED:
                 self.known, self.older = {}, self.known
             self.known[segment] = found
         return found
 
-    def segments(self, text: str) -> list[tuple[str, int, str, array]]:
+    def segments(self, text: str) -> list[tuple[str, str]]:
         found = []
         if text:
             for w in _SEGMENT.findall(SPACE + text.replace(" ", SPACE)):
@@ -155,17 +163,16 @@ class PieceCodec:
                 found.append(self.shown(w) if x is None else x)
         return found
 
-    def round_trip(self, text: str) -> tuple[array, str]:
-        """The ids and what they decode to."""
+    def round_trip(self, text: str) -> tuple[str, str]:
+        """The decimal ids joined by commas, and what they decode to."""
         found = self.segments(text)
-        return array("i", chain.from_iterable([x[3] for x in found])), "".join([x[2] for x in found])[1:]
+        return ",".join([x[0] for x in found]), "".join([x[1] for x in found])[1:]
 
     def digest(self, text: str) -> tuple[int, str, str]:
         """Number of ids, digest of the ids, digest of the decoded text."""
-        found = self.segments(text)
-        ids = ",".join([x[0] for x in found])
-        back = "".join([x[2] for x in found])[1:]
-        return sum([x[1] for x in found]), hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(back.encode()).hexdigest()
+        ids, back = self.round_trip(text)
+        n = ids.count(",") + 1 if ids else 0
+        return n, hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(back.encode()).hexdigest()
 
 
 def codec(model: str) -> PieceCodec:
@@ -197,10 +204,10 @@ def encode_pieces(docs: DataFrame, model: str, text: str = "text") -> DataFrame:
                 ids, back = [], []
                 for t in b.column(at).to_pylist():
                     x = c.round_trip(t or "")
-                    ids.append(x[0])
+                    ids.append(np.array(x[0].split(",") if x[0] else [], dtype=np.int32))
                     back.append(x[1] if t is not None else None)
                 ends = np.cumsum([0, *map(len, ids)], dtype=np.int32)
-                flat = np.concatenate([np.zeros(0, np.int32), *(np.frombuffer(x, dtype=np.int32) for x in ids)])
+                flat = np.concatenate([np.zeros(0, np.int32), *ids])
                 columns = [*b.columns[:at], pa.array(back, b.column(at).type), *b.columns[at + 1 :]]
                 yield pa.RecordBatch.from_arrays([*columns, pa.ListArray.from_arrays(ends, flat), pa.array(np.diff(ends), pa.int64())], names=[*b.schema.names, "piece_ids", "n_pieces"])
 
