@@ -138,19 +138,24 @@ class Chunk:
         at = np.minimum(np.searchsorted(good, self.key), max(len(good) - 1, 0))
         return np.flatnonzero(good[at] == self.key) if len(good) else np.zeros(0, np.int64)
 
-    def text_messages(self, runs: np.ndarray, tasks: int):
-        """(task, distinct stretches, smallest id of each, and for each of the task's runs its stretch)."""
+    def by_task(self, runs: np.ndarray, tasks: int):
+        """(task, its runs), in one order always."""
         if not len(runs):
             return
         task = _task_of(self.key[runs], tasks)
         order = np.argsort(task, kind="stable")
         runs, task = runs[order], task[order]
-        raw = self.data.tobytes()
         edge = np.flatnonzero(np.append(True, task[1:] != task[:-1]))
         for lo, hi in zip(edge, [*edge[1:], len(runs)], strict=True):
+            yield int(task[lo]), runs[lo:hi]
+
+    def text_messages(self, runs: np.ndarray, tasks: int):
+        """(task, distinct stretches, smallest id of each, and for each of the task's runs its stretch)."""
+        raw = self.data.tobytes()
+        for t, mine in self.by_task(runs, tasks):
             seen: dict[bytes, int] = {}
             least, which = [], []
-            for r in runs[lo:hi].tolist():
+            for r in mine.tolist():
                 s = int(self.start[r])
                 text, owner = raw[s : s + int(self.windows[r]) + WINDOW - 1], int(self.ids[self.doc[r]])
                 k = seen.setdefault(text, len(seen))
@@ -159,16 +164,19 @@ class Chunk:
                     least.append(owner)
                 elif owner < least[k]:
                     least[k] = owner
-            yield int(task[lo]), list(seen), np.array(least, dtype=np.int64), runs[lo:hi], np.array(which)
+            yield t, list(seen), np.array(least, dtype=np.int64), np.array(which, dtype=np.int64)
 
-    def covered(self, runs: np.ndarray, tasks: int, replies: dict[int, bytes]) -> np.ndarray:
+    def covered(self, runs: np.ndarray, tasks: int, replies: dict[int, tuple[bytes, bytes]]) -> np.ndarray:
         """Which bytes lie in a window that a smaller document has."""
         edge = np.zeros(len(self.data) + 1, dtype=np.int32)
         opener = zstandard.ZstdDecompressor()
-        for t, texts, _, mine, which in self.text_messages(runs, tasks):
-            least = np.frombuffer(opener.decompress(replies[t]), dtype=np.int64)
-            base = np.append(0, np.cumsum([len(x) - WINDOW + 1 for x in texts]))
+        for t, mine in self.by_task(runs, tasks):
+            least, which = (np.frombuffer(opener.decompress(x), dtype=np.int64) for x in replies[t])
             many = self.windows[mine]
+            # the windows of a stretch are those of any run that has it
+            length = np.zeros(int(which.max()) + 1, dtype=np.int64)
+            length[which] = many
+            base = np.cumsum(length) - length
             own = np.repeat(self.ids[self.doc[mine]], many)
             inner = np.arange(int(many.sum())) - np.repeat(np.cumsum(many) - many, many)
             hit = least[np.repeat(base[which], many) + inner] < own
@@ -235,15 +243,16 @@ def _smallest_documents(rows: pa.Table) -> pa.Table:
         n = many[mine]
         pick = np.repeat(first[mine] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
         out.append(packer.compress(found[pick].tobytes()))
-    return pa.table({"chunk": rows.column("chunk"), "task": rows.column("task"), "least": pa.array(out, pa.binary())})
+    return pa.table({"chunk": rows.column("chunk"), "task": rows.column("task"), "least": pa.array(out, pa.binary()), "which": rows.column("which")})
 
 
 def _opened(b: pa.RecordBatch, i: int) -> Chunk:
     return Chunk(*(b.column(b.schema.get_field_index(c))[i].as_py() for c in ("ids", "lengths", "packed")))
 
 
-def _replies(b: pa.RecordBatch, i: int, column: str, value: str) -> dict[int, bytes]:
-    return {x["task"]: x[value] for x in b.column(b.schema.get_field_index(column))[i].as_py() or ()}
+def _replies(b: pa.RecordBatch, i: int, column: str, *values: str) -> dict:
+    """By task: the value, or the tuple of values."""
+    return {x["task"]: x[values[0]] if len(values) == 1 else tuple(x[v] for v in values) for x in b.column(b.schema.get_field_index(column))[i].as_py() or ()}
 
 
 def removed_repeats(docs: DataFrame, text: str = "text") -> DataFrame:
@@ -280,21 +289,21 @@ def removed_repeats(docs: DataFrame, text: str = "text") -> DataFrame:
             for i in range(b.num_rows):
                 c = _opened(b, i)
                 out = []
-                for task, texts, least, _, _ in c.text_messages(c.wanted(tasks, _replies(b, i, "bits", "bits")), tasks):
+                for task, texts, least, which in c.text_messages(c.wanted(tasks, _replies(b, i, "bits", "bits")), tasks):
                     sizes = np.fromiter(map(len, texts), dtype=np.int64, count=len(texts))
-                    out.append((task, packer.compress(b"".join(texts)), packer.compress(sizes.tobytes()), packer.compress(least.tobytes())))
-                t, p, s, o = zip(*out, strict=True) if out else ((),) * 4
-                yield pa.RecordBatch.from_arrays([pa.array([b.column(0)[i].as_py()] * len(t), pa.string()), pa.array(t, pa.int64()), pa.array(p, pa.binary()), pa.array(s, pa.binary()), pa.array(o, pa.binary())], names=["chunk", "task", "packed", "sizes", "owners"])
+                    out.append((task, packer.compress(b"".join(texts)), packer.compress(sizes.tobytes()), packer.compress(least.tobytes()), packer.compress(which.tobytes())))
+                t, p, s, o, w = zip(*out, strict=True) if out else ((),) * 5
+                yield pa.RecordBatch.from_arrays([pa.array([b.column(0)[i].as_py()] * len(t), pa.string()), pa.array(t, pa.int64()), pa.array(p, pa.binary()), pa.array(s, pa.binary()), pa.array(o, pa.binary()), pa.array(w, pa.binary())], names=["chunk", "task", "packed", "sizes", "owners", "which"])
 
-    asked = marked.mapInArrow(ask_texts, "chunk string, task long, packed binary, sizes binary, owners binary")
-    least = asked.groupBy("task").applyInArrow(_smallest_documents, "chunk string, task long, least binary")
-    least = least.groupBy("chunk").agg(F.collect_list(F.struct("task", "least")).alias("least"))
+    asked = marked.mapInArrow(ask_texts, "chunk string, task long, packed binary, sizes binary, owners binary, which binary")
+    least = asked.groupBy("task").applyInArrow(_smallest_documents, "chunk string, task long, least binary, which binary")
+    least = least.groupBy("chunk").agg(F.collect_list(F.struct("task", "least", "which")).alias("least"))
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for i in range(b.num_rows):
                 c = _opened(b, i)
-                gone = c.covered(c.wanted(tasks, _replies(b, i, "bits", "bits")), tasks, _replies(b, i, "least", "least"))
+                gone = c.covered(c.wanted(tasks, _replies(b, i, "bits", "bits")), tasks, _replies(b, i, "least", "least", "which"))
                 before = np.append(0, np.cumsum(gone))
                 kept = c.data[~gone].tobytes()
                 head = gone.copy()

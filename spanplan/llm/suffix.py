@@ -57,10 +57,13 @@ class SuffixSorter:
     def word(self, at: np.ndarray) -> np.ndarray:
         return self.words[at]
 
-    def _prefix_order(self, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """A stable order by the first v bytes (shorter suffixes first), and where it differs from its predecessor."""
+    def _prefix_order(self, at: np.ndarray, led: bool = False) -> tuple[np.ndarray, np.ndarray]:
+        """An order by the first v bytes (shorter suffixes first), and where it differs from its predecessor.
+
+        led: the positions come in the order of their first 8 bytes.
+        """
         left = np.minimum(self.n - at, self.v)
-        order = np.argsort(self.word(at))
+        order = np.arange(len(at)) if led else np.argsort(self.word(at))
         fresh = np.ones(len(at), dtype=bool)
         if len(at) < 2:
             return order, fresh
@@ -141,6 +144,11 @@ class SuffixSorter:
 
     def sort(self, at: np.ndarray):
         """Yields the given positions in suffix order, a bucket of leading bytes at a time."""
+        for part, _ in self.sorted_runs(at):
+            yield part
+
+    def sorted_runs(self, at: np.ndarray):
+        """As sort(), with a number for each position that is equal where, and only where, v bytes agree."""
         lead = self.word(at)
         order = np.argsort(lead, kind="stable")
         at, lead = at[order], lead[order]
@@ -151,16 +159,17 @@ class SuffixSorter:
                 low = np.searchsorted(lead, lead[end], side="left")
                 end = int(low) if low > start else int(np.searchsorted(lead, lead[end], side="right"))
             part = at[start:end]
-            order, fresh = self._prefix_order(part)
-            yield self._settle(part[order], np.cumsum(fresh))
+            order, fresh = self._prefix_order(part, led=True)
+            run = np.cumsum(fresh)
+            yield self._settle(part[order], run), run
             start = end
 
-    def same_prefix(self, at: np.ndarray, length: int) -> np.ndarray:
-        """For positions in suffix order: whether each agrees with its predecessor on `length` bytes (8 or more)."""
+    def same_prefix(self, at: np.ndarray, run: np.ndarray, length: int) -> np.ndarray:
+        """For positions and runs of sorted_runs(): whether each agrees with its predecessor on `length` bytes (v + 8 or more)."""
         same = np.zeros(len(at), dtype=bool)
         if len(at) > 1:
-            same[1:] = True
-            for k in [*range(0, length - 7, 8), length - 8]:
+            same[1:] = run[1:] == run[:-1]
+            for k in [*range(self.v, length - 7, 8), length - 8]:
                 w = self.word(at + k)
                 same[1:] &= w[1:] == w[:-1]
             same[1:] &= np.maximum(at[1:], at[:-1]) + length <= self.n
@@ -173,9 +182,9 @@ def smallest_owner(text: np.ndarray, at: np.ndarray, owner: np.ndarray, length:
     place = np.full(len(text) + 1, -1, dtype=np.int64)
     place[at] = np.arange(len(at))
     sorter = SuffixSorter(text, depth=length)
-    for part in sorter.sort(at):
+    for part, run in sorter.sorted_runs(at):
         k = place[part]
-        first = np.flatnonzero(~sorter.same_prefix(part, length))
+        first = np.flatnonzero(~sorter.same_prefix(part, run, length))
         least = np.minimum.reduceat(owner[k], first)
         found[k] = np.repeat(least, np.diff(np.append(first, len(k))))
     return found
