@@ -527,6 +527,66 @@ def rank_split_parts(spark, sf_dir):
     return parted.agg(F.count("*").alias("n"), F.count_distinct("rid").alias("ids"))
 
 
+# -- streams, SQL and the lifecycle
+
+
+def _session_stream(spark, sf_dir, **kw):
+    from .streaming.sessions import sessions
+
+    schema = D.table(spark, sf_dir, "events").schema
+    # a stream reads a folder and takes the files of one name
+    return sessions(spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(sf_dir), **kw)
+
+
+@query(f"SELECT r.user_id, lo, hi, size, n_events FROM (SELECT CAST(rid // 100000 AS BIGINT) AS user_id, lo, hi, size, n_events FROM ({_SESSIONS})) r WHERE hi + INTERVAL 6 HOUR <= (SELECT max(ts) FROM events) - INTERVAL 1 HOUR")
+def sessions_stream(spark, sf_dir):
+    """Sessions that the watermark has closed, by Structured Streaming over what is available now, through a staging area."""
+    from .streaming.sessions import stage_stream
+
+    store = Store(spark, scratch(spark, "stream"))
+    stage_stream(_session_stream(spark, sf_dir), store, f"{store.root}/offsets", mode="append").awaitTermination()
+    return spark.read.parquet(f"{store.root}/staging").select("user_id", "lo", "hi", "size", "n_events")
+
+
+@query(f"SELECT count(*) AS n, CAST(sum(rid) AS BIGINT) AS ids FROM ({_D1}) WHERE {_HIT}")
+def sql_table_function(spark, sf_dir):
+    from .sources.sqlapi import register
+
+    register(spark, _stored(spark, sf_dir, "greedy_tree"), "orders_laid")
+    return spark.sql(f"SELECT count(*) AS n, sum(rid) AS ids FROM orders_laid_scan(TIMESTAMP_NTZ'{SCAN_FROM}', TIMESTAMP_NTZ'{SCAN_TO}')")
+
+
+@query(f"SELECT count(*) AS n, count(DISTINCT rid) AS ids, CAST(sum(size) AS BIGINT) AS bytes FROM ({_D1})")
+def staged_relayout(spark, sf_dir):
+    """Half the rows stored, the rest staged, then both under a new plan."""
+    from .plans.planners import PLANNERS as P
+
+    rows, s = D.order_span(spark, sf_dir), _summary(spark, sf_dir)
+    store = Store(spark, scratch(spark, "relayout"))
+    store.publish(rows.where("rid % 2 = 0"), P["uniform_grid"](s, K), s.grid, summary=s)
+    store.stage(rows.where("rid % 2 = 1"))
+    store.relayout(_plan(s, "greedy_tree"), s.grid, s)
+    return store.scan_all().agg(F.count("*").alias("n"), F.count_distinct("rid").alias("ids"), F.sum("size").alias("bytes"))
+
+
+@query(f"SELECT count(*) AS n, count(DISTINCT rid) AS ids FROM ({_D1})")
+def appended(spark, sf_dir):
+    rows, s = D.order_span(spark, sf_dir), _summary(spark, sf_dir)
+    store = Store(spark, scratch(spark, "append"))
+    store.publish(rows.where("rid % 3 > 0"), _plan(s, "greedy_tree"), s.grid, summary=s)
+    store.append(rows.where("rid % 3 = 0"))
+    return store.scan_all().agg(F.count("*").alias("n"), F.count_distinct("rid").alias("ids"))
+
+
+@query()
+def log_drift(spark, sf_dir):
+    from .streaming.lifecycle import drift, outside
+
+    grid = _grid(spark, sf_dir)
+    moved = drift(W.order_log(spark, sf_dir), W.order_log_shifted(spark, sf_dir), grid)
+    return spark.createDataFrame([(float(moved), float(drift(W.order_log(spark, sf_dir), W.order_log(spark, sf_dir), grid)), float(outside(D.order_span(spark, sf_dir), grid)))], "shifted double, same double, outside double")
+
+
 def queries() -> dict:
     return dict(_Q)
 
