@@ -7,7 +7,7 @@ import uuid
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window
 
@@ -173,6 +173,19 @@ def joined_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return data, offsets - offsets[0]
 
 
+def release() -> None:
+    """Gives memory that a task is done with back to the system: a worker stays for a while beside others."""
+    import ctypes
+    import gc
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):
+        pass  # another C library: nothing to trim
+
+
 def slices(batch: pa.RecordBatch, text: str, most: int = 8 << 20):
     """Cuts a batch so that each slice holds about `most` text bytes, one row at least."""
     column = batch.column(batch.schema.get_field_index(text))
@@ -182,7 +195,3 @@ def slices(batch: pa.RecordBatch, text: str, most: int = 8 << 20):
         end = max(at + 1, int(np.searchsorted(offsets, offsets[at] + most, side="right")) - 1)
         yield batch.slice(at, end - at)
         at = end
-
-
-def spread(df: DataFrame, *by: Column, count: int) -> DataFrame:
-    return df.repartition(count, *by)

@@ -70,10 +70,10 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, s
     of (all words / slots); no document is taken more than `most` times. Reruns agree: order within a source
     comes from a hash of doc_id, then doc_id. One row a source reaches the driver.
     """
-    spark = docs.sparkSession
     names = [c for c in docs.columns if c not in ("size", "source_size", "target", "taken", "copies", "_key")]
     sized = docs.select(*names, F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long").alias("size"))
-    return placed(sized, weights, most, slots, seed)
+    # written once, so that words are counted once and the plan reads sizes without texts
+    return placed(keep(sized, "sized"), weights, most, slots, seed)
 
 
 def plan(sources: list, weights: tuple[int, ...], most: int, slots: int):

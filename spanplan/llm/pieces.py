@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import slices, table
+from .common import release, slices, table
 
 SPACE = "▁"
 _SEGMENT = re.compile(f"{SPACE}+[^{SPACE}]*|[^{SPACE}]+")
@@ -210,6 +210,7 @@ def encode_pieces(docs: DataFrame, model: str, text: str = "text") -> DataFrame:
                 flat = np.concatenate([np.zeros(0, np.int32), *ids])
                 columns = [*b.columns[:at], pa.array(back, b.column(at).type), *b.columns[at + 1 :]]
                 yield pa.RecordBatch.from_arrays([*columns, pa.ListArray.from_arrays(ends, flat), pa.array(np.diff(ends), pa.int64())], names=[*b.schema.names, "piece_ids", "n_pieces"])
+        release()
 
     return docs.mapInArrow(run, schema)
 

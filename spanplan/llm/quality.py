@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import joined_bytes, keep, slices, table
+from .common import joined_bytes, keep, release, slices, table
 
 MAX_LABELLED = 200_000
 
@@ -82,11 +82,12 @@ def document_statistics(docs: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for b in slices(whole, "text"):
+            for b in slices(whole, "text", 2 << 20):
                 data, at = joined_bytes(b.column(1))
                 raw = data.tobytes()
                 stats = [statistics(raw[at[i] : at[i + 1]]) for i in range(b.num_rows)]
                 yield pa.RecordBatch.from_arrays([b.column(0), pa.array(stats, pa.list_(pa.float64()))], names=["doc_id", "stats"])
+        release()
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, stats array<double>")
 
@@ -168,12 +169,13 @@ def keep_good(docs: DataFrame, model: Discriminant, least: float = 0.5) -> DataF
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for b in slices(whole, "text"):
+            for b in slices(whole, "text", 2 << 20):
                 data, ends = joined_bytes(b.column(at))
                 raw = data.tobytes()
                 if b.num_rows:
                     x = np.array([statistics(raw[ends[i] : ends[i + 1]]) for i in range(b.num_rows)])
                     yield b.filter(pa.array(model.score(x) >= least))
+        release()
 
     return docs.mapInArrow(run, docs.schema)
 

@@ -17,7 +17,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BASE, BYTE_CODE, INVERSE, components, joined_bytes, keep, mix64, powers, slices, smallest_labels, table
+from .common import BASE, BYTE_CODE, INVERSE, components, joined_bytes, keep, mix64, powers, release, slices, smallest_labels, table
 
 RATE, SCALE, TOP = 20.0, 1.001, 65534
 #: Registers in a band, and the greatest probability that a pair at the threshold shares no band.
@@ -158,7 +158,7 @@ def document_sets(docs: DataFrame, width: int, bands: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         packer = zstandard.ZstdCompressor(level=3)
         for whole in batches:
-            for b in slices(whole, "text", 2 << 20):
+            for b in slices(whole, "text", 1 << 20):
                 if not b.num_rows:
                     continue
                 data, offsets = joined_bytes(b.column(1))
@@ -178,6 +178,7 @@ def document_sets(docs: DataFrame, width: int, bands: int) -> DataFrame:
                     [b.column(0), pa.array(n, pa.int64()), pa.array([x.tobytes() for x in keys], pa.binary()), keyed, pa.array([x.tobytes() for x in regs[:, :ESTIMATED]], pa.binary()), pa.array([packer.compress(raw[offsets[i] : offsets[i + 1]]) for i in range(len(n))], pa.binary())],
                     names=["doc_id", "n_shingles", "set_key", "bands", "sketch", "packed"],
                 )
+        release()
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, SETS)
 
@@ -256,6 +257,7 @@ def links(members: DataFrame, width: int, share: int, whole: int) -> DataFrame:
         regs = np.stack([np.frombuffer(x, dtype=np.uint16) for x in block.column("sketch").to_pylist()])
         offsets = np.concatenate([[0], np.cumsum([len(t) for t in texts])])
         a, b = block_links(block.column("doc_id").to_numpy(), block.column("n_shingles").to_numpy(), regs, np.frombuffer(b"".join(texts), dtype=np.uint8), offsets, width, share, whole)
+        release()
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
     return dealt.groupBy("cluster", "low", "high").applyInArrow(run, "a long, b long")
