@@ -24,16 +24,32 @@ SPACE = "▁"
 _SEGMENT = re.compile(f"{SPACE}+[^{SPACE}]*|[^{SPACE}]+")
 
 
+def fine_segments(pieces) -> re.Pattern:
+    """As _SEGMENT, but cut where letters and other characters meet too, if no piece has such a place inside.
+
+    Letters that some piece joins with others count as others.
+    """
+    odd = ""
+    for _ in range(2):
+        letter, other = rf"[^\W\d_{odd}]", rf"[\W\d_{odd}]"
+        apart = re.compile(rf"{SPACE}*(?:{letter}+|{other}*)")
+        mixed = [p for p in pieces if not apart.fullmatch(p)]
+        if not mixed:
+            return re.compile(rf"{SPACE}*{letter}+|{SPACE}*(?:(?!{SPACE}){other})+|{SPACE}+")
+        odd = re.escape("".join(sorted({c for p in mixed for c in p if re.match(letter, c)})))
+    return _SEGMENT
+
+
 class PieceCodec:
     """Encodes as the sentencepiece library does for a BPE model with identity normalisation and byte fallback.
 
     The pieces, scores and byte ids come from the model file through the library; nothing is trained.
-    Segments (spaces and the word after them) are encoded apart, as no piece has a space after another
-    character; that, and the identity normalisation, are checked when the model is loaded.
+    Segments (spaces and the word after them, without its punctuation) are encoded apart, as no piece has a space
+    after another character or joins letters and others; that, and the identity normalisation, are checked when the model is loaded.
     """
 
     #: Segments and pairs of pieces that a generation holds.
-    REMEMBERED, PAIRS = 120_000, 250_000
+    REMEMBERED, PAIRS = 200_000, 400_000
 
     def __init__(self, model: str):
         import ahocorasick
@@ -51,6 +67,8 @@ class PieceCodec:
             raise ValueError("the model joins words or lacks byte pieces")
         if sp.encode("ﬁ  x ", out_type=str)[0][0] != SPACE or sp.decode(sp.encode(" ﬁ  x ")) != " ﬁ  x ":
             raise ValueError("the model normalises texts")
+        # no merge crosses a place that no piece has inside
+        self.cut = fine_segments(self.ids).findall
         self.automaton = ahocorasick.Automaton()
         for p, i in self.ids.items():
             self.automaton.add_word(p, (len(p), i))
@@ -100,16 +118,19 @@ class PieceCodec:
         n = len(text)
         # last[k]: last piece of the first k characters; 0 where a character without a piece ends, and at the start
         last, size = [0] * (n + 1), [1] * (n + 1)
-        start = 0
+        start, fits = 0, self.fits.get
         for known in [text] if self.chars.issuperset(text) else re.split(self.strange, text):
             for end, (length, i) in self.automaton.iter(known):
                 k = start + end + 1
-                if last[k]:
-                    continue
-                key = last[k - length] << 20 | i
-                fine = self.fits.get(key)
-                if fine or fine is None and self.compatible(key >> 20, i):
-                    last[k], size[k] = i, length
+                if not last[k]:
+                    before = last[k - length]
+                    fine = fits(before << 20 | i)
+                    if fine is None:
+                        fine = self.compatible(before, i)
+                        fits = self.fits.get
+                    if fine:
+                        last[k] = i
+                        size[k] = length
             start += len(known) + 1
         out, k = [], n
         while k:
@@ -147,8 +168,8 @@ class PieceCodec:
         found = self.older.get(segment)
         if found is None:
             ids = self.segment(segment)
-            # each segment starts with a space mark of which decode() drops one
-            found = ",".join(map(str, ids)), " " + self.decode(ids)
+            # decode() drops a leading space mark
+            found = ",".join(map(str, ids)), " " * segment.startswith(SPACE) + self.decode(ids)
         if len(segment) <= 40:
             if len(self.known) >= self.REMEMBERED:
                 self.known, self.older = {}, self.known
@@ -158,7 +179,7 @@ class PieceCodec:
     def segments(self, text: str) -> list[tuple[str, str]]:
         found = []
         if text:
-            for w in _SEGMENT.findall(SPACE + text.replace(" ", SPACE)):
+            for w in self.cut(SPACE + text.replace(" ", SPACE)):
                 x = self.known.get(w)
                 found.append(self.shown(w) if x is None else x)
         return found
