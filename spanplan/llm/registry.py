@@ -21,4 +21,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict:
-    return {"op1_chat_formatting": chat.OP1_SQL, "op5_box_tree_search": vectors.OP5_SQL}
+    return {"op1_chat_formatting": chat.OP1_SQL, "op5_box_tree_search": vectors.OP5_SQL, "op8_setsketch": setsketch.OP8_SQL, "op10_pivot_range_join": vectors.OP10_SQL}

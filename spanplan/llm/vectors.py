@@ -291,3 +291,13 @@ def range_links(rows: DataFrame, least: float = 0.93, cell: int = 2048) -> DataF
 
 def op10_pivot_range_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return range_links(table(spark, sf_dir, "embeddings"))
+
+
+OP10_SQL = """
+WITH RECURSIVE v AS (SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS e FROM embeddings
+  WHERE label IS NOT NULL AND embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0 AND len(list_filter(embedding, lambda x: x <> 0)) > 0),
+l AS (SELECT a.vec_id AS x, b.vec_id AS y FROM v a JOIN v b ON a.label = b.label AND len(a.e) = len(b.e) AND a.vec_id <> b.vec_id WHERE list_cosine_similarity(a.e, b.e) >= 0.93),
+r AS (SELECT vec_id AS x, vec_id AS y FROM embeddings UNION SELECT r.x, l.y FROM r JOIN l ON r.y = l.x),
+n AS (SELECT x, count(*) AS n FROM l GROUP BY 1), c AS (SELECT x, min(y) AS c FROM r GROUP BY 1)
+SELECT c.x AS vec_id, coalesce(n, 0) AS n_links, c AS component_id, c.x = c AS kept FROM c LEFT JOIN n USING (x)
+"""
