@@ -194,9 +194,8 @@ class Store:
         """What a scan really touches: parts, files, and rows read and returned."""
         v = self.current()
         got = self.range_scan(q_lo, q_hi)
-        files = got.inputFiles()
-        parts = got.select("part_id").distinct().count()
-        return {"parts_of": int(v.counts.sum()), "parts_with_rows": parts, "files": len(files), "rows": got.count()}
+        seen = got.select("part_id", F.input_file_name().alias("file")).agg(F.count_distinct("part_id").alias("parts"), F.count_distinct("file").alias("files"), F.count("*").alias("n")).first()
+        return {"parts_of": int(v.counts.sum()), "parts_with_rows": seen.parts, "files": seen.files, "rows": seen.n}
 
     def log_query(self, qid: int, q_lo, q_hi, tag: str = "") -> None:
         """Appends a served query to the store's log."""

@@ -527,6 +527,84 @@ def rank_split_parts(spark, sf_dir):
     return parted.agg(F.count("*").alias("n"), F.count_distinct("rid").alias("ids"))
 
 
+# -- more of the surrounding operators
+
+_CAMPAIGN = _S["campaign_hot"]
+
+
+@query(_PLANE.replace(f"({_W1})", f"({_CAMPAIGN})") + " SELECT cx, cy, CAST(sum(weight) AS DOUBLE) AS hits FROM q GROUP BY ALL")
+def weighted_query_cells(spark, sf_dir):
+    return summary.query_cells(W.to_corners(W.campaign_hot(spark, sf_dir)), _grid(spark, sf_dir))
+
+
+@query(f"SELECT n.g AS hour, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'purchase') AS purchase, count(*) FILTER (event_type = 'view') AS \"view\", round(avg(value), 6) AS mean FROM (SELECT *, CAST(hour(ts) AS INTEGER) AS g FROM events WHERE ts BETWEEN TIMESTAMP '2024-01-05' AND TIMESTAMP '2024-01-20') n GROUP BY 1")
+def views_by_hour(spark, sf_dir):
+    """The break-down of what overlaps a time range, by hour and kind."""
+    a, b = (F.lit(t).cast("timestamp_ntz") for t in ("2024-01-05 00:00:00", "2024-01-20 00:00:00"))
+    e = D.event_point(spark, sf_dir).where(R.overlaps(F.col("lo"), F.col("hi"), a, b)).withColumn("hour", F.hour("lo"))
+    kinds = e.groupBy("hour").pivot("event_type", ["click", "purchase", "view"]).agg(F.count(F.lit(1))).fillna(0)
+    return kinds.join(e.groupBy("hour").agg(F.round(F.avg("value"), 6).alias("mean")), "hour").select("hour", "click", "purchase", "view", "mean")
+
+
+@query(f"SELECT count(DISTINCT n_lines) AS kinds, CAST(max(quantity) AS DOUBLE) AS most, min(lo) AS first, max(hi) AS last, round(stddev_samp(size), 6) AS spread FROM ({_D1}) WHERE {_HIT}")
+def range_statistics(spark, sf_dir):
+    aggs = [F.count_distinct("n_lines").alias("kinds"), F.max("quantity").alias("most"), F.min("lo").alias("first"), F.max("hi").alias("last"), F.round(F.stddev_samp("size"), 6).alias("spread")]
+    return _stored(spark, sf_dir, "greedy_tree").range_aggregate(SCAN_FROM, SCAN_TO, [], aggs)
+
+
+@query(f"""WITH d AS (SELECT *, epoch_us(lo)::DOUBLE AS x, epoch_us(hi)::DOUBLE AS y FROM ({_D1})), b AS (SELECT min(x) AS a, max(y) AS z FROM d),
+q AS (SELECT i AS qid, a + (i // 25 + 0.5::DOUBLE) * ((z - a) / 40) - (i % 25) * ((z - a) / 24 / 2) AS s, a + (i // 25 + 0.5::DOUBLE) * ((z - a) / 40) + (i % 25) * ((z - a) / 24 / 2) AS e FROM range(1000) r(i), b)
+SELECT qid, (SELECT count(*) FROM d WHERE x <= e AND y >= s) AS relevant FROM q""")
+def ladder_relevant(spark, sf_dir):
+    """Records that overlap each query of a lattice of centres and widths."""
+    p = _points(spark, sf_dir)
+    x0, _, _, y1 = gridspec.domain(p)
+    log = W.ladder(spark, float(x0), float(y1)).where("qid < 1000").select("qid", F.col("q_hi").alias("x"), F.col("q_lo").alias("y"))
+    return metrics.relevant_per_query(p, log).select("qid", "relevant")
+
+
+@query()
+def observed_scan(spark, sf_dir):
+    """Parts, files and rows that a scan really touches."""
+    got = _stored(spark, sf_dir, "greedy_tree").observed(SCAN_FROM, SCAN_TO)
+    return spark.createDataFrame([tuple(got.values())], ", ".join(f"{k} long" for k in got))
+
+
+@query()
+def quantile_plane(spark, sf_dir):
+    """Reduction on planes of uniform and of quantile edges with equally many cells."""
+    rows, log = D.order_span(spark, sf_dir), W.order_log_shifted(spark, sf_dir)
+    points, out = R.to_points(rows), []
+    for name, grid in (("uniform", gridspec.uniform(points, 60, 25)), ("quantile", gridspec.quantile(points, 60, 25))):
+        s = summary.summarise(spark, rows, log, grid=grid)
+        out.append((name, grid.nx * grid.ny, float(metrics.reduction(PLANNERS["greedy_tree"](s, 32, objective="records").layout, s, "records", "total"))))
+    return spark.createDataFrame(out, "edges string, cells int, reduction_total double")
+
+
+@query()
+def sampled_summary(spark, sf_dir):
+    """Cells of a half sample, scaled up, against the whole."""
+    cells = summary.record_cells(_points(spark, sf_dir), _grid(spark, sf_dir), sample=0.5)
+    return cells.agg(F.sum("n").alias("n"), F.sum("bytes").alias("bytes"))
+
+
+@query(_PLANE + " SELECT gx, gy, count(*) AS n, CAST(sum(size) AS BIGINT) AS bytes FROM c GROUP BY ALL")
+def combined_batches(spark, sf_dir):
+    """Cells of three batches, added up."""
+    p, grid = _points(spark, sf_dir), _grid(spark, sf_dir)
+    return summary.combined(*(summary.record_cells(p.where(F.pmod("rid", F.lit(3)) == k), grid) for k in range(3)))
+
+
+@query(f"SELECT count(*) AS n FROM ({_D1})")
+def table_function_parts(spark, sf_dir):
+    """Rows in the parts that a table function yields for the whole domain."""
+    from .sources.sqlapi import blocks_for
+
+    store = _stored(spark, sf_dir, "genetic_tree")
+    parts = blocks_for(spark, store, float("-inf"), float("inf"))
+    return store.scan_all().join(F.broadcast(parts), "part_id").agg(F.count("*").alias("n"))
+
+
 # -- streams, SQL and the lifecycle
 
 

@@ -88,4 +88,9 @@ class SpanplanSource(DataSource):
 
 
 def register(spark) -> None:
+    from pyspark import cloudpickle
+
+    import spanplan
+
+    cloudpickle.register_pickle_by_value(spanplan)  # workers need no copy of this package
     spark.dataSource.register(SpanplanSource)

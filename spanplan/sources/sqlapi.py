@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from ..operators.store import Store
 
@@ -27,3 +28,19 @@ def register(spark: SparkSession, store: Store, name: str) -> None:
         RETURN SELECT {columns} FROM {name}_parts p JOIN {name}_blocks b ON p.part_id = b.part_id
         WHERE b.lo_from <= {number.format('q_hi')} AND b.hi_to >= {number.format('q_lo')} AND p.`{v.spec.lo}` <= q_hi AND p.`{v.spec.hi}` >= q_lo"""
     )
+
+
+def blocks_for(spark: SparkSession, store: Store, q_lo: float, q_hi: float) -> DataFrame:
+    """(part_id) of the parts that a numeric range meets, by a Python table function: SELECT * FROM spanplan_blocks(lo, hi)."""
+    rows = [(d[1], d[2], d[7], d[10]) for d in store.current().descriptors]
+
+    class Blocks:
+        def eval(self, q_lo: float, q_hi: float):
+            for first, count, lo_from, hi_to in rows:
+                if lo_from <= q_hi and hi_to >= q_lo:
+                    for k in range(count):
+                        yield (first + k,)
+
+    made = F.udtf(Blocks, returnType="part_id int")
+    spark.udtf.register("spanplan_blocks", made)
+    return made(F.lit(q_lo), F.lit(q_hi))
