@@ -109,8 +109,14 @@ class Chunk:
         self.ids = np.frombuffer(ids, dtype=np.int64)
         self.offsets = np.append(0, np.cumsum(np.frombuffer(lengths, dtype=np.int64)))
         self.data = np.frombuffer(zstandard.ZstdDecompressor().decompress(packed), dtype=np.uint8)
+
+    def find_runs(self) -> Chunk:
         self.start, self.windows, self.key = stretches(self.data, self.offsets)
-        self.doc = np.searchsorted(self.offsets, self.start, side="right") - 1
+        self.doc = self.owner(self.start)
+        return self
+
+    def owner(self, at: np.ndarray) -> np.ndarray:
+        return np.searchsorted(self.offsets, at, side="right") - 1
 
     def key_messages(self, tasks: int):
         """(task, keys, whether several documents of the chunk have each): keys rise."""
@@ -150,7 +156,7 @@ class Chunk:
             yield int(task[lo]), runs[lo:hi]
 
     def text_messages(self, runs: np.ndarray, tasks: int):
-        """(task, distinct stretches, smallest id of each, and for each of the task's runs its stretch)."""
+        """(task, distinct stretches, smallest id of each, and for each of the task's runs its stretch and its start)."""
         raw = self.data.tobytes()
         for t, mine in self.by_task(runs, tasks):
             seen: dict[bytes, int] = {}
@@ -164,23 +170,21 @@ class Chunk:
                     least.append(owner)
                 elif owner < least[k]:
                     least[k] = owner
-            yield t, list(seen), np.array(least, dtype=np.int64), np.array(which, dtype=np.int64)
+            yield t, list(seen), np.array(least, dtype=np.int64), np.array(which, dtype=np.int64), self.start[mine]
 
-    def covered(self, runs: np.ndarray, tasks: int, replies: dict[int, tuple[bytes, bytes]]) -> np.ndarray:
-        """Which bytes lie in a window that a smaller document has."""
+    def covered(self, replies: dict[int, tuple[bytes, ...]]) -> np.ndarray:
+        """Which bytes lie in a window that a smaller document has, from the answers and what was sent with the questions."""
         edge = np.zeros(len(self.data) + 1, dtype=np.int32)
         opener = zstandard.ZstdDecompressor()
-        for t, mine in self.by_task(runs, tasks):
-            least, which = (np.frombuffer(opener.decompress(x), dtype=np.int64) for x in replies[t])
-            many = self.windows[mine]
-            # the windows of a stretch are those of any run that has it
-            length = np.zeros(int(which.max()) + 1, dtype=np.int64)
-            length[which] = many
+        for t in sorted(replies):
+            least, which, start, sizes = (np.frombuffer(opener.decompress(x), dtype=np.int64) for x in replies[t])
+            length = sizes - (WINDOW - 1)
             base = np.cumsum(length) - length
-            own = np.repeat(self.ids[self.doc[mine]], many)
+            start, many = np.cumsum(start), length[which]
+            own = np.repeat(self.ids[self.owner(start)], many)
             inner = np.arange(int(many.sum())) - np.repeat(np.cumsum(many) - many, many)
             hit = least[np.repeat(base[which], many) + inner] < own
-            at = (np.repeat(self.start[mine], many) + inner)[hit]
+            at = (np.repeat(start, many) + inner)[hit]
             np.add.at(edge, at, 1)
             np.add.at(edge, at + WINDOW, -1)
         return np.cumsum(edge[:-1]) > 0
@@ -243,7 +247,7 @@ def _smallest_documents(rows: pa.Table) -> pa.Table:
         n = many[mine]
         pick = np.repeat(first[mine] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
         out.append(packer.compress(found[pick].tobytes()))
-    return pa.table({"chunk": rows.column("chunk"), "task": rows.column("task"), "least": pa.array(out, pa.binary()), "which": rows.column("which")})
+    return pa.table({"chunk": rows.column("chunk"), "task": rows.column("task"), "least": pa.array(out, pa.binary()), **{c: rows.column(c) for c in ("which", "starts", "sizes")}})
 
 
 def _opened(b: pa.RecordBatch, i: int) -> Chunk:
@@ -271,7 +275,7 @@ def removed_repeats(docs: DataFrame, text: str = "text") -> DataFrame:
         for b in batches:
             for i in range(b.num_rows):
                 t, k, s = [], [], []
-                for task, keys, several in _opened(b, i).key_messages(tasks):
+                for task, keys, several in _opened(b, i).find_runs().key_messages(tasks):
                     t.append(task)
                     # six low bytes, plane by plane; the high ones nearly are the task
                     k.append(packer.compress(np.ascontiguousarray(mix64(keys).view(np.uint8).reshape(-1, 8)[:, :6].T).tobytes()))
@@ -287,23 +291,23 @@ def removed_repeats(docs: DataFrame, text: str = "text") -> DataFrame:
         packer = zstandard.ZstdCompressor(level=3)
         for b in batches:
             for i in range(b.num_rows):
-                c = _opened(b, i)
+                c = _opened(b, i).find_runs()
                 out = []
-                for task, texts, least, which in c.text_messages(c.wanted(tasks, _replies(b, i, "bits", "bits")), tasks):
+                for task, texts, least, which, starts in c.text_messages(c.wanted(tasks, _replies(b, i, "bits", "bits")), tasks):
                     sizes = np.fromiter(map(len, texts), dtype=np.int64, count=len(texts))
-                    out.append((task, packer.compress(b"".join(texts)), packer.compress(sizes.tobytes()), packer.compress(least.tobytes()), packer.compress(which.tobytes())))
-                t, p, s, o, w = zip(*out, strict=True) if out else ((),) * 5
-                yield pa.RecordBatch.from_arrays([pa.array([b.column(0)[i].as_py()] * len(t), pa.string()), pa.array(t, pa.int64()), pa.array(p, pa.binary()), pa.array(s, pa.binary()), pa.array(o, pa.binary()), pa.array(w, pa.binary())], names=["chunk", "task", "packed", "sizes", "owners", "which"])
+                    out.append((task, packer.compress(b"".join(texts)), packer.compress(sizes.tobytes()), packer.compress(least.tobytes()), packer.compress(which.tobytes()), packer.compress(np.diff(starts, prepend=0).tobytes())))
+                t, p, s, o, w, a = zip(*out, strict=True) if out else ((),) * 6
+                yield pa.RecordBatch.from_arrays([pa.array([b.column(0)[i].as_py()] * len(t), pa.string()), pa.array(t, pa.int64()), pa.array(p, pa.binary()), pa.array(s, pa.binary()), pa.array(o, pa.binary()), pa.array(w, pa.binary()), pa.array(a, pa.binary())], names=["chunk", "task", "packed", "sizes", "owners", "which", "starts"])
 
-    asked = marked.mapInArrow(ask_texts, "chunk string, task long, packed binary, sizes binary, owners binary, which binary")
-    least = asked.groupBy("task").applyInArrow(_smallest_documents, "chunk string, task long, least binary, which binary")
-    least = least.groupBy("chunk").agg(F.collect_list(F.struct("task", "least", "which")).alias("least"))
+    asked = marked.mapInArrow(ask_texts, "chunk string, task long, packed binary, sizes binary, owners binary, which binary, starts binary")
+    least = asked.groupBy("task").applyInArrow(_smallest_documents, "chunk string, task long, least binary, which binary, starts binary, sizes binary")
+    least = least.groupBy("chunk").agg(F.collect_list(F.struct("task", "least", "which", "starts", "sizes")).alias("least"))
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for i in range(b.num_rows):
                 c = _opened(b, i)
-                gone = c.covered(c.wanted(tasks, _replies(b, i, "bits", "bits")), tasks, _replies(b, i, "least", "least", "which"))
+                gone = c.covered(_replies(b, i, "least", "least", "which", "starts", "sizes"))
                 before = np.append(0, np.cumsum(gone))
                 kept = c.data[~gone].tobytes()
                 head = gone.copy()
@@ -319,7 +323,7 @@ def removed_repeats(docs: DataFrame, text: str = "text") -> DataFrame:
                     names=["doc_id", "kept", "n_bytes", "n_removed", "n_spans"],
                 )
 
-    return marked.join(least, "chunk", "left").mapInArrow(cut, "doc_id long, kept binary, n_bytes long, n_removed long, n_spans long")
+    return packed.join(least, "chunk", "left").mapInArrow(cut, "doc_id long, kept binary, n_bytes long, n_removed long, n_spans long")
 
 
 def op7_suffix_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
