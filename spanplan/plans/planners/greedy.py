@@ -52,6 +52,7 @@ def greedy_tree(
     kids: dict[int, tuple] = {}
     alive = {0}
     heap: list = []
+    by_mass: list | None = None  # made when gains run out
     trace = []
 
     def offer(k: int) -> None:
@@ -65,11 +66,13 @@ def greedy_tree(
         if method == "literal":
             tried = [(*_best(boxes[k], s, objective, min_block), k) for k in sorted(alive)]
             gain, axis, at, k = max(tried, key=lambda t: (t[0], -t[3]))
-        elif heap:
-            gain, k, axis, at = heap[0]
-            gain = -gain
         else:
+            while heap and heap[0][1] not in alive:
+                heapq.heappop(heap)
             gain = -np.inf
+            if heap:
+                gain, k, axis, at = heap[0]
+                gain = -gain
         if gain > 0:
             if method == "heap":
                 heapq.heappop(heap)
@@ -78,21 +81,24 @@ def greedy_tree(
                 break
             if on_exhausted == "raise":
                 raise ValueError(f"no split gains anything at {len(alive)} blocks")
-            for k in sorted(alive, key=lambda k: (-float(s.mass(*boxes[k], kind)), k)):
-                where = _half(boxes[k], s, min_block, kind)
-                if where:
-                    axis, at = where
-                    break
-            else:
+            if by_mass is None:
+                by_mass = [(-float(s.mass(*boxes[k], kind)), k) for k in alive]
+                heapq.heapify(by_mass)
+            where = None
+            while by_mass and where is None:
+                _, k = heapq.heappop(by_mass)
+                where = _half(boxes[k], s, min_block, kind) if k in alive else None
+            if where is None:
                 break
-            heap = [h for h in heap if h[1] != k]
-            heapq.heapify(heap)
+            axis, at = where
         n = len(boxes)
         kids[k] = axis, at, n, n + 1
         alive.remove(k)
         for j, half in enumerate(halves(boxes[k], axis, at)):
             boxes[n + j] = half
             alive.add(n + j)
+            if by_mass is not None:
+                heapq.heappush(by_mass, (-float(s.mass(*half, kind)), n + j))
             if method == "heap":
                 offer(n + j)
         trace.append(gain if np.isfinite(gain) else 0.0)
