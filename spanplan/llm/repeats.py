@@ -8,7 +8,6 @@ chunk of documents and a task, so that a passage that a third of all documents s
 
 from __future__ import annotations
 
-import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -24,7 +23,6 @@ WINDOW, SEED = 50, 16
 CHUNK = 3 << 20
 SEGMENT = 1 << 15
 TASK_BYTES = 8 << 20
-NOBODY = np.iinfo(np.int64).max
 
 
 def stretches(data: np.ndarray, offsets: np.ndarray, window: int = WINDOW) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
