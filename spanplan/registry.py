@@ -118,8 +118,8 @@ def _plain(make, *columns):
 
 
 query(_D1, "order_span")(_plain(D.order_span))
-query("SELECT count(*) AS n, count(DISTINCT rid) AS ids, min(lo) AS lo, max(hi) AS hi, CAST(sum(size) AS BIGINT) AS size, CAST(sum(epoch_us(hi) - epoch_us(lo)) AS BIGINT) AS span FROM (SELECT (l_orderkey * 16 + l_linenumber) * 64 + row_number() OVER (PARTITION BY l_orderkey, l_linenumber ORDER BY l_partkey, l_suppkey) AS rid, least(o_orderdate, l_shipdate) AS lo, greatest(o_orderdate, l_shipdate) AS hi, length(o_orderpriority) + 64 AS size FROM lineitem JOIN orders ON l_orderkey = o_orderkey)", "fulfil_span")(
-    lambda spark, sf_dir: R.to_points(D.fulfil_span(spark, sf_dir)).agg(F.count("*").alias("n"), F.count_distinct("rid").alias("ids"), F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.sum("size").alias("size"), F.sum(F.col("y") - F.col("x")).alias("span"))
+query("SELECT count(*) AS n, count(DISTINCT rid) AS ids, min(lo) AS lo, max(hi) AS hi, CAST(sum(size) AS BIGINT) AS size, CAST(sum((epoch_us(hi) - epoch_us(lo)) // 1000000) AS BIGINT) AS span_seconds FROM (SELECT (l_orderkey * 16 + l_linenumber) * 64 + row_number() OVER (PARTITION BY l_orderkey, l_linenumber ORDER BY l_partkey, l_suppkey) AS rid, least(o_orderdate, l_shipdate) AS lo, greatest(o_orderdate, l_shipdate) AS hi, length(o_orderpriority) + 64 AS size FROM lineitem JOIN orders ON l_orderkey = o_orderkey)", "fulfil_span")(
+    lambda spark, sf_dir: R.to_points(D.fulfil_span(spark, sf_dir)).agg(F.count("*").alias("n"), F.count_distinct("rid").alias("ids"), F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.sum("size").alias("size"), F.sum(F.floor((F.col("y") - F.col("x")) / 1_000_000)).alias("span_seconds"))
 )
 _SESSIONS = """SELECT user_id * 100000 + session AS rid, min(ts) AS lo, max(ts) AS hi, CAST(sum(length(props) + 32) AS BIGINT) AS size, count(*) AS n_events FROM (
   SELECT *, sum(CAST(late AS INTEGER)) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS session FROM (
