@@ -333,6 +333,16 @@ def interval_join(spark, sf_dir):
     return joins.interval_join(a, b, 400 * 86_400e6).groupBy("rid").agg(F.count("*").alias("n"), F.sum("other").alias("others"))
 
 
+@query(f"WITH a AS ({_D5}), b AS ({_D1}) SELECT a.rid, count(*) AS n, CAST(sum(b.rid) AS BIGINT) AS others FROM a JOIN b ON a.lo <= b.hi AND a.hi >= b.lo GROUP BY 1")
+def interval_join_whole(spark, sf_dir):
+    """interval_join with every order span as partner, not one in fifty; running sums, as the pairs grow with the square."""
+    a, b = R.to_points(D.customer_span(spark, sf_dir)), _points(spark, sf_dir)
+    asked = a.select(F.col("rid").alias("qid"), F.col("y").alias("x"), F.col("x").alias("y"))
+    n = metrics.relevant_per_query(b, asked).select(F.col("qid").alias("rid"), F.col("relevant").alias("n"))
+    others = metrics.relevant_per_query(b, asked, "rid").select(F.col("qid").alias("rid"), F.col("relevant").alias("others"))
+    return n.where("n > 0").join(others, "rid")
+
+
 @query("SELECT e.event_id, e.user_id, p.value AS asof_value FROM (SELECT * FROM events WHERE event_type = 'view') e ASOF LEFT JOIN (SELECT user_id, ts, max_by(value, event_id) AS value FROM events WHERE event_type = 'purchase' GROUP BY 1, 2) p ON e.user_id = p.user_id AND e.ts >= p.ts")
 def asof_purchase(spark, sf_dir):
     e = D.table(spark, sf_dir, "events")
@@ -344,6 +354,10 @@ for _cold in (False, True):
     query(f"WITH d AS ({_D1}), w AS (SELECT * FROM ({_W1}) WHERE qid % 300 = 0) SELECT rid FROM d WHERE {'NOT ' if _cold else ''}EXISTS (SELECT 1 FROM w WHERE lo <= q_hi AND hi >= q_lo)", "cold_records" if _cold else "touched_records")(
         lambda spark, sf_dir, c=_cold: joins.touched(_points(spark, sf_dir), _qpoints(spark, sf_dir).where("qid % 300 = 0").select(F.col("y").alias("qx"), F.col("x").alias("qy")), c).select("rid")
     )
+    # the same with every query of the log
+    query(f"WITH d AS ({_D1}), w AS ({_W1}) SELECT rid FROM d WHERE {'NOT ' if _cold else ''}EXISTS (SELECT 1 FROM w WHERE lo <= q_hi AND hi >= q_lo)", "cold_records_whole" if _cold else "touched_records_whole")(
+        lambda spark, sf_dir, c=_cold: joins.touched(_points(spark, sf_dir), _qpoints(spark, sf_dir).select(F.col("y").alias("qx"), F.col("x").alias("qy")), c).select("rid")
+    )
 
 
 @query(_PLANE + f", a AS (SELECT {_cell('x', 60, 'x0', 'y1')} AS a, {_cell('y', 60, 'x0', 'y1')} AS b FROM d, b), s AS (SELECT a AS g, 1 AS d FROM a UNION ALL SELECT b + 1, -1 FROM a), t AS (SELECT g, sum(d) AS d FROM s GROUP BY 1) SELECT g, CAST(sum(d) OVER (ORDER BY g) AS BIGINT) AS alive FROM t")
@@ -563,6 +577,16 @@ def ladder_relevant(spark, sf_dir):
     return metrics.relevant_per_query(p, log).select("qid", "relevant")
 
 
+@query(_S["ladder_relevant"] + """ UNION ALL SELECT i, (SELECT count(*) FROM d WHERE x <= e AND y >= s) FROM (
+  SELECT unnest([1000, 1001, 1002, 1003, 1004]) AS i, unnest([a - (z - a), a - (z - a), z, z + (z - a) / 2, a - (z - a)]) AS s, unnest([a - (z - a) / 2, a, z + (z - a), z + (z - a), z + (z - a)]) AS e FROM b)""")
+def ladder_relevant_whole(spark, sf_dir):
+    """ladder_relevant with the queries outside the domain as well."""
+    p = _points(spark, sf_dir)
+    x0, _, _, y1 = gridspec.domain(p)
+    log = W.ladder(spark, float(x0), float(y1)).select("qid", F.col("q_hi").alias("x"), F.col("q_lo").alias("y"))
+    return metrics.relevant_per_query(p, log).select("qid", "relevant")
+
+
 @query()
 def observed_scan(spark, sf_dir):
     """Parts, files and rows that a scan really touches."""

@@ -43,3 +43,26 @@ def test_shapes(spark, sf):
     assert all(1 <= r <= 2 for r in ratios) and ratios[-1] <= ratios[0]
     curve = experiments.selectivity_curve(s, 64)
     assert all(abs(c[3] - c[4]) < 0.1 for c in curve)
+
+
+def test_whole_logs_and_partners(spark, sf):
+    """Against brute force over all queries of the log, all partners, and the ladder's queries outside the domain."""
+    from spanplan.sources import datasets, workload
+
+    q = registry.queries()
+    days = lambda c: c.to_numpy().astype("datetime64[us]").astype("int64")
+    d, w = datasets.order_span(spark, sf).toPandas(), workload.order_log(spark, sf).toPandas()
+    lo, hi, rid = days(d.lo), days(d.hi), d.rid.to_numpy()
+    met = ((lo[:, None] <= days(w.q_hi)) & (hi[:, None] >= days(w.q_lo))).any(1)
+    assert sorted(r.rid for r in q["touched_records_whole"](spark, sf).collect()) == sorted(rid[met].tolist())
+    assert sorted(r.rid for r in q["cold_records_whole"](spark, sf).collect()) == sorted(rid[~met].tolist())
+
+    c = datasets.customer_span(spark, sf).toPandas()
+    pairs = (days(c.lo)[:, None] <= hi) & (days(c.hi)[:, None] >= lo)
+    want = {int(k): (int(p.sum()), int(rid[p].sum())) for k, p in zip(c.rid, pairs, strict=True) if p.any()}
+    assert {r.rid: (r.n, r.others) for r in q["interval_join_whole"](spark, sf).collect()} == want
+
+    ladder = workload.ladder(spark, float(lo.min()), float(hi.max())).toPandas()
+    want = {int(r.qid): int(((lo <= r.q_hi) & (hi >= r.q_lo)).sum()) for r in ladder.itertuples()}
+    got = {r.qid: r.relevant for r in q["ladder_relevant_whole"](spark, sf).collect()}
+    assert len(got) == 1005 and got == want
