@@ -24,7 +24,9 @@ _OCTET = r"(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)"
 _IP = rf"(?<![\w.]){_OCTET}(?:\.{_OCTET}){{3}}(?![\w]|\.\d)"
 _SSN = r"(?<![\w-])\d{3}-\d{2}-\d{4}(?![\w-])"
 _PHONE = r"(?<![\w+])\+\d{1,3}[ .-]?(?:\(\d{2,4}\)|\d{2,4})(?:[ .-]?\d{2,4}){2,3}(?!\w)|(?<!\w)\(\d{3}\) ?\d{3}-\d{4}(?!\w)|(?<![\w-])\d{3}-\d{3}-\d{4}(?![\w-])"
-_CARD = r"(?<![\w-])\d(?:[ -]?\d){12,18}(?![\w-])"
+#: A whole run of digit groups, up to where another kind of value begins: cards are looked for inside it. Groups are
+#: possessive, so runs of any length take no stack.
+_CARD = rf"(?<![\w-])(?=\d(?:[ -]?\d){{12}})\d++(?!\w|-(?!\d))(?:[ -](?!{'|'.join((_EMAIL, _DATE, _IP, _SSN, _PHONE))})\d++(?!\w|-(?!\d)))*+"
 PATTERN = "|".join((_EMAIL, _SECRET, _DATE, _IP, _SSN, _PHONE, _CARD))
 #: A text without any of these characters or words holds nothing that PATTERN finds.
 QUICK = r"[0-9@]|(?:password|passwd|pwd|token|secret|api_?key)\s{0,3}[=:]"
@@ -121,6 +123,26 @@ def _card(key: str) -> str:
     return f"CASE WHEN {valid} THEN transform(transform(transform(array({_DIGITS}), d -> {head}), d -> {full}), d -> {refilled('h', 'd')})[0] ELSE h END"
 
 
+#: Digit groups of h, each with the separator behind it.
+_GROUPS = "regexp_extract_all(h, '[0-9]+[ -]?', 0)"
+#: Where in h cards stand, as first and last group (a, z): neighbours of 13 to 19 digits that pass Luhn, none overlapping.
+#: First digits 3 to 6 go first, then what begins sooner, then what is longer.
+CARDS_AT = f"""transform(transform(array(split(h, '[ -]')),
+    g -> flatten(transform(sequence(1, size(g)), i -> filter(
+      transform(sequence(least(19, size(g) - i + 1), 1, -1), m -> named_struct('a', i, 'z', i + m - 1, 'd', array_join(slice(g, i, m), ''))),
+      c -> length(c.d) BETWEEN 13 AND 19 AND c.d <> repeat('0', length(c.d)) AND {luhn_sum('c.d', 0)} % 10 = 0)))),
+    f -> array_sort(aggregate(concat(filter(f, c -> c.d RLIKE '^[3-6]'), filter(f, c -> NOT c.d RLIKE '^[3-6]')), cast(array() AS array<struct<a: int, z: int>>),
+      (p, c) -> IF(exists(p, o -> o.a <= c.z AND o.z >= c.a), p, concat(p, array(named_struct('a', c.a, 'z', c.z)))))))[0]"""
+
+
+def _cards(key: str) -> str:
+    """A run of digits with the cards of `at` replaced and all else as it was."""
+    new = f"transform(array(array_join(slice(g, c.a, c.z - c.a + 1), '')), h -> {_card(key)})[0]"
+    return f"""transform(array({_GROUPS}), g -> aggregate(at, named_struct('p', 1, 'o', ''),
+      (s, c) -> named_struct('p', c.z + 1, 'o', concat(s.o, array_join(slice(g, s.p, c.a - s.p), ''), {new})),
+      s -> concat(s.o, array_join(slice(g, s.p, size(g)), ''))))[0]"""
+
+
 def _secret(key: str) -> str:
     name = "regexp_extract(h, '^(AKIA|[A-Za-z_]+\\\\s*[=:]\\\\s*\"?)', 1)"
     body = "regexp_replace(substr(h, length(n) + 1), '\"$', '')"
@@ -131,11 +153,11 @@ def _secret(key: str) -> str:
 
 
 def pseudonym(key: str) -> str:
-    """SQL of a hit's pseudonym, by kind; a hit that fails its check stays as it is."""
+    """SQL of a hit's pseudonym, by kind and, for digit runs, the places of cards (at); what fails its check stays as it is."""
     k = _sql(key)
     email = f"concat('u', substr(sha2(concat_ws('|', {k}, 'email', lower(h)), 256), 1, 16), '@pseudonym.invalid')"
     return f"""CASE kind WHEN 'secret' THEN {_secret(k)} WHEN 'email' THEN {email} WHEN 'date' THEN {_date(k)}
-      WHEN 'ip' THEN {_ip(k)} WHEN 'ssn' THEN {_ssn(k)} WHEN 'phone' THEN {_phone(k)} ELSE {_card(k)} END"""
+      WHEN 'ip' THEN {_ip(k)} WHEN 'ssn' THEN {_ssn(k)} WHEN 'phone' THEN {_phone(k)} ELSE {_cards(k)} END"""
 
 
 def pseudonymise(docs: DataFrame, key: str = DEFAULT_KEY, text: str = "text") -> DataFrame:
@@ -147,10 +169,11 @@ def pseudonymise(docs: DataFrame, key: str = DEFAULT_KEY, text: str = "text") ->
     names = [c for c in docs.columns if c not in ("_hits", "_new", "pii_counts")]
     hits = F.when(F.col(text).rlike(QUICK), F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0))).otherwise(F.array().cast("array<string>"))
     found = docs.select(*names, hits.alias("_hits"))
-    new: Column = F.expr(f"transform(_hits, h -> transform(array({KIND}), kind -> named_struct('kind', kind, 'h', h, 'to', {pseudonym(key)}))[0])")
+    new: Column = F.expr(f"""transform(_hits, h -> transform(transform(array({KIND}), kind -> named_struct('kind', kind, 'at', IF(kind = 'card', {CARDS_AT}, NULL))),
+      v -> transform(array(v.kind), kind -> transform(array(v.at), at -> named_struct('kind', kind, 'h', h, 'n', coalesce(size(at), 1), 'to', {pseudonym(key)}))[0])[0])[0])""")
     found = found.withColumn("_new", F.when(F.size("_hits") > 0, new))
     joined = F.expr(f"array_join(flatten(zip_with(split({text}, {_sql(PATTERN)}, -1), _new, (p, x) -> array(p, coalesce(x.to, '')))), '')")
-    counts = F.map_from_arrays(F.array(*map(F.lit, KINDS)), F.expr("array(" + ", ".join(f"size(filter(coalesce(_new, array()), x -> x.kind = '{k}' AND x.h <> x.to))" for k in KINDS) + ")"))
+    counts = F.map_from_arrays(F.array(*map(F.lit, KINDS)), F.expr("array(" + ", ".join(f"aggregate(filter(coalesce(_new, array()), x -> x.kind = '{k}' AND x.h <> x.to), 0, (t, x) -> t + x.n)" for k in KINDS) + ")"))
     out = found.withColumn("pii_counts", counts).withColumn(text, F.when(F.size("_hits") > 0, joined).otherwise(F.col(text)))
     return out.select(*names, "pii_counts")
 

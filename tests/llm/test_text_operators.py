@@ -265,6 +265,26 @@ def test_personal_values(spark, none):
     assert not re.search("Python|Arrow|Pandas", plan)
 
 
+def test_cards_beside_other_numbers(spark):
+    card = "4111111111111111"
+    spaced = "4111 1111 1111 1111"
+    cases = {
+        1: f"{card} 12/27", 2: f"{spaced} 123", 3: f"room 12 {spaced}", 4: f"{card} {spaced} 999", 5: f"{spaced} 2027-01-02", 6: f"{card} 123-45-6789 x", 7: f"{card} 10.20.30.40", 8: f"{spaced} 12ab",
+        9: "1 2 3 4 5 6 7 8 9 10 11 12 13 14", 11: f"{spaced} 55-12ab", 12: "4111-1111-1111-1111 737", 13: "10 " * 20_000 + spaced,
+    }
+    got = {r.doc_id: r for r in pii.pseudonymise(spark.createDataFrame(list(cases.items()), "doc_id long, text string")).collect()}
+    one = re.search(r"\d{16}", got[1].text)[0]
+    assert one != card and _luhn(one) and got[1].text == f"{one} 12/27" and got[1].pii_counts["card"] == 1
+    grouped = " ".join(one[i : i + 4] for i in range(0, 16, 4))
+    assert got[2].text == f"{grouped} 123" and got[3].text == f"room 12 {grouped}"
+    assert got[4].text == f"{one} {grouped} 999" and got[4].pii_counts["card"] == 2
+    assert got[5].text.startswith(grouped + " ") and "2027-01-02" not in got[5].text and got[5].pii_counts["date"] == 1
+    assert got[6].text.startswith(one + " ") and got[6].pii_counts["ssn"] == 1 and "123-45-6789" not in got[6].text
+    assert got[7].text.startswith(one + " ") and got[7].pii_counts["ip"] == 1
+    assert got[8].text == f"{grouped} 12ab" and got[11].text == f"{grouped} 55-12ab" and got[12].text == grouped.replace(" ", "-") + " 737"
+    assert spaced not in got[13].text and len(got[13].text) == len(cases[13])
+
+
 # -- suffixes and repeats
 
 
