@@ -18,7 +18,7 @@ ROUNDS = 8
 KINDS = ("email", "secret", "date", "ip", "ssn", "phone", "card")
 
 _EMAIL = r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}@(?:[A-Za-z0-9-]{1,63}\.){1,8}[A-Za-z]{2,24}"
-_SECRET = r"\bAKIA[0-9A-Z]{16}\b|\b(?:password|passwd|pwd|token|secret|api_?key)\s{0,3}[=:]\s{0,3}\"?[A-Za-z0-9+/_-]{8,200}\"?"
+_SECRET = r"\bAKIA[0-9A-Z]{16}\b|\b(?i:password|passwd|pwd|token|secret|api_?key)\s{0,3}[=:]\s{0,3}\"?[A-Za-z0-9+/_-]{8,}+\"?"
 _DATE = r"(?<![\w./-])(?:\d{4}-\d{2}-\d{2}|\d{2}/\d{2}/\d{4}|\d{2}\.\d{2}\.\d{4})(?![\w/-]|\.\d)"
 _OCTET = r"(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)"
 _IP = rf"(?<![\w.]){_OCTET}(?:\.{_OCTET}){{3}}(?![\w]|\.\d)"
@@ -29,7 +29,7 @@ _PHONE = r"(?<![\w+])\+\d{1,3}[ .-]?(?:\(\d{2,4}\)|\d{2,4})(?:[ .-]?\d{2,4}){2,3
 _CARD = rf"(?<![\w-])(?=\d(?:[ -]?\d){{12}})\d++(?!\w|-(?!\d))(?:[ -](?!{'|'.join((_EMAIL, _DATE, _IP, _SSN, _PHONE))})\d++(?!\w|-(?!\d)))*+"
 PATTERN = "|".join((_EMAIL, _SECRET, _DATE, _IP, _SSN, _PHONE, _CARD))
 #: A text without any of these characters or words holds nothing that PATTERN finds.
-QUICK = r"[0-9@]|(?:password|passwd|pwd|token|secret|api_?key)\s{0,3}[=:]"
+QUICK = r"[0-9@]|AKIA[A-Z]|(?i:password|passwd|pwd|token|secret|api_?key)\s{0,3}[=:]"
 
 
 def _sql(text: str) -> str:
@@ -147,7 +147,7 @@ def _secret(key: str) -> str:
     name = "regexp_extract(h, '^(AKIA|[A-Za-z_]+\\\\s*[=:]\\\\s*\"?)', 1)"
     body = "regexp_replace(substr(h, length(n) + 1), '\"$', '')"
     noise = f"concat(sha2(concat_ws('|', {key}, 'secret', b), 256), sha2(concat_ws('|', {key}, 'more', b), 512))"
-    noise = f"substr(repeat({noise}, 2), 1, length(b))"
+    noise = f"substr(repeat({noise}, cast(length(b) DIV 192 + 1 AS int)), 1, length(b))"
     cased = f"CASE WHEN n = 'AKIA' THEN upper({noise}) ELSE {noise} END"
     return f"transform(array({name}), n -> concat(n, transform(array({body}), b -> {cased})[0], IF(h LIKE '%\"', '\"', '')))[0]"
 
