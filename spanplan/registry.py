@@ -21,7 +21,6 @@ from .sources.scratch import scratch
 NX, NY, K = 120, 50, 16
 SCAN_FROM, SCAN_TO = "1998-03-01 00:00:00", "1998-06-30 00:00:00"
 PLANNED = ("greedy_tree", "genetic_tree", "genetic_grid", "genetic_grid_dp", "uniform_grid", "kd_median")
-QUICK = {"generations": 30, "population": 40}
 
 # ---------------------------------------------------------------- SQL of the derived sets
 
@@ -76,7 +75,7 @@ def _summary(spark, sf_dir, hits="dominance") -> summary.SummaryGrid:
 
 
 def _plan(s, name: str, k: int = K, **kw):
-    return PLANNERS[name](s, k, objective="bytes", **(QUICK if name.startswith("genetic") else {}), **kw)
+    return PLANNERS[name](s, k, objective="bytes", **kw)
 
 
 def _stored(spark, sf_dir, name: str) -> Store:
@@ -470,27 +469,28 @@ def sorted_by_lo_parts(spark, sf_dir):
 
 @query()
 def exp_k_sweep(spark, sf_dir):
-    return E.frame(spark, E.parts_sweep(E.summary_of(spark, sf_dir, "fulfil", 300, 125), (4, 16, 64), **QUICK), metrics.MEASURES)
+    return E.frame(spark, E.parts_sweep(E.summary_of(spark, sf_dir, "fulfil"), (4, 16, 64, 256, 512, 2048)), metrics.MEASURES)
 
 
 @query()
 def exp_awareness(spark, sf_dir):
-    return E.frame(spark, E.awareness(E.summary_of(spark, sf_dir, "order_shifted", 300, 125), (8, 32), **QUICK), metrics.MEASURES)
+    return E.frame(spark, E.awareness(E.summary_of(spark, sf_dir, "order_shifted")), metrics.MEASURES)
 
 
 @query()
 def exp_selectivity(spark, sf_dir):
-    return E.frame(spark, E.selectivity_curve(E.summary_of(spark, sf_dir, "session", 600, 250)), "planner string, bin int, queries double, selectivity double, reduction_total double, reduction_unneeded double")
+    s = E.summary_of(spark, sf_dir, "session")
+    return E.frame(spark, [r for name in E.AWARE for r in E.selectivity_curve(s, planner=name)], "planner string, bin int, queries double, selectivity double, reduction_total double, reduction_unneeded double")
 
 
 @query()
 def exp_scale(spark, sf_dir):
-    return E.frame(spark, E.scale_sweep(E.summary_of(spark, sf_dir, "fulfil"), k=100, **QUICK), "planner string, factor double, cells long, seconds double")
+    return E.frame(spark, E.scale_sweep(E.summary_of(spark, sf_dir, "fulfil"), k=100, planners=E.AWARE), "planner string, factor double, cells long, seconds double")
 
 
 @query()
 def exp_bounds(spark, sf_dir):
-    return E.frame(spark, E.bounds_sweep(E.summary_of(spark, sf_dir, "fulfil", 600, 250)), "planner string, multiple double, k_target int, k_actual int, ratio double, ok boolean")
+    return E.frame(spark, E.bounds_sweep(E.summary_of(spark, sf_dir, "fulfil")), "planner string, multiple double, k_target int, k_actual int, ratio double, ok boolean")
 
 
 @query()
@@ -500,7 +500,7 @@ def exp_least_most(spark, sf_dir):
 
 @query()
 def exp_genetic_settings(spark, sf_dir):
-    return E.frame(spark, E.genetic_settings(_summary(spark, sf_dir), 16, (1,), generations=20), "population int, offspring int, mutation double, seed int, cost double, seconds double")
+    return E.frame(spark, E.genetic_settings(E.summary_of(spark, sf_dir, "order")), "population int, offspring int, mutation double, seed int, cost double, seconds double")
 
 
 @query()
@@ -522,7 +522,7 @@ def exp_without_summaries(spark, sf_dir):
 def plan_portfolio(spark, sf_dir):
     from .plans.planners.portfolio import portfolio
 
-    return portfolio(spark, _summary(spark, sf_dir), ["greedy_tree", "genetic_tree", "kd_median"], [8, 16], generations=10, population=20).drop("layout")
+    return portfolio(spark, _summary(spark, sf_dir), [*E.AWARE, "kd_median"], [8, 16, 64]).drop("layout")
 
 
 @query()

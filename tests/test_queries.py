@@ -66,3 +66,18 @@ def test_whole_logs_and_partners(spark, sf):
     want = {int(r.qid): int(((lo <= r.q_hi) & (hi >= r.q_lo)).sum()) for r in ladder.itertuples()}
     got = {r.qid: r.relevant for r in q["ladder_relevant_whole"](spark, sf).collect()}
     assert len(got) == 1005 and got == want
+
+
+def test_experiments_are_registered_whole(monkeypatch):
+    """The plane of 1200 x 500, all four planners, K to 2048, and no smaller genetic settings than the planners' own."""
+    seen = {}
+    monkeypatch.setattr(experiments, "summary_of", lambda spark, sf, pair, nx=1200, ny=500, hits="dominance": (nx, ny))
+    monkeypatch.setattr(experiments, "frame", lambda spark, rows, schema: rows)
+    for name in ("parts_sweep", "awareness", "selectivity_curve", "scale_sweep", "bounds_sweep", "genetic_settings"):
+        monkeypatch.setattr(experiments, name, lambda s, *a, _n=name, **kw: seen.setdefault(_n, []).append((s, a, kw)) or [])
+    for name in ("exp_k_sweep", "exp_awareness", "exp_selectivity", "exp_scale", "exp_bounds", "exp_genetic_settings"):
+        registry.queries()[name](None, "")
+    assert all(s == (1200, 500) for calls in seen.values() for s, _, _ in calls)
+    assert not any({"generations", "population"} & set(kw) for calls in seen.values() for _, _, kw in calls)
+    assert {512, 2048} <= set(seen["parts_sweep"][0][1][0])
+    assert [kw["planner"] for _, _, kw in seen["selectivity_curve"]] == list(experiments.AWARE) == list(seen["scale_sweep"][0][2]["planners"])
