@@ -33,9 +33,10 @@ def pii_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def mixture_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document as often as the mix takes its first word: not at all, or up to three times."""
+    """Each document as often as the mix takes its first word, not at all or up to three times, written in the mixed order."""
     mixed = mixture.mix(docs)
-    return mixed.withColumn("_time", F.explode(F.expr("IF(copies > 0, sequence(1L, copies), array())"))).select(docs.columns)
+    copies = mixed.withColumn("_slot", F.explode("slots"))
+    return copies.repartitionByRange("_slot").sortWithinPartitions("_slot", "doc_id").select(docs.columns)
 
 
 def piece_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -7,6 +7,8 @@ round when the blocks are used up; blocks of a source hold equally many words.
 
 from __future__ import annotations
 
+from typing import NamedTuple
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -18,6 +20,8 @@ WORD = r"[^\x20\x09-\x0D]+"
 WEIGHTS = (1, 2, 3)
 MOST = 3
 SLOTS = 200_000
+#: Blocks of a small source, so that half a block is little of it.
+LEAST_BLOCKS = 1000
 GOLDEN = (5**0.5 - 1) / 2
 
 
@@ -40,18 +44,19 @@ def capped_targets(sizes: list[int], weights: list[int], most: int = MOST) -> li
 
 
 def schedule(spark: SparkSession, shares: list[float], slots: int) -> DataFrame:
-    """(slot, source_no): the source of each slot, by golden-ratio points on the cumulative shares."""
-    edges = np.cumsum(np.asarray(shares, dtype=float))
-    edges = edges / edges[-1] if len(edges) and edges[-1] > 0 else edges
-
-    def pick(batches):
-        for b in batches:
-            slot = b.column(0).to_numpy()
-            point = np.mod((slot + 1) * GOLDEN, 1.0)
-            at = np.minimum(np.searchsorted(edges, point, side="right"), len(edges) - 1)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(at, pa.int32())], names=["slot", "source_no"])
+    """(slot, source_no): the source of each slot, by the order of golden-ratio points on the cumulative shares.
 
-    return spark.range(slots if len(edges) and edges[-1] > 0 else 0).toDF("slot").mapInArrow(pick, "slot long, source_no int")
+    Each source gets its share of the slots, rounded (largest remainders); whole shares that sum to `slots` are met exactly.
+    """
+    shares = np.asarray(shares, dtype=float)
+    source = np.zeros(0, dtype=np.int64)
+    if slots and shares.sum() > 0:
+        want = shares * (slots / shares.sum())
+        n = np.floor(want + 1e-9).astype(np.int64)
+        n[np.argsort(n - want, kind="stable")[: slots - int(n.sum())]] += 1
+        source = np.empty(slots, dtype=np.int64)
+        source[np.argsort(np.mod((np.arange(slots) + 1) * GOLDEN, 1.0), kind="stable")] = np.repeat(np.arange(len(n)), n)
+    return spark.createDataFrame(pa.table({"slot": pa.array(np.arange(len(source)), pa.int64()), "source_no": pa.array(source, pa.int32())}))
 
 
 def ranked_schedule(spark: SparkSession, shares: list[float], slots: int) -> DataFrame:
@@ -63,17 +68,22 @@ def ranked_schedule(spark: SparkSession, shares: list[float], slots: int) -> Dat
 
 
 def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, slots: int = SLOTS, seed: int = 17) -> DataFrame:
-    """docs with size, source_size, target, taken (words the mix takes) and copies (times its first word is taken).
+    """docs with size, source_size, target, taken (words the mix takes), copies (times its first word is taken) and slots.
+
+    slots are the places of those copies in the mixed order, ascending; rows of one slot are one block.
 
     All rows and columns stay. Sources go by code point, null last, and weigh 1, 2, 3, 1, ...; null and empty
-    texts have size 0 and are taken 0 times. Each source's taken words differ from its target by a few blocks
-    of (all words / slots); no document is taken more than `most` times. Reruns agree: order within a source
+    texts have size 0 and are taken 0 times. Each source's taken words differ from its target by half a
+    block, which is at most (all words / slots) long; no document is taken more than `most` times. Reruns agree: order within a source
     comes from a hash of doc_id, then doc_id. One row a source reaches the driver.
     """
-    names = [c for c in docs.columns if c not in ("size", "source_size", "target", "taken", "copies", "_key")]
+    names = [c for c in docs.columns if c not in ("size", "source_size", "target", "taken", "copies", "slots", "_key")]
     sized = docs.select(*names, F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long").alias("size"))
     # written once, so that words are counted once and the plan reads sizes without texts
-    return placed(keep(sized, "sized"), weights, most, slots, seed)
+    at = placed(keep(sized, "sized"), weights, most, slots, seed)
+    first = at.taken_slots.select("source_no", F.col("block").alias("_block"), "slots")
+    out = at.docs.join(F.broadcast(first), ["source_no", "_block"], "left")
+    return out.withColumn("slots", F.when(F.col("copies") > 0, F.col("slots")).otherwise(F.array().cast("array<long>"))).drop(*at.places)
 
 
 def plan(sources: list, weights: tuple[int, ...], most: int, slots: int):
@@ -82,27 +92,37 @@ def plan(sources: list, weights: tuple[int, ...], most: int, slots: int):
     sizes = [r.size for r in sources]
     target = capped_targets(sizes, [weights[i % len(weights)] for i in range(len(sizes))], most)
     total = sum(sizes)
-    blocks = [max(1, -(-s * slots // total)) if total else 1 for s in sizes]
+    least = min(LEAST_BLOCKS, max(1, slots // max(1, len(sizes))))
+    blocks = [max(1, min(s, max(least, -(-s * slots // total)))) if total else 1 for s in sizes]
     # the slots that a source needs: its blocks differ a little in length from the others'
     need = [t * b / s if s else 0.0 for t, b, s in zip(target, blocks, sizes, strict=True)]
     return sources, sizes, target, blocks, need
 
 
-def placed(sized: DataFrame, weights, most, slots, seed) -> DataFrame:
+class Placed(NamedTuple):
+    """docs with their place (source_no, _start, _block, n_blocks); per (source_no, block) the slots that take it; the place's columns."""
+
+    docs: DataFrame
+    taken_slots: DataFrame
+    places: tuple = ("source_no", "_start", "_block", "n_blocks")
+
+
+def placed(sized: DataFrame, weights, most, slots, seed) -> Placed:
     spark = sized.sparkSession
     key = F.xxhash64(F.lit(seed), "doc_id")
     per = sized.groupBy("source").agg(F.sum("size").alias("size"), F.count("*").alias("rows")).collect()
     rows = {r.source: r.rows for r in per}
     sources, sizes, target, blocks, need = plan(per, weights, most, slots)
-    n_slots = round(sum(need))
-    used = {r.source_no: r.n for r in schedule(spark, need, n_slots).groupBy("source_no").agg(F.count("*").alias("n")).collect()}
+    used = [min(round(n), most * b) for n, b in zip(need, blocks, strict=True)]
     facts = []
     for i, r in enumerate(sources):
-        n = min(used.get(i, 0), most * blocks[i])
-        full, extra = divmod(n, blocks[i])
+        full, extra = divmod(used[i], blocks[i])
         end = -(-extra * sizes[i] // blocks[i])  # words of the stream that are taken once more
-        facts.append((r.source, i, sizes[i], target[i], full, end, -(-rows[r.source] // 200)))
-    facts = F.broadcast(spark.createDataFrame(facts, "s string, source_no int, source_size long, target double, full long, more long, cells long"))
+        facts.append((r.source, i, sizes[i], target[i], full, end, -(-rows[r.source] // 200), blocks[i]))
+    facts = F.broadcast(spark.createDataFrame(facts, "s string, source_no int, source_size long, target double, full long, more long, cells long, n_blocks long"))
+    # the k-th slot of a source takes its k-th block, going round
+    ranked = ranked_schedule(spark, used, sum(used)).join(facts.select("source_no", "n_blocks"), "source_no")
+    taken_slots = ranked.groupBy("source_no", F.pmod("rank", "n_blocks").alias("block")).agg(F.sort_array(F.collect_list("slot")).alias("slots"))
     dealt = sized.join(facts, sized.source.eqNullSafe(F.col("s"))).withColumn("_key", key)
     dealt = dealt.withColumn("cell", F.pmod("_key", "cells"))
     cells = dealt.groupBy("source_no", "cell").agg(F.sum("size").alias("n"))
@@ -110,16 +130,34 @@ def placed(sized: DataFrame, weights, most, slots, seed) -> DataFrame:
     with_cell = dealt.join(starts, ["source_no", "cell"])
     before = Window.partitionBy("source_no", "cell").orderBy("_key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
     start = F.col("base") + F.coalesce(F.sum("size").over(before), F.lit(0))
-    return (
+    docs = (
         with_cell.withColumn("_start", start)
+        .withColumn("_block", F.when(F.col("size") > 0, F.expr("_start * n_blocks DIV source_size")))
         .withColumn("taken", (F.col("full") * F.col("size") + F.greatest(F.lit(0), F.least(F.col("_start") + F.col("size"), F.col("more")) - F.col("_start"))).cast("long"))
         .withColumn("copies", F.when(F.col("size") > 0, F.col("full") + (F.col("_start") < F.col("more")).cast("long")).otherwise(0))
-        .drop("source_no", "cell", "cells", "base", "_key", "_start", "full", "more", "s")
+        .drop("cell", "cells", "base", "_key", "full", "more", "s")
     )
+    return Placed(docs, taken_slots)
+
+
+def parts(at: Placed) -> DataFrame:
+    """(source_no, _start, slot, first_word, words): the mixed order, a row for each stretch of a document in a slot."""
+    # block j holds the words from ceil(j * source_size / n_blocks)
+    d = at.docs.where("taken > 0").select("source_no", "_start", "size", "source_size", "n_blocks", F.explode(F.expr("sequence(_block, (_start + size - 1) * n_blocks DIV source_size)")).alias("block"))
+    d = d.join(F.broadcast(at.taken_slots), ["source_no", "block"]).select("*", F.explode("slots").alias("slot"))
+    low, high = (F.expr(f"({e} * source_size + n_blocks - 1) DIV n_blocks - _start") for e in ("block", "(block + 1)"))
+    first = F.greatest(F.lit(0).cast("long"), low)
+    return d.select("source_no", "_start", "slot", first.alias("first_word"), (F.least("size", high) - first).alias("words"))
 
 
 def op9_source_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     sized = docs.select(F.col("doc_id").cast("long"), "source", F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long").alias("size"))
-    # the counted words are a few bytes a document, read thrice
-    return placed(keep(sized, "sized"), WEIGHTS, MOST, SLOTS, 17).select("doc_id", "size", "source_size", "target", "taken")
+    # the counted words are a few bytes a document, read thrice, and so are their places
+    at = placed(keep(sized, "sized"), WEIGHTS, MOST, SLOTS, 17)
+    at = at._replace(docs=keep(at.docs, "placed"))
+    # documents with words begin at different words of their source
+    own = parts(at).groupBy("source_no", "_start").agg(F.sort_array(F.collect_list(F.struct("slot", "first_word", "words"))).alias("parts"))
+    out = at.docs.withColumn("_at", F.when(F.col("size") > 0, F.col("_start")))
+    out = out.join(own.withColumnRenamed("_start", "_at"), ["source_no", "_at"], "left")
+    return out.select("doc_id", "size", "source_size", "target", "taken", F.coalesce("parts", F.array().cast(own.schema["parts"].dataType)).alias("parts"))

@@ -211,6 +211,35 @@ def test_mixture(spark, docs, none):
     assert mixture.mix(docs.where("doc_id IN (4, 5)")).where("taken > 0").count() == 0
 
 
+def test_mixed_order(spark, tmp_path):
+    """Slots of document parts: every slot once, whole, its source's turn in the schedule; a tiny source beside a hot one is whole too."""
+    rows = [(i, "w " * (1 + i % 50), "hot") for i in range(2000)] + [(5000 + i, "v " * 7, "tiny") for i in range(2)] + [(6000, None, "tiny"), (6001, "u " * 900, "warm")]
+    spark.createDataFrame(rows, "doc_id long, text string, source string").write.parquet(str(tmp_path / "documents.parquet"))
+    out = mixture.op9_source_mixture(spark, str(tmp_path)).collect()
+    assert len(out) == len(rows)
+    for r in out:
+        assert r.taken == sum(p.words for p in r.parts) and all(p.words > 0 and 0 <= p.first_word <= r["size"] - p.words for p in r.parts)
+        count = np.zeros(r["size"], dtype=int)
+        for p in r.parts:
+            count[p.first_word : p.first_word + p.words] += 1
+        assert not len(count) or count.max() <= 3
+    by = {r[0]: r[2] for r in rows}
+    slots = {}
+    for r in out:
+        for p in r.parts:
+            slots.setdefault(p.slot, set()).add(by[r.doc_id])
+    assert all(len(v) == 1 for v in slots.values()) and sorted(slots) == list(range(len(slots)))
+    for name in ("hot", "tiny", "warm"):
+        own = [r for r in out if by[r.doc_id] == name]
+        assert abs(sum(r.taken for r in own) - own[0].target) <= 1
+        at = sorted(k for k, v in slots.items() if v == {name})
+        for n in (len(slots) // 4, len(slots) // 2):
+            assert abs(sum(k < n for k in at) - len(at) * n / len(slots)) < 6
+    mixed = mixture.mix(spark.read.parquet(str(tmp_path / "documents.parquet"))).collect()
+    first = {r.doc_id: sorted(p.slot for p in r.parts if p.first_word == 0) for r in out}
+    assert all(r.copies == len(r.slots) and list(r.slots) == first[r.doc_id] for r in mixed)
+
+
 # -- personal data
 
 
