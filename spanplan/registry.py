@@ -647,7 +647,7 @@ def sessions_stream(spark, sf_dir):
 
     store = Store(spark, scratch(spark, "stream"))
     stage_stream(_session_stream(spark, sf_dir), store, f"{store.root}/offsets", mode="append").awaitTermination()
-    return spark.read.parquet(f"{store.root}/staging").select("user_id", "lo", "hi", "size", "n_events")
+    return store.staged().select("user_id", "lo", "hi", "size", "n_events")
 
 
 @query(f"SELECT count(*) AS n, CAST(sum(rid) AS BIGINT) AS ids FROM ({_D1}) WHERE {_HIT}")

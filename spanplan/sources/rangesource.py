@@ -52,11 +52,31 @@ class _Reader(DataSourceReader):
         import pyarrow.dataset as ds
 
         for path in partition.files:
-            yield from ds.dataset(path.removeprefix("file:"), format="parquet").to_batches(columns=self.columns)
+            fs, inner = _place(path)
+            yield from ds.dataset(inner, format="parquet", filesystem=fs).to_batches(columns=self.columns)
+
+
+def _place(path: str):
+    """(file system, path in it) of a plain path or of a URI of a kind that Arrow knows (file, hdfs, viewfs, s3, gs, abfs)."""
+    from pyarrow import fs
+
+    if path.startswith("file:"):
+        path = "/" + path.removeprefix("file:").lstrip("/")
+    return (fs.LocalFileSystem(), path) if path.startswith("/") else fs.FileSystem.from_uri(path)
+
+
+def _listed(path: str, recursive: bool = False) -> list[str]:
+    """Files below a folder, as paths that _place reads."""
+    from pyarrow import fs
+
+    held, inner = _place(path)
+    found = held.get_file_info(fs.FileSelector(inner, recursive=recursive, allow_not_found=True))
+    base = path.rstrip("/")
+    return sorted(base + f.path[len(inner.rstrip("/")) :] for f in found if f.type == fs.FileType.File)
 
 
 class SpanplanSource(DataSource):
-    """Options: path, the store's root. Part files are listed by Spark when the source is opened; the folder must be shared."""
+    """Options: path, the store's root. The last manifest and the part files are listed when the source is opened."""
 
     @classmethod
     def name(cls) -> str:
@@ -64,14 +84,17 @@ class SpanplanSource(DataSource):
 
     def _open(self):
         import json
-        import pathlib
 
-        root = self.options["path"].removeprefix("file:")
-        m = json.loads(pathlib.Path(root, "manifest.json").read_text())
+        last = [p for p in _listed(self.options["path"].rstrip("/") + "/manifests") if p.endswith(".json")][-1]
+        held, inner = _place(last)
+        with held.open_input_stream(inner) as f:
+            m = json.loads(f.read())
         parts: dict[int, list[str]] = {}
         for data in m["data"]:
-            for p in sorted(pathlib.Path(data.removeprefix("file:")).glob("part_id=*/*.parquet")):
-                parts.setdefault(int(p.parent.name.split("=")[1]), []).append(str(p))
+            for p in _listed(data, recursive=True):
+                folder = p.split("/")[-2]
+                if p.endswith(".parquet") and folder.startswith("part_id="):
+                    parts.setdefault(int(folder.removeprefix("part_id=")), []).append(p)
         return m, parts
 
     def schema(self):
@@ -79,7 +102,8 @@ class SpanplanSource(DataSource):
         from pyspark.sql.pandas.types import from_arrow_schema
 
         _, parts = self._open()
-        return from_arrow_schema(pq.read_schema(next(iter(parts.values()))[0]), prefer_timestamp_ntz=True)
+        held, inner = _place(next(iter(parts.values()))[0])
+        return from_arrow_schema(pq.read_schema(inner, filesystem=held), prefer_timestamp_ntz=True)
 
     def reader(self, schema):
         m, parts = self._open()

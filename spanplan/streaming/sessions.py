@@ -5,13 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.ranges import RangeSpec, validate
+from ..functions.ranges import RangeSpec
 
 
 def sessions(events: DataFrame, gap: str = "6 hours", watermark: str = "1 hour", nested: bool = False) -> DataFrame:
     """Ranges (rid, lo, hi, size, n_events) of each user's sessions; a session closes once the watermark passes its gap.
 
-    Events later than the watermark belong to no open session: stage them as they are (late_events). ts is timestamp_ntz or timestamp.
+    Events later than the watermark belong to no open session: late_events() makes sessions of them for the next batch. ts is timestamp_ntz or timestamp.
     """
     e = events.withColumn("ts", F.col("ts").cast("timestamp"))
     if events.isStreaming:
@@ -34,19 +34,57 @@ def query_rate(log: DataFrame, width: str = "1 hour", slide: str | None = None,
     return q.groupBy(window.alias("w")).agg(F.count("*").alias("n")).select(F.col("w.start").cast("timestamp_ntz").alias("start"), "n")
 
 
-def staging_sink(store, spec: RangeSpec = RangeSpec()):
-    """A foreachBatch function that stages each micro-batch once, under its batch id, so that a replay replaces it."""
+def staging_sink(store, spec: RangeSpec = RangeSpec(), stream: str = "ranges"):
+    """A foreachBatch function that stages each micro-batch once, under its stream and number: a replay adds nothing."""
 
     def write(batch: DataFrame, batch_id: int) -> None:
-        good, bad = validate(batch, spec)
-        good.write.mode("overwrite").parquet(f"{store.root}/staging/batch={batch_id}")
-        bad.write.mode("overwrite").parquet(f"{store.root}/quarantine/batch={batch_id}")
+        store.stage(batch, spec, f"{stream}#{batch_id:09d}")
 
     return write
 
 
-def stage_stream(ranges: DataFrame, store, checkpoint: str, spec: RangeSpec = RangeSpec(), keys: list[str] | None = None, mode: str = "append"):
+def stage_stream(ranges: DataFrame, store, checkpoint: str, spec: RangeSpec = RangeSpec(), keys: list[str] | None = None, mode: str = "append", stream: str = "ranges"):
     """Starts staging what is available now; with keys, repeats within the watermark are dropped."""
     if keys:
         ranges = ranges.dropDuplicatesWithinWatermark(keys)
-    return ranges.writeStream.foreachBatch(staging_sink(store, spec)).option("checkpointLocation", checkpoint).outputMode(mode).trigger(availableNow=True).start()
+    return ranges.writeStream.foreachBatch(staging_sink(store, spec, stream)).option("checkpointLocation", checkpoint).outputMode(mode).trigger(availableNow=True).start()
+
+
+def late_events(events: DataFrame, closed: DataFrame, gap: str = "6 hours") -> DataFrame:
+    """Sessions of the events that no closed session holds: those that came behind the watermark, for the next staged batch.
+
+    events: all that arrived; closed: what sessions() gave (user_id, lo, hi). Their sessions get ids of their own, so that
+    merge_by_id leaves closed ones alone.
+    """
+    held = closed.select(F.col("user_id").alias("u"), F.col("lo").alias("a"), F.col("hi").alias("b"))
+    inside = (F.col("user_id") == F.col("u")) & (F.col("ts").cast("timestamp_ntz") >= F.col("a")) & (F.col("ts").cast("timestamp_ntz") <= F.col("b"))
+    return sessions(events.join(held, inside, "left_anti"), gap)
+
+
+def drift_monitor(log: DataFrame, planned: dict, grid, threshold: float, on_drift, checkpoint: str, name: str = "drift"):
+    """Watches a stream of queries: per micro-batch their hits on the plane join what came before, and on_drift(distance) is
+    called when that is further than `threshold` from the planned log's hits. planned: {(cx, cy): hits} of the planned log.
+
+    At most one number a cell of the plane is held on the driver.
+    """
+    import numpy as np
+
+    from ..plans import metrics
+    from ..plans.summary import query_cells
+    from ..sources.workload import to_corners
+
+    old, new, seen = np.zeros((grid.nx + 1, grid.ny + 2)), np.zeros((grid.nx + 1, grid.ny + 2)), set()
+    for (cx, cy), hits in planned.items():
+        old[cx, cy] = hits
+
+    def look(batch: DataFrame, batch_id: int) -> None:
+        if batch_id in seen:  # a replay
+            return
+        for r in query_cells(to_corners(batch), grid).collect():
+            new[r.cx, r.cy] += r.hits
+        seen.add(batch_id)
+        moved = metrics.distance(old, new) if new.sum() else 0.0
+        if moved > threshold:
+            on_drift(moved)
+
+    return log.writeStream.queryName(name).foreachBatch(look).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

@@ -120,3 +120,165 @@ def test_schedule():
 
     s = Schedule(plan_every=3, threshold=0.5)
     assert [s.due(), s.due(0.9), s.due(), s.due(), s.due()] == [False, True, False, False, True]
+
+
+# -- several writers
+
+
+def small(spark, ids, extra=""):
+    return spark.createDataFrame([(i, i % 50, i % 50 + i % 7, 1) for i in ids], "rid long, lo long, hi long, size long").selectExpr("*", *([extra] if extra else []))
+
+
+def planned(spark, rows, k=4):
+    s = experiments.summary.summarise(spark, rows, small(spark, range(5)).selectExpr("rid AS qid", "lo AS q_lo", "hi AS q_hi"), 20, 20)
+    return PLANNERS["greedy_tree"](s, k), s
+
+
+def ids(df):
+    return sorted(r.rid for r in df.select("rid").collect())
+
+
+def test_two_appends_at_once_keep_both(spark, tmp_path, monkeypatch):
+    rows = small(spark, range(60))
+    plan, s = planned(spark, rows)
+    store, other = Store(spark, str(tmp_path)), Store(spark, str(tmp_path))
+    store.publish(rows, plan, s.grid, summary=s)
+    create, once = Store._create, []
+
+    def interrupted(self, path, text):
+        if self is store and "manifests" in path and not once:
+            once.append(other.append(small(spark, range(200, 220))))
+        return create(self, path, text)
+
+    monkeypatch.setattr(Store, "_create", interrupted)
+    store.append(small(spark, range(100, 130)))
+    assert ids(store.scan_all()) == [*range(60), *range(100, 130), *range(200, 220)]
+    assert sum(d[11] for d in store.current().descriptors) == 110 and store.cells().agg(F.sum("n")).first()[0] == 110
+    assert len(store.numbers()) == 3
+
+
+@pytest.mark.parametrize("merged", [False, True])
+def test_a_relayout_loses_neither_late_batches_nor_late_appends(spark, tmp_path, monkeypatch, merged):
+    from spanplan.streaming.lifecycle import merge_by_id
+
+    rows = small(spark, range(60))
+    plan, s = planned(spark, rows)
+    store, other = Store(spark, str(tmp_path)), Store(spark, str(tmp_path))
+    store.publish(rows, plan, s.grid, summary=s)
+    store.stage(small(spark, range(60, 70)))
+    create, once = Store._create, []
+
+    def interrupted(self, path, text):
+        if self is store and "manifests" in path and not once:
+            once.append(other.append(small(spark, range(100, 110))))
+            other.stage(small(spark, range(200, 205)))
+        return create(self, path, text)
+
+    monkeypatch.setattr(Store, "_create", interrupted)
+    store.relayout(planned(spark, rows, 6)[0], s.grid, s, merge=merge_by_id if merged else None)
+    # with merge all is done again, the late batch included
+    assert ids(store.scan_all()) == [*range(70), *range(100, 110), *(range(200, 205) if merged else ())]
+    assert ids(store.everything()) == [*range(70), *range(100, 110), *range(200, 205)]
+    store.relayout(plan, s.grid, s)
+    assert ids(store.scan_all()) == [*range(70), *range(100, 110), *range(200, 205)] and store.staged() is None
+
+
+def test_an_append_follows_a_relayout(spark, tmp_path, monkeypatch):
+    rows = small(spark, range(60))
+    plan, s = planned(spark, rows)
+    store, other = Store(spark, str(tmp_path)), Store(spark, str(tmp_path))
+    store.publish(rows, plan, s.grid, summary=s)
+    create, once = Store._create, []
+
+    def interrupted(self, path, text):
+        if self is store and "manifests" in path and not once:
+            once.append(other.relayout(planned(spark, rows, 7)[0], s.grid, s))
+        return create(self, path, text)
+
+    monkeypatch.setattr(Store, "_create", interrupted)
+    v = store.append(small(spark, range(100, 110)))
+    assert v.name == once[0].name and ids(store.scan_all()) == [*range(60), *range(100, 110)]
+    assert ids(store.range_scan(10, 20)) == sorted(i for i in [*range(60), *range(100, 110)] if i % 50 <= 20 and i % 50 + i % 7 >= 10)
+
+
+def test_a_crash_after_the_manifest_doubles_nothing(spark, tmp_path, monkeypatch):
+    rows = small(spark, range(60))
+    plan, s = planned(spark, rows)
+    store = Store(spark, str(tmp_path))
+    store.publish(rows, plan, s.grid, summary=s)
+    store.stage(small(spark, range(60, 70)))
+    monkeypatch.setattr(Store, "drop_taken", lambda self, v=None: (_ for _ in ()).throw(KeyboardInterrupt()))
+    with pytest.raises(KeyboardInterrupt):
+        store.relayout(plan, s.grid, s)
+    monkeypatch.undo()
+    assert ids(store.everything()) == [*range(70)] and store.staged() is None
+    store.relayout(plan, s.grid, s)
+    assert ids(store.everything()) == [*range(70)]
+    store.drop_taken()
+    assert not list((tmp_path / "staged").iterdir()) and not list((tmp_path / "staging").iterdir())
+
+
+def test_batches_and_streams_wait_together(spark, tmp_path):
+    from spanplan.streaming.sessions import staging_sink
+
+    rows = small(spark, range(20))
+    plan, s = planned(spark, rows)
+    store, sink = Store(spark, str(tmp_path)), None
+    store.publish(rows, plan, s.grid, summary=s)
+    store.stage(small(spark, range(20, 23)))
+    sink = staging_sink(store)
+    sink(small(spark, range(30, 33)), 0)
+    sink(small(spark, range(30, 33)), 0)
+    sink(small(spark, range(40, 43), "'x' AS note"), 1)
+    store.stage(small(spark, range(50, 52)))
+    want = [*range(23), *range(30, 33), *range(40, 43), 50, 51]
+    assert ids(store.everything()) == want and store.everything().columns == ["rid", "lo", "hi", "size", "note"]
+    store.relayout(plan, s.grid, s)
+    sink(small(spark, range(40, 43), "'x' AS note"), 1)  # the stream's last batch comes again after it was laid out
+    assert store.staged() is None and ids(store.scan_all()) == want
+    sink(small(spark, range(60, 61)), 2)
+    assert ids(store.staged()) == [60]
+
+
+def test_compaction_and_cleaning(spark, tmp_path):
+    rows = small(spark, range(60))
+    plan, s = planned(spark, rows)
+    store = Store(spark, str(tmp_path))
+    store.publish(rows, plan, s.grid, summary=s, salts=3)
+    for k in range(3):
+        store.append(small(spark, range(100 + k, 200 + k, 10), f"{k} AS more"))
+    before = sorted(map(str, store.scan_all().drop("part_id").collect()))
+    assert len(store.current().data) == 4
+    store.compact()
+    assert len(store.current().data) == 1 and sorted(map(str, store.scan_all().drop("part_id").collect())) == before
+    (tmp_path / "active" / "layout_id=left" / "write_id=behind").mkdir(parents=True)
+    assert store.clean(keep=1) == 8 and store.clean(keep=1, orphan_seconds=0) == 1
+    assert sorted(map(str, store.scan_all().drop("part_id").collect())) == before and len(store.numbers()) == 1
+    with pytest.raises(ValueError):
+        store.append(rows.withColumn("size", F.lit("text")))
+
+
+def test_empty_stores_and_empty_batches(spark, tmp_path):
+    rows = small(spark, range(20))
+    plan, s = planned(spark, rows)
+    store = Store(spark, str(tmp_path))
+    with pytest.raises(FileNotFoundError):
+        store.current()
+    store.publish(rows.limit(0), plan, s.grid, summary=s)
+    assert store.scan_all().count() == 0 and store.range_scan(0, 9).count() == 0
+    store.stage(rows.limit(0))
+    store.append(rows)
+    assert ids(store.everything()) == [*range(20)]
+
+
+def test_served_queries_are_logged(spark, tmp_path):
+    store = Store(spark, str(tmp_path))
+    store.log_query(1, 5, 9, "a")
+    store.log_query(2, 6, 7)
+    assert sorted((r.qid, r.q_lo, r.q_hi, r.tag) for r in store.log().collect()) == [(1, 5, 9, "a"), (2, 6, 7, "")]
+
+
+def test_what_a_scan_opens(made):
+    _, store = made
+    part, whole = store.observed("1998-03-01 00:00:00", "1998-03-10 00:00:00"), store.observed("1900-01-01 00:00:00", "2100-01-01 00:00:00")
+    assert 0 < part["files"] < whole["files"] and 0 < part["bytes"] < whole["bytes"] and part["rows"] < whole["rows"] == store.scan_all().count()

@@ -26,7 +26,7 @@ def test_streamed_sessions_are_batch_sessions(spark, tmp_path):
     store = Store(spark, str(tmp_path / "store"))
     stream = spark.readStream.schema(events.schema).parquet(str(tmp_path / "in"))
     stage_stream(sessions(stream), store, str(tmp_path / "offsets")).awaitTermination()
-    got = sorted((str(r.lo), r.n_events) for r in spark.read.parquet(f"{store.root}/staging").collect())
+    got = sorted((str(r.lo), r.n_events) for r in store.staged().collect())
     # the last session is open until the watermark passes it
     assert got == [("2024-01-01 00:00:00", 2), ("2024-01-01 20:00:00", 1)]
 
@@ -36,8 +36,8 @@ def test_a_replayed_batch_replaces_itself(spark, tmp_path):
     rows = spark.createDataFrame([(1, 1, 2), (2, 5, 3)], "rid long, lo long, hi long")
     for _ in range(2):
         staging_sink(store)(rows, 7)
-    assert spark.read.parquet(f"{store.root}/staging").count() == 1
-    assert spark.read.parquet(f"{store.root}/quarantine").first().reason == "lo above hi"
+    assert store.staged().count() == 1
+    assert store.quarantined().first().reason == "lo above hi"
 
 
 def test_query_rate(spark, sf):
