@@ -8,12 +8,15 @@ different. Addresses and secrets get keyed digests.
 
 from __future__ import annotations
 
+import warnings
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import table
 
-DEFAULT_KEY = "replace-this-key"
+#: The setting that holds the key of the registered queries, and the key of demonstrations, which protects nothing.
+KEY_SETTING, DEMO_KEY = "spark.spanplan.pii.key", "demonstration"
 ROUNDS = 8
 KINDS = ("email", "secret", "date", "ip", "ssn", "phone", "card")
 
@@ -76,19 +79,33 @@ def luhn_sum(d: str, skip: int) -> str:
 
 
 _DIGITS = "regexp_replace(h, '[^0-9]', '')"
-#: Days from 1900-01-01 to 2099-12-31, 17 * 4297 in number.
-_FIRST_DAY, _DAYS = "DATE'1900-01-01'", (17, 4297)
+#: Days from 1900-01-01 to 2099-12-31, 17 * 4297 in number; days after the 12th of a month from 1900 to 2100, 10 * 4447.
+_FIRST_DAY, _DAYS, _LATE_DAYS = "DATE'1900-01-01'", (17, 4297), (10, 4447)
 
 
 def _date(key: str) -> str:
+    """Each shape is permuted over just the strings that are read by it: a slashed date is day first where it can be."""
+
     def in_format(pattern: str, shape: str) -> str:
         day = f"datediff(cast(try_to_timestamp(h, '{pattern}') AS date), {_FIRST_DAY})"
         new = permuted("x.day", str(_DAYS[0]), str(_DAYS[1]), key, "'date'")
         given = f"transform(array(named_struct('day', cast({day} AS bigint))), x -> date_format(date_add({_FIRST_DAY}, cast({new} AS int)), '{pattern}'))[0]"
         return f"WHEN h RLIKE {_sql(shape)} AND {day} BETWEEN 0 AND {_DAYS[0] * _DAYS[1] - 1} THEN {given}"
 
-    return f"""CASE {in_format('yyyy-MM-dd', '^[0-9]{4}-')} {in_format('dd/MM/yyyy', '/')}
-      {in_format('MM/dd/yyyy', '/')} {in_format('dd.MM.yyyy', '[.]')} ELSE h END"""
+    # month first: the n-th of the days after the 12th. A month has 16 to 19 of them, and `before` counts those of earlier months
+    day = "cast(try_to_timestamp(h, 'MM/dd/yyyy') AS date)"
+    n = f"datediff({day}, {_FIRST_DAY}) - 12 * ((year({day}) - 1900) * 12 + month({day}) - 1) - 12"
+    new = permuted("x.n", str(_LATE_DAYS[0]), str(_LATE_DAYS[1]), key, "'late date'")
+
+    def before(m: str) -> str:
+        return f"(datediff(add_months({_FIRST_DAY}, {m}), {_FIRST_DAY}) - 12 * ({m}))"
+
+    month = f"filter(sequence(greatest(0, cast(v DIV 19 AS int)), least(2411, cast(v DIV 18 + 12 AS int))), m -> {before('m')} <= v AND {before('m + 1')} > v)[0]"
+    shown = f"transform(array({month}), m -> date_format(date_add(add_months({_FIRST_DAY}, m), cast(12 + v - {before('m')} AS int)), 'MM/dd/yyyy'))[0]"
+    late = f"transform(transform(array(named_struct('n', cast({n} AS bigint))), x -> {new}), v -> {shown})[0]"
+    return f"""CASE {in_format('yyyy-MM-dd', '^[0-9]{4}-')} {in_format('dd/MM/yyyy', '^[0-9]{2}/(0[1-9]|1[0-2])/')}
+      WHEN h RLIKE '^[0-9]{{2}}/(1[3-9]|[23][0-9])/' AND {n} BETWEEN 0 AND {_LATE_DAYS[0] * _LATE_DAYS[1] - 1} THEN {late}
+      {in_format('dd.MM.yyyy', '[.]')} ELSE h END"""
 
 
 def _ip(key: str) -> str:
@@ -116,10 +133,10 @@ def _phone(key: str) -> str:
 
 
 def _card(key: str) -> str:
-    """Luhn numbers only: the first digit stays, the middle is permuted, the check digit follows."""
+    """Luhn numbers only, none beginning with 0: the first digit stays, the middle is permuted, the check digit follows."""
     head = f"concat(substr(d, 1, 1), {permuted_digits('substr(d, 2, length(d) - 2)', key, _sql('card'))})"
     full = f"concat(d, cast((10 - {luhn_sum('d', 1)} % 10) % 10 AS string))"
-    valid = f"transform(array({_DIGITS}), d -> {luhn_sum('d', 0)} % 10 = 0 AND d <> repeat('0', length(d)))[0]"
+    valid = f"transform(array({_DIGITS}), d -> {luhn_sum('d', 0)} % 10 = 0 AND d NOT LIKE '0%')[0]"
     return f"CASE WHEN {valid} THEN transform(transform(transform(array({_DIGITS}), d -> {head}), d -> {full}), d -> {refilled('h', 'd')})[0] ELSE h END"
 
 
@@ -130,7 +147,7 @@ _GROUPS = "regexp_extract_all(h, '[0-9]+[ -]?', 0)"
 CARDS_AT = f"""transform(transform(array(split(h, '[ -]')),
     g -> flatten(transform(sequence(1, size(g)), i -> filter(
       transform(sequence(least(19, size(g) - i + 1), 1, -1), m -> named_struct('a', i, 'z', i + m - 1, 'd', array_join(slice(g, i, m), ''))),
-      c -> length(c.d) BETWEEN 13 AND 19 AND c.d <> repeat('0', length(c.d)) AND {luhn_sum('c.d', 0)} % 10 = 0)))),
+      c -> length(c.d) BETWEEN 13 AND 19 AND c.d NOT LIKE '0%' AND {luhn_sum('c.d', 0)} % 10 = 0)))),
     f -> array_sort(aggregate(concat(filter(f, c -> c.d RLIKE '^[3-6]'), filter(f, c -> NOT c.d RLIKE '^[3-6]')), cast(array() AS array<struct<a: int, z: int>>),
       (p, c) -> IF(exists(p, o -> o.a <= c.z AND o.z >= c.a), p, concat(p, array(named_struct('a', c.a, 'z', c.z)))))))[0]"""
 
@@ -160,12 +177,15 @@ def pseudonym(key: str) -> str:
       WHEN 'ip' THEN {_ip(k)} WHEN 'ssn' THEN {_ssn(k)} WHEN 'phone' THEN {_phone(k)} ELSE {_cards(k)} END"""
 
 
-def pseudonymise(docs: DataFrame, key: str = DEFAULT_KEY, text: str = "text") -> DataFrame:
+def pseudonymise(docs: DataFrame, key: str, text: str = "text") -> DataFrame:
     """docs with the text's personal values replaced, and pii_counts: how many of each kind were.
 
     All rows and other columns stay; null texts stay null with no counts, texts without findings stay as they
-    are. Values that fail their check (Luhn, calendar, areas) stay. The same key gives the same pseudonyms.
+    are. Values that fail their check (Luhn, calendar, areas) stay. The same key gives the same pseudonyms, and an empty
+    one raises ValueError. No rows give no rows.
     """
+    if not key:
+        raise ValueError("pseudonyms need a key")
     names = [c for c in docs.columns if c not in ("_hits", "_new", "pii_counts")]
     hits = F.when(F.col(text).rlike(QUICK), F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0))).otherwise(F.array().cast("array<string>"))
     found = docs.select(*names, hits.alias("_hits"))
@@ -178,5 +198,14 @@ def pseudonymise(docs: DataFrame, key: str = DEFAULT_KEY, text: str = "text") ->
     return out.select(*names, "pii_counts")
 
 
+def key_of(spark: SparkSession) -> str:
+    """The key that the session's settings name; the demonstration key, with a warning, where they name none."""
+    key = spark.conf.get(KEY_SETTING, None)
+    if not key:
+        warnings.warn(f"{KEY_SETTING} is not set: pseudonyms are made with the public demonstration key", stacklevel=2)
+    return key or DEMO_KEY
+
+
 def op6_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pseudonymise(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    """pseudonymise() over documents (doc_id, text, pii_counts); hard rows as there."""
+    return pseudonymise(table(spark, sf_dir, "documents").select("doc_id", "text"), key_of(spark))
