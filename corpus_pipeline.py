@@ -18,10 +18,14 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group stays, the one with the smallest id; rows without an id stay; repeated rows are one."""
-    found = setsketch.near_duplicates(docs)
-    gone = keep(found.where("NOT kept").select(F.col("doc_id").alias("_gone")).distinct(), "gone")
-    left = docs.join(gone.hint("merge"), docs.doc_id.cast("long") == F.col("_gone"), "left_anti")
+    """One document of each group stays, the one with the smallest id, or, where no id is known, of the smallest text digest.
+
+    Texts without words are in no group. Rows of one id and text are one; rows of one id and different texts are documents each,
+    and so are rows without an id.
+    """
+    found = setsketch.near_duplicates(docs).groupBy("doc_id", "text_key").agg(F.max("stays").alias("stays"))
+    gone = keep(found.where("NOT stays").select(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key")), "gone")
+    left = docs.join(gone.hint("merge"), docs.doc_id.cast("long").eqNullSafe(F.col("_id")) & (setsketch.text_key() == F.col("_key")), "left_anti")
     return left.dropDuplicates(["doc_id", "text"])
 
 

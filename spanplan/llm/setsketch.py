@@ -14,10 +14,10 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import zstandard
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BASE, BYTE_CODE, INVERSE, components, joined_bytes, keep, mix64, powers, release, slices, smallest_labels, table
+from .common import BYTE_CODE, components, joined_bytes, keep, mix64, release, slices, smallest_labels, table
 
 RATE, SCALE, TOP = 20.0, 1.001, 65534
 #: Registers in a band, and the greatest probability that a pair at the threshold shares no band.
@@ -56,12 +56,15 @@ def word_hashes(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.n
     starts = np.flatnonzero(word & ~joins)
     follows = np.append(joins[1:], False)
     ends = np.flatnonzero(word & ~follows) + 1
-    at = powers(BASE, len(data) + 1)
-    total = np.empty(len(data) + 1, dtype=np.uint64)
-    total[0] = 0
-    np.cumsum(BYTE_CODE[_LOWER[data]] * at[:-1], out=total[1:])
-    shifted = (total[ends] - total[starts]) * powers(INVERSE, len(data) + 1)[starts]
-    hashes = mix64(shifted ^ (ends - starts).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
+    if not len(starts):
+        return np.zeros(0, dtype=np.uint64), np.zeros(len(offsets), dtype=np.int64)
+    # a word's hash is a sum over its bytes of a scrambled value of byte and place, so places don't cancel as in polynomials
+    first = np.repeat(starts, np.diff(np.append(starts, len(data))))
+    place = np.arange(starts[0], len(data)) - first
+    value = mix64(BYTE_CODE[_LOWER[data[starts[0] :]]] + place.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+    value[~word[starts[0] :]] = 0
+    sums = np.add.reduceat(value, starts - starts[0])
+    hashes = mix64(sums ^ (ends - starts).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
     return hashes, np.searchsorted(starts, offsets)
 
 
@@ -147,7 +150,12 @@ def likely_similarity(a: np.ndarray, b: np.ndarray, n_a: np.ndarray, n_b: np.nda
 
 #: Registers that are kept for estimates.
 ESTIMATED = 128
-SETS = "doc_id long, n_shingles long, set_key binary, bands array<long>, sketch binary, packed binary"
+SETS = "doc_id long, text_key string, n_shingles long, set_key binary, bands array<long>, sketch binary, packed binary"
+
+
+def text_key() -> Column:
+    """A digest of the text; null texts have one of their own."""
+    return F.coalesce(F.md5(F.col("text").cast("binary")), F.lit("null"))
 
 
 def document_sets(docs: DataFrame, width: int, bands: int) -> DataFrame:
@@ -175,12 +183,12 @@ def document_sets(docs: DataFrame, width: int, bands: int) -> DataFrame:
                 raw = data.tobytes()
                 keyed = pa.ListArray.from_arrays(pa.array(np.arange(0, len(n) * bands + 1, bands), pa.int32()), pa.array(band.view(np.int64).ravel()))
                 yield pa.RecordBatch.from_arrays(
-                    [b.column(0), pa.array(n, pa.int64()), pa.array([x.tobytes() for x in keys], pa.binary()), keyed, pa.array([x.tobytes() for x in regs[:, :ESTIMATED]], pa.binary()), pa.array([packer.compress(raw[offsets[i] : offsets[i + 1]]) for i in range(len(n))], pa.binary())],
-                    names=["doc_id", "n_shingles", "set_key", "bands", "sketch", "packed"],
+                    [b.column(0), b.column(2), pa.array(n, pa.int64()), pa.array([x.tobytes() for x in keys], pa.binary()), keyed, pa.array([x.tobytes() for x in regs[:, :ESTIMATED]], pa.binary()), pa.array([packer.compress(raw[offsets[i] : offsets[i + 1]]) for i in range(len(n))], pa.binary())],
+                    names=["doc_id", "text_key", "n_shingles", "set_key", "bands", "sketch", "packed"],
                 )
         release()
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, SETS)
+    return docs.select(F.col("doc_id").cast("long"), "text", text_key().alias("text_key")).mapInArrow(run, SETS)
 
 
 def block_links(ids: np.ndarray, n: np.ndarray, regs: np.ndarray, data: np.ndarray, offsets: np.ndarray, width: int, share: int, whole: int) -> tuple[np.ndarray, np.ndarray]:
@@ -231,7 +239,7 @@ def block_links(ids: np.ndarray, n: np.ndarray, regs: np.ndarray, data: np.ndarr
 
 
 def links(members: DataFrame, width: int, share: int, whole: int) -> DataFrame:
-    """Links (a, b) within clusters. members: (cluster, doc_id, n_shingles, sketch, packed)."""
+    """Links (a, b) within clusters. members: (cluster, row, n_shingles, sketch, packed)."""
     size = members.groupBy("cluster").agg(F.count("*").alias("rows"), F.sum("n_shingles").alias("shingles"))
     # parts of a large cluster meet two by two; small clusters are packed, several to a block
     parts = F.greatest(F.ceil(F.col("rows") / BLOCK_ROWS), F.ceil(F.col("shingles") / BLOCK_SHINGLES))
@@ -239,7 +247,7 @@ def links(members: DataFrame, width: int, share: int, whole: int) -> DataFrame:
     small = size.where("parts = 1").agg(F.sum("rows"), F.sum("shingles")).first()
     packs = int(max((small[0] or 0) / BLOCK_ROWS, (small[1] or 0) / BLOCK_SHINGLES)) + 1
     dealt = members.join(size.select("cluster", "parts"), "cluster")
-    dealt = dealt.withColumn("part", F.pmod(F.xxhash64("doc_id"), F.col("parts")))
+    dealt = dealt.withColumn("part", F.pmod(F.xxhash64("row"), F.col("parts")))
     other = F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("other")
     dealt = dealt.select("*", other)
     alone = F.col("parts") == 1
@@ -247,7 +255,7 @@ def links(members: DataFrame, width: int, share: int, whole: int) -> DataFrame:
         F.when(alone, F.lit(-1)).otherwise(F.col("cluster")).alias("cluster"),
         F.when(alone, F.pmod(F.xxhash64("cluster"), F.lit(packs))).otherwise(F.least("part", "other")).alias("low"),
         F.when(alone, F.lit(0)).otherwise(F.greatest("part", "other")).alias("high"),
-        "doc_id", "n_shingles", "sketch", "packed",
+        "row", "n_shingles", "sketch", "packed",
     )
 
     def run(block: pa.Table) -> pa.Table:
@@ -256,7 +264,7 @@ def links(members: DataFrame, width: int, share: int, whole: int) -> DataFrame:
         texts = [opener.decompress(x) for x in block.column("packed").to_pylist()]
         regs = np.stack([np.frombuffer(x, dtype=np.uint16) for x in block.column("sketch").to_pylist()])
         offsets = np.concatenate([[0], np.cumsum([len(t) for t in texts])])
-        a, b = block_links(block.column("doc_id").to_numpy(), block.column("n_shingles").to_numpy(), regs, np.frombuffer(b"".join(texts), dtype=np.uint8), offsets, width, share, whole)
+        a, b = block_links(block.column("row").to_numpy(), block.column("n_shingles").to_numpy(), regs, np.frombuffer(b"".join(texts), dtype=np.uint8), offsets, width, share, whole)
         release()
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
@@ -264,33 +272,44 @@ def links(members: DataFrame, width: int, share: int, whole: int) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, width: int = 5, share: int = 80, whole: int = 100) -> DataFrame:
-    """(doc_id, n_shingles, component_id, kept): components of the links whole * |A & B| >= share * |A | B|.
+    """(doc_id, n_shingles, component_id, kept, text_key, stays): components of the links whole * |A & B| >= share * |A | B|.
+
+    One row for each row of docs. Null, empty and blank texts have empty sets and link with nothing; texts with fewer than
+    `width` words have one shingle. Rows are told apart by a number of their own: repeated ids are documents each, and a null
+    doc_id links like any other. component_id is the smallest id that a row reaches (null where all are null); kept is doc_id =
+    component_id, and for a null id whether it is the one that stays. stays marks one row of each component: the smallest id,
+    then text digest, then any. text_key is the text's digest. No rows give no rows.
 
-    Null, empty and blank texts have empty sets and link with nothing; texts with fewer than `width` words have
-    one shingle. doc_id must not be null; a repeated doc_id gives a row each. Equal sets are one class, which
-    its smallest doc_id stands for, so copies are never paired. Classes that share a band, directly or through
-    others, form a cluster; all pairs of a cluster are compared in blocks and confirmed on full sets. A pair at
+    Equal sets are one class, which one row stands for, so copies are never paired. Classes that share a band, directly or
+    through others, form a cluster; all pairs of a cluster are compared in blocks and confirmed on full sets. A pair at
     the threshold is missed with a probability of at most MISS, closer ones with less.
     """
     bands = band_count(share / whole)
-    sets = keep(document_sets(docs, width, bands), "sets")
-    classes = keep(sets.where("n_shingles > 0").groupBy("set_key").agg(F.min("doc_id").alias("doc_id")), "classes")
-    reps = classes.select(F.col("doc_id").alias("r"))
-    banded = sets.where("n_shingles > 0").select("doc_id", "bands").join(reps, F.col("doc_id") == F.col("r"), "left_semi").select("doc_id", F.explode("bands").alias("band"))
-    leaders = banded.groupBy("band").agg(F.min("doc_id").alias("leader"), F.max("doc_id").alias("last")).where("leader < last").select("band", "leader")
-    near = keep(banded.join(leaders.hint("merge"), "band").where("doc_id <> leader").select(F.col("doc_id").alias("a"), F.col("leader").alias("b")).distinct(), "near")
+    # rows get numbers when they are written, so later plans agree on them
+    sets = keep(document_sets(docs, width, bands).withColumn("row", F.monotonically_increasing_id()), "sets")
+    full = sets.where("n_shingles > 0")
+    order = F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"), F.col("text_key").alias("text"), F.col("row").alias("row"))
+    classes = keep(full.groupBy("set_key").agg(F.min(order).alias("least")).select("set_key", F.col("least.row").alias("rep"), "least"), "classes")
+    reps = classes.select(F.col("rep").alias("r"))
+    banded = full.select("row", "bands").join(reps, F.col("row") == F.col("r"), "left_semi").select("row", F.explode("bands").alias("band"))
+    leaders = banded.groupBy("band").agg(F.min("row").alias("leader"), F.max("row").alias("last")).where("leader < last").select("band", "leader")
+    near = keep(banded.join(leaders.hint("merge"), "band").where("row <> leader").select(F.col("row").alias("a"), F.col("leader").alias("b")).distinct(), "near")
     clusters = components(near).toDF("r", "cluster")
-    rows = sets.where("n_shingles > 0").select("doc_id", "n_shingles", "sketch", "packed")
-    members = keep(rows.join(clusters.hint("merge"), F.col("doc_id") == F.col("r")).select("cluster", "doc_id", "n_shingles", "sketch", "packed").dropDuplicates(["doc_id"]), "members")
-    label = components(links(members, width, share, whole))
-    out = sets.select("doc_id", "n_shingles", "set_key").join(classes.withColumnRenamed("doc_id", "rep"), "set_key", "left")
-    out = out.join(label, F.col("rep") == F.col("node"), "left")
-    component = F.coalesce("component", "rep", "doc_id")
-    return out.select("doc_id", "n_shingles", component.alias("component_id"), (F.col("doc_id") == component).alias("kept"))
+    rows = full.select("row", "n_shingles", "sketch", "packed")
+    members = keep(rows.join(clusters.hint("merge"), F.col("row") == F.col("r")).select("cluster", "row", "n_shingles", "sketch", "packed"), "members")
+    label = components(links(members, width, share, whole)).toDF("rep", "node")
+    joined = classes.join(label, "rep", "left").withColumn("node", F.coalesce("node", "rep"))
+    best = joined.groupBy("node").agg(F.min("least").alias("best"))
+    joined = joined.join(best, "node").select("set_key", F.col("best.id").alias("component"), F.col("best.row").alias("stay"))
+    out = sets.select("row", "doc_id", "text_key", "n_shingles", "set_key").join(joined, "set_key", "left")
+    stays = F.coalesce(F.col("stay"), F.col("row")) == F.col("row")
+    component = F.coalesce("component", "doc_id")
+    return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, stays).alias("kept"), "text_key", stays.alias("stays"))
 
 
 def op8_setsketch(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_duplicates(table(spark, sf_dir, "documents"), width=3, share=85)
+    """near_duplicates() over documents with shingles of 3 words and a similarity of 0.85; hard rows as there."""
+    return near_duplicates(table(spark, sf_dir, "documents"), width=3, share=85).select("doc_id", "n_shingles", "component_id", "kept")
 
 
 OP8_SQL = r"""

@@ -522,6 +522,27 @@ def test_near_duplicates(docs, none, width, share, monkeypatch):
     assert setsketch.near_duplicates(none, width, share).count() == 0
 
 
+def test_words_of_balanced_places_differ(spark):
+    """Words whose polynomial hashes agree for every base: the parity-of-bits word of 1,024 letters and its complement."""
+    one = "".join("ab"[bin(k).count("1") % 2] for k in range(1024))
+    other = one.translate(str.maketrans("ab", "ba"))
+    rows = [(1, one), (2, other), (3, one), (4, f"{one} {other} x"), (5, f"{other} {one} x")]
+    got = {r.doc_id: (r.component_id, r.kept) for r in setsketch.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {1: (1, True), 2: (2, True), 3: (1, False), 4: (4, True), 5: (5, True)}
+
+
+def test_near_duplicates_of_null_and_repeated_ids(spark):
+    a, b = " ".join(f"w{k}" for k in range(60)), " ".join(f"v{k}" for k in range(60))
+    near = a + " more"
+    rows = [(5, a), (5, b), (6, near), (7, b), (None, a), (None, "only here " * 9), (None, "only here " * 9), (None, None), (None, ""), (4, None), (5, a)]
+    got = sorted((str(r.doc_id), r.n_shingles, str(r.component_id), r.kept, r.stays) for r in setsketch.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    n = 56
+    want = [("5", n, "5", True), ("5", n, "5", True), ("5", n, "5", True), ("6", n + 1, "5", False), ("7", n, "5", False), ("None", n, "5", False), ("None", 2, "None", True), ("None", 2, "None", False), ("None", 0, "None", True), ("None", 0, "None", True), ("4", 0, "4", True)]
+    assert sorted(g[:4] for g in got) == sorted(want)
+    # one row of each component stays: of the two with id 5 and text a, one; the other two components are b's and those without a set
+    assert sum(g[4] for g in got) == 1 + 1 + 1 + 3
+
+
 def test_sketches_merge_and_estimate():
     rng = np.random.default_rng(1)
     m = setsketch.register_count(setsketch.band_count(0.85))
