@@ -152,23 +152,50 @@ def test_quality_of_hard_rows(spark, docs, none):
 # -- shards
 
 
-def test_least_loaded():
-    placed = shards.least_loaded([("a", 5), ("b", 4), ("c", 3), ("d", 3), ("e", 3)], 2)
-    loads = [sum(s for n, s in (("a", 5), ("b", 4), ("c", 3), ("d", 3), ("e", 3)) if placed[n] == k) for k in (0, 1)]
-    assert sorted(loads) == [8, 10]
+def _plain_lpt(sizes, k):
+    import heapq
 
+    heap = [(0, s) for s in range(k)]
+    for size in sorted(sizes, reverse=True):
+        load, s = heapq.heappop(heap)
+        heapq.heappush(heap, (load + size, s))
+    return [load for load, _ in sorted(heap, key=lambda x: x[1])]
 
-@pytest.mark.parametrize("units", [1, 8, 9600])
-def test_shards(docs, none, units):
-    rows = shards.shard_documents(docs, shards=5, units=units, cell_rows=3).collect()
-    texts = {i: t for i, t, *_ in hard_rows()}
-    assert len(rows) == len(hard_rows())
+
+@settings(max_examples=200, deadline=None)
+@given(st.lists(st.integers(1, 40), max_size=120), st.integers(1, 9))
+def test_schedule_over_sizes_is_the_heaps(sizes, k):
+    from collections import Counter
+
+    loads, plan = [0] * k, shards.schedule(list(Counter(sizes).items()), k)
+    for size, n, ends in plan:
+        before = 0
+        for upto, s in ends:
+            loads[s] += size * (upto - before)
+            before = upto
+        assert before == n
+    assert loads == _plain_lpt(sizes, k)
+    assert sum(shards.least_loaded([5, 0, 2], 3, 10**12)) == 10**12
+
+
+@pytest.mark.parametrize("cell", [3, 200])
+def test_shards(spark, docs, none, cell, monkeypatch):
+    monkeypatch.setattr(shards, "CELL_ROWS", cell)
+    more = [(None, "no id"), (None, "no id"), (None, None), *((900 + k, "copy") for k in range(40)), (7, "seven"), (7, "other")]
+    given = [(i, t) for i, t, *_ in hard_rows()] + more
+    rows = shards.shard_documents(spark.createDataFrame(given, "doc_id long, text string").repartition(5), shards=5).collect()
+    key = lambda i, t: (str(i), len((t or "").encode()) + 8, zlib.crc32((t or "").encode()))
+    assert sorted((str(r.doc_id), r.size, r.text_crc32) for r in rows) == sorted(key(*x) for x in given)
+    groups = {}
+    for _, t in given:
+        groups[t] = groups.get(t, 0) + key(0, t)[1]
+    loads = [sum(r.size for r in rows if r.shard == s) for s in range(5)]
+    assert sorted(loads) == sorted(_plain_lpt(groups.values(), 5))
     homes = {}
     for r in rows:
-        raw = (texts[r.doc_id] or "").encode()
-        assert r.size == len(raw) + 8 and r.text_crc32 == zlib.crc32(raw)
-        homes.setdefault(texts[r.doc_id], set()).add(r.shard)
-    assert all(len(h) == 1 for h in homes.values())
+        homes.setdefault((r.size, r.text_crc32), set()).add(r.shard)
+    # null and empty texts share size and checksum, and are two groups
+    assert all(len(h) == 1 for (size, _), h in homes.items() if size > 8)
     for s in range(5):
         assert sorted(r.slot for r in rows if r.shard == s) == list(range(sum(r.shard == s for r in rows)))
     assert shards.shard_documents(none).count() == 0
