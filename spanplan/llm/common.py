@@ -7,7 +7,7 @@ import uuid
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window
 
@@ -53,6 +53,26 @@ def discard(*tables: DataFrame) -> None:
             p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
 
 
+# ---------------------------------------------------------------- joins with heavy keys
+
+
+def meet(rows: DataFrame, facts: DataFrame, keys: list[str], heavy: Column) -> DataFrame:
+    """rows with the facts of their key, null where it has none or is null. facts: one row a key.
+
+    `heavy` marks facts of keys that many rows hold; there must be few of these, and they meet their rows by broadcast, so no
+    task gets all rows of one. Rows without a key are not shuffled.
+    """
+    more = [c for c in facts.columns if c not in keys]
+    null = F.col(keys[0]).isNull()
+    for k in keys[1:]:
+        null = null | F.col(k).isNull()
+    known = rows.where(~null).join(F.broadcast(facts.where(heavy).withColumn("_met", F.lit(True))), keys, "left")
+    light = known.where("_met IS NULL").select(*rows.columns).join(facts.where(~F.coalesce(heavy, F.lit(False))), keys, "left")
+    names = [*rows.columns, *more]
+    bare = rows.where(null).select(*rows.columns, *(F.lit(None).cast(facts.schema[c].dataType).alias(c) for c in more))
+    return known.where("_met").select(*names).union(light.select(*names)).union(bare.select(*names))
+
+
 # ---------------------------------------------------------------- prefix sums
 
 

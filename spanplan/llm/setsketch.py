@@ -17,7 +17,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BYTE_CODE, components, joined_bytes, keep, mix64, release, slices, smallest_labels, table
+from .common import BYTE_CODE, components, joined_bytes, keep, meet, mix64, release, slices, smallest_labels, table
 
 RATE, SCALE, TOP = 20.0, 1.001, 65534
 #: Registers in a band, and the greatest probability that a pair at the threshold shares no band.
@@ -289,7 +289,7 @@ def near_duplicates(docs: DataFrame, width: int = 5, share: int = 80, whole: int
     sets = keep(document_sets(docs, width, bands).withColumn("row", F.monotonically_increasing_id()), "sets")
     full = sets.where("n_shingles > 0")
     order = F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"), F.col("text_key").alias("text"), F.col("row").alias("row"))
-    classes = keep(full.groupBy("set_key").agg(F.min(order).alias("least")).select("set_key", F.col("least.row").alias("rep"), "least"), "classes")
+    classes = keep(full.groupBy("set_key").agg(F.min(order).alias("least"), F.count("*").alias("copies")).select("set_key", F.col("least.row").alias("rep"), "least", "copies"), "classes")
     reps = classes.select(F.col("rep").alias("r"))
     banded = full.select("row", "bands").join(reps, F.col("row") == F.col("r"), "left_semi").select("row", F.explode("bands").alias("band"))
     leaders = banded.groupBy("band").agg(F.min("row").alias("leader"), F.max("row").alias("last")).where("leader < last").select("band", "leader")
@@ -300,8 +300,9 @@ def near_duplicates(docs: DataFrame, width: int = 5, share: int = 80, whole: int
     label = components(links(members, width, share, whole)).toDF("rep", "node")
     joined = classes.join(label, "rep", "left").withColumn("node", F.coalesce("node", "rep"))
     best = joined.groupBy("node").agg(F.min("least").alias("best"))
-    joined = joined.join(best, "node").select("set_key", F.col("best.id").alias("component"), F.col("best.row").alias("stay"))
-    out = sets.select("row", "doc_id", "text_key", "n_shingles", "set_key").join(joined, "set_key", "left")
+    joined = joined.join(best, "node").select("set_key", F.col("best.id").alias("component"), F.col("best.row").alias("stay"), "copies")
+    own = sets.select("row", "doc_id", "text_key", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("set_key")).alias("set_key"))
+    out = meet(own, keep(joined, "joined"), ["set_key"], F.col("copies") > (1 << 16))
     stays = F.coalesce(F.col("stay"), F.col("row")) == F.col("row")
     component = F.coalesce("component", "doc_id")
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, stays).alias("kept"), "text_key", stays.alias("stays"))

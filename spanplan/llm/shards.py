@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import keep, running_offsets, table
+from .common import keep, meet, running_offsets, table
 
 LAW = "bytes"
 #: Rows in a cell, about; and a group of at least one row in this many is joined by broadcast (there are no more of those).
@@ -96,12 +96,7 @@ def shard_documents(docs: DataFrame, shards: int = 24) -> DataFrame:
     in_cell = Window.partitionBy("bytes", "cell").orderBy("same")
     ranked = ranked.join(counts.select("bytes", "cell", "start"), ["bytes", "cell"]).withColumn("rank", F.col("start") + F.row_number().over(in_cell) - 1)
     dealt = keep(ranked.select("same", "rows", F.filter("ends", lambda e: e.upto > F.col("rank"))[0].shard.alias("shard")), "dealt")
-    # large groups meet their rows by broadcast, so no task holds one
-    hot = F.col("rows") * HOT_SHARE >= F.lit(total)
-    large = F.broadcast(dealt.where(hot).select(F.col("same").alias("_same"), F.col("shard").alias("_shard")))
-    rows = base.join(large, F.col("same") == F.col("_same"), "left").drop("_same")
-    rest = rows.where("_shard IS NULL").drop("_shard").join(dealt.where(~hot).select("same", "shard"), "same")
-    placed = rows.where("_shard IS NOT NULL").withColumnRenamed("_shard", "shard").select(*rest.columns).union(rest)
+    placed = meet(base, dealt, ["same"], F.col("rows") * HOT_SHARE >= F.lit(total))
     cells = max(1, -(-total // (shards * CELL_ROWS)))
     placed = keep(placed.select("doc_id", "size", "text_crc32", "row", "shard", F.pmod(F.xxhash64("row"), F.lit(cells)).alias("cell")), "placed")
     starts = running_offsets(placed.groupBy("shard", "cell").agg(F.count("*").alias("n")), ["shard"], "cell", "n", "start")

@@ -31,11 +31,13 @@ def _usable(v):
     return v is not None and len(v) > 0 and all(x is not None and np.isfinite(x) for x in v)
 
 
-@pytest.mark.parametrize("shard_rows", [50, 100_000])
-def test_top_products(spark, rows, shard_rows):
+@pytest.mark.parametrize(("shard_rows", "asked"), [(50, 1 << 20), (20, 2), (100_000, 1 << 20)])
+def test_top_products(spark, rows, shard_rows, asked, monkeypatch):
+    monkeypatch.setattr(vectors, "SAMPLED_IN_LEAF", 4)
+    monkeypatch.setattr(vectors, "ASKED", asked)
     points = vectors.integer_vectors(rows)
     got = {}
-    for r in vectors.top_products(points, F.col("vec_id") % 100 == 0, 10, shard_rows=shard_rows, query_rows=2).orderBy("query_id", "rank").collect():
+    for r in vectors.top_products(points, F.col("vec_id") % 100 == 0, 10, shard_rows=shard_rows).orderBy("query_id", "rank").collect():
         got.setdefault(r.query_id, []).append((r.vec_id, r.score))
     ints = {i: np.floor(1024 * np.array(v, dtype=np.float32).astype(float)).astype(int) for i, v, _ in vector_rows() if _usable(v)}
     want = {}
@@ -50,38 +52,90 @@ def test_top_products(spark, rows, shard_rows):
 
 def test_tree_search_is_exhaustive_search():
     rng = np.random.default_rng(2)
-    x, ids = rng.integers(-50, 50, (500, 6)), rng.permutation(500)
+    x, ids = rng.integers(-50, 50, (500, 6)).astype(float), rng.permutation(500)
     t = vectors.BoxTree(x, ids, leaf=7)
-    for q in rng.integers(-50, 50, (20, 6)):
+    for q in rng.integers(-50, 50, (20, 6)).astype(float):
         want = sorted(((-int(s), int(i)) for s, i in zip(x @ q, ids) if i != 3))[:10]
         assert t.best(q, 10, -np.inf, 3) == [(-s, i) for s, i in want]
         floor = -want[4][0]
         assert set(t.best(q, 10, floor, 3)) >= {(-s, i) for s, i in want[:5]}
 
 
-@pytest.mark.parametrize("cell", [20, 2048])
-def test_range_links(spark, rows, cell):
-    given = vector_rows()
-    parent, links = {i: i for i, *_ in given}, dict.fromkeys((i for i, *_ in given), 0)
+def test_products_of_large_and_repeated_rows(spark):
+    """Scores are exact where 64-bit and double arithmetic are not, and repeated ids have a defined result."""
+    big = 1e9 + 1
+    given = [(0, [1e15, 3.0, -1e15]), (1, [1e15, 1.0, 1e15]), (2, [1e15, 2.0, 1e15]), (100, [big, big, 1.0]), (3, [big, -big, 2.0]), (200, [2.0, 0.0, 0.0]), (200, [1.0, 0.0, 0.0]), (4, [0.5, 0.0, 0.0]), (4, [0.25, 0.0, 0.0]), (300, [1e30, 1.0, 0.0]), (5, [-1e30, 1.0, 0.0]), (None, [9.0, 9.0, 9.0])]
+    rows = spark.createDataFrame([(i, v, 1) for i, v in given], "vec_id long, embedding array<double>, label int")
+    ints = [(i, [int(np.floor(1024 * x)) for x in v]) for i, v in given if i is not None]
+    asks = {}
+    for i, v in ints:
+        if i % 100 == 0:
+            asks[i] = min(asks.get(i, v), v)
+    clip = lambda s: max(-vectors.LONGEST, min(vectors.LONGEST, s))
+    want = []
+    for q, v in asks.items():
+        scored = sorted((-clip(sum(a * b for a, b in zip(v, w))), i) for i, w in ints if i != q)
+        want += [(q, r + 1, i, -s) for r, (s, i) in enumerate(scored[:4])]
+    got = vectors.top_products(vectors.integer_vectors(rows), F.col("vec_id") % 100 == 0, 4)
+    assert sorted(map(tuple, got.collect())) == sorted(want)
+
+
+def _brute_links(given, least):
+    """(vec_id, n_links, component, kept) of every row, rows apart."""
+    parent, links = list(range(len(given))), [0] * len(given)
 
     def find(x):
         while parent[x] != x:
             x = parent[x]
         return x
 
-    good = [(i, np.array(v, dtype=np.float32).astype(float), y) for i, v, y in given if _usable(v) and y is not None and np.any(v)]
+    good = [(k, np.array(v, dtype=np.float32).astype(float), y) for k, (i, v, y) in enumerate(given) if i is not None and _usable(v) and y is not None and np.any(v)]
     for n, (i, a, y) in enumerate(good):
         for j, b, z in good[n + 1 :]:
-            if y == z and len(a) == len(b) and a @ b / np.sqrt((a @ a) * (b @ b)) >= 0.93:
+            if y == z and len(a) == len(b) and a @ b / np.sqrt((a @ a) * (b @ b)) >= least:
                 links[i] += 1
                 links[j] += 1
-                p, q = find(i), find(j)
-                parent[max(p, q)] = min(p, q)
-    got = {r.vec_id: (r.n_links, r.component_id, r.kept) for r in vectors.range_links(rows, 0.93, cell).collect()}
-    assert got == {i: (links[i], find(i), i == find(i)) for i in links}
+                parent[max(find(i), find(j))] = min(find(i), find(j))
+    low = {}
+    for k, (i, *_) in enumerate(given):
+        low[find(k)] = i if find(k) not in low else min(low[find(k)], i)
+    return sorted(str((i, links[k], low[find(k)], i == low[find(k)])) for k, (i, *_) in enumerate(given))
+
+
+def _links(frame, least, cell=8192):
+    return sorted(str((r.vec_id, r.n_links, r.component_id, r.kept)) for r in vectors.range_links(frame, least, cell).collect())
+
+
+@pytest.mark.parametrize(("cell", "unsplit", "block", "core"), [(8192, 64, 4096, 32), (10, 4, 4096, 2), (20, 8, 5, 4), (8, 4, 3, 1000)])
+def test_range_links(spark, rows, cell, unsplit, block, core, monkeypatch):
+    for name, value in (("UNSPLIT", unsplit), ("BLOCK", block), ("CORE", core), ("SPLIT_ROWS", 30), ("LEVELS", 5)):
+        monkeypatch.setattr(vectors, name, value)
+    assert _links(rows, 0.93, cell) == _brute_links(vector_rows(), 0.93)
     assert vectors.range_links(rows.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("least", [0.5, 0.93, 0.999, -0.2])
+def test_range_links_of_great_groups(spark, least, monkeypatch):
+    """Tight and loose groups, some far larger than a cell, at several ranges."""
+    for name, value in (("UNSPLIT", 8), ("BLOCK", 40), ("CORE", 4), ("SPLIT_ROWS", 100)):
+        monkeypatch.setattr(vectors, name, value)
+    rng = np.random.default_rng(9)
+    centres, given = rng.normal(size=(4, 12)), []
+    for i in range(420):
+        c = 0 if i % 3 else i % 4
+        spread = 0.02 if i % 3 == 1 else 0.12 if i % 3 == 2 else 0.5
+        given.append((int(i), [float(x) for x in (centres[c] + spread * rng.normal(size=12)).astype(np.float32)], int(i % 2)))
+    frame = spark.createDataFrame(given, SCHEMA).repartition(3)
+    assert _links(frame, least, 16) == _brute_links(given, least)
+
+
+def test_range_links_of_null_and_repeated_ids(spark):
+    given = [(1, [1.0, 0.0], 1), (1, [0.0, 1.0], 1), (6, [1.0, 0.001], 1), (7, [0.001, 1.0], 1), (5, [0.0, 2.0], 1), (None, [1.0, 0.0], 1), (8, [1.0, 0.0], None), (9, None, 1), (None, None, None)]
+    assert _links(spark.createDataFrame(given, SCHEMA), 0.93) == sorted(
+        map(str, [(1, 1, 1, True), (1, 2, 1, True), (6, 1, 1, False), (7, 2, 1, False), (5, 2, 1, False), (None, 0, None, True), (8, 0, 8, True), (9, 0, 9, True), (None, 0, None, True)])
+    )
+
+
 def test_components(spark):
     rng = np.random.default_rng(8)
     edges = [(int(a), int(b)) for a, b in rng.integers(0, 400, (260, 2))] + [(k, k + 1) for k in range(1000, 1060)] + [(7, 7)]
