@@ -64,11 +64,12 @@ class BoxTree:
         return k
 
     def scores(self, rows: np.ndarray, query: np.ndarray) -> list[int]:
-        """Exact inner products: in doubles where those are exact, else in Python's integers."""
+        """Exact inner products, in doubles where those are exact, else in Python's integers; cut to the range of long."""
         if self.norm * float(np.sqrt(query @ query)) < EXACT:
             return (self.points[rows] @ query).astype(np.int64).tolist()
         whole = [int(x) for x in query.tolist()]
-        return [sum(int(x) * y for x, y in zip(p, whole, strict=True)) for p in self.points[rows].tolist()]
+        exact = (sum(int(x) * y for x, y in zip(p, whole, strict=True)) for p in self.points[rows].tolist())
+        return [max(-LONGEST, min(LONGEST, s)) for s in exact]
 
     def best(self, query: np.ndarray, k: int, floor: int | None, skip: int | None) -> list[tuple[int, int]]:
         """Up to k (score, id) of score at least `floor`, by falling score and rising id; `skip` is left out.
@@ -107,7 +108,7 @@ def most_products(queries: np.ndarray, low: np.ndarray, high: np.ndarray) -> np.
     """For each query and box a bound on the product of any point in the box with the query, rounded up."""
     up, down = np.maximum(queries, 0), np.minimum(queries, 0)
     size = np.abs(queries) @ np.maximum(np.abs(low), np.abs(high)).T
-    return up @ high.T + down @ low.T + size * 1e-12 + 1
+    return np.maximum(up @ high.T + down @ low.T + size * 1e-12 + 1, -9.2e18)
 
 
 def integer_vectors(rows: DataFrame, scale: int = 1024) -> DataFrame:
@@ -186,8 +187,8 @@ def top_products(points: DataFrame, is_query, k: int = 10, shard_rows: int = 819
 
     points: (vec_id, point). Ties go to the smaller vec_id; a query with fewer candidates gets them all. Points of another
     length than the query's have no score with it; rows with the query's vec_id are its own, and of repeated query ids the
-    smallest vector asks; other repeated rows are candidates each. Scores are exact whatever the components, and beyond the range of long
-    they are shown as its end. No rows give no rows.
+    smallest vector asks; other repeated rows are candidates each. Scores are exact whatever the components; those beyond the
+    range of long count as its end. No rows give no rows.
 
     Rows are dealt to regions by median splits of a bounded sample, and a region's rows by hash to shards of about shard_rows (more
     where queries are many), with a tree each. A first round searches the shard that a query's own vector is in; its k-th score and the
@@ -242,7 +243,7 @@ def top_products(points: DataFrame, is_query, k: int = 10, shard_rows: int = 819
                     for score, i in tree.best(query, k, floor, q):
                         out[0].append(q)
                         out[1].append(i)
-                        out[2].append(max(-LONGEST, min(LONGEST, score)))
+                        out[2].append(score)
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], names=["query_id", "vec_id", "score"])
 
     def searched(visits: DataFrame) -> DataFrame:
