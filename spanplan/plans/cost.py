@@ -6,7 +6,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .summary import SummaryGrid
+from .summary import DominanceHits, SummaryGrid
 
 
 def block_costs(blocks: np.ndarray, s: SummaryGrid, objective: str = "bytes") -> np.ndarray:
@@ -24,6 +24,8 @@ def layout_cost(layout, s: SummaryGrid, objective: str = "bytes") -> float:
 def split_gains(box, s: SummaryGrid, objective: str = "bytes", least: float = 0.0, kind: str = "bytes") -> tuple[np.ndarray, np.ndarray]:
     """Cost drops of cutting a block behind each cell: first all columns, then all rows; -inf where a side is below `least`."""
     x1, y1, x2, y2 = box
+    if least <= 0 and objective in ("records", "bytes") and isinstance(s.hit_table, DominanceHits):
+        return _gains_by_slices(x1, y1, x2, y2, s.n if objective == "records" else s.bytes, s.hit_table.table)
     whole = block_costs(np.array([box]), s, objective)[0]
     out = []
     for axis in (0, 1):
@@ -43,6 +45,18 @@ def split_gains(box, s: SummaryGrid, objective: str = "bytes", least: float = 0.
     return out[0], out[1]
 
 
+def _gains_by_slices(x1: int, y1: int, x2: int, y2: int, p: np.ndarray, hits: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """split_gains where a block's hits depend on its first column and last row alone: two slices of each table.
+
+    Of a cut between columns the low side keeps the block's hits, of one between rows the high side does.
+    """
+    own = hits[x1, y2]
+    left = p[x1:x2, y2] - p[x1:x2, y1 - 1] - (p[x1 - 1, y2] - p[x1 - 1, y1 - 1])
+    below = p[x2, y1:y2] - p[x1 - 1, y1:y2] - (p[x2, y1 - 1] - p[x1 - 1, y1 - 1])
+    whole = p[x2, y2] - p[x1 - 1, y2] - p[x2, y1 - 1] + p[x1 - 1, y1 - 1]
+    return (whole - left) * (own - hits[x1 + 1 : x2 + 1, y2]), below * (own - hits[x1, y1:y2])
+
+
 def layout_cost_sql(blocks: DataFrame, cells: DataFrame, corners: DataFrame) -> DataFrame:
     """(block_id, n, bytes, hits) by joining a layout's few blocks to the summaries; the cost is their product's sum."""
     mass = blocks.join(cells, (F.col("gx") >= F.col("x1")) & (F.col("gx") <= F.col("x2")) & (F.col("gy") >= F.col("y1")) & (F.col("gy") <= F.col("y2")), "left")

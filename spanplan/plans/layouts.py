@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import json
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 
 import numpy as np
 
@@ -20,8 +20,12 @@ class GridLayout:
     y_borders: tuple[int, ...]
 
     def blocks(self) -> np.ndarray:
-        xs, ys = [0, *self.x_borders, self.nx], [0, *self.y_borders, self.ny]
-        return np.array([(a + 1, c + 1, b, d) for a, b in zip(xs, xs[1:]) for c, d in zip(ys, ys[1:])], dtype=np.int64)
+        xs, ys = np.array([0, *self.x_borders, self.nx], dtype=np.int64), np.array([0, *self.y_borders, self.ny], dtype=np.int64)
+        n, m = len(xs) - 1, len(ys) - 1
+        out = np.empty((n, m, 4), dtype=np.int64)
+        out[:, :, 0], out[:, :, 2] = xs[:-1, None] + 1, xs[1:, None]
+        out[:, :, 1], out[:, :, 3] = ys[None, :-1] + 1, ys[None, 1:]
+        return out.reshape(-1, 4)
 
     def bits(self) -> tuple[str, str]:
         """The two bit strings: one bit for each place between neighbouring cells."""
@@ -31,31 +35,35 @@ class GridLayout:
         return json.dumps({"kind": "grid", "nx": self.nx, "ny": self.ny, "x": list(map(int, self.x_borders)), "y": list(map(int, self.y_borders))})
 
 
-@dataclass(frozen=True)
 class Node:
-    """A block; cut behind cell `at` of axis 0 or 1 into low and high, or a leaf."""
+    """A block; cut behind cell `at` of axis 0 or 1 into low and high, or a leaf. Nodes are shared between trees: never changed."""
+
+    __slots__ = ("at", "axis", "box", "high", "leaves", "low")
+
+    def __init__(self, box: Box, axis: int = -1, at: int = 0, low: Node | None = None, high: Node | None = None, leaves: int = 1):
+        self.box, self.axis, self.at, self.low, self.high, self.leaves = box, axis, at, low, high, leaves
+
+    def __eq__(self, other) -> bool:
+        return isinstance(other, Node) and (self.box, self.axis, self.at, self.low, self.high) == (other.box, other.axis, other.at, other.low, other.high)
 
-    box: Box
-    axis: int = -1
-    at: int = 0
-    low: Node | None = None
-    high: Node | None = None
-    leaves: int = field(default=1)
+    __hash__ = None
 
     @staticmethod
     def cut(axis: int, at: int, low: Node, high: Node) -> Node:
-        box = (low.box[0], low.box[1], high.box[2], high.box[3])
-        return Node(box, axis, at, low, high, low.leaves + high.leaves)
+        a, b = low.box, high.box
+        return Node((a[0], a[1], b[2], b[3]), axis, at, low, high, low.leaves + high.leaves)
 
     def leaf_boxes(self) -> list[Box]:
-        out, stack = [], [self]
-        while stack:
-            n = stack.pop()
-            if n.low is None:
-                out.append(n.box)
-            else:
-                stack += [n.high, n.low]
-        return out
+        out, stack = [], []
+        node = self
+        while True:
+            while node.low is not None:
+                stack.append(node.high)
+                node = node.low
+            out.append(node.box)
+            if not stack:
+                return out
+            node = stack.pop()
 
 
 def halves(box: Box, axis: int, at: int) -> tuple[Box, Box]:

@@ -53,6 +53,7 @@ def best_borders(s: SummaryGrid, borders: tuple[int, ...], parts: int, objective
     w = slab_costs(s, borders, objective, axis)
     n = w.shape[0] - 1
     best = w[0].copy()
+    by_end = np.ascontiguousarray(w.T) if method == "memo" else None
     choice = np.zeros((parts + 1, n + 1), dtype=np.int64)
     for j in range(2, parts + 1):
         new, pick = np.full(n + 1, np.inf), np.zeros(n + 1, dtype=np.int64)
@@ -63,9 +64,9 @@ def best_borders(s: SummaryGrid, borders: tuple[int, ...], parts: int, objective
                     if c < new[i]:
                         new[i], pick[i] = c, h
         elif method == "memo":
-            whole = best[:, None] + w
-            pick = whole.argmin(0)
-            new = whole[pick, np.arange(n + 1)]
+            whole = by_end + best
+            pick = whole.argmin(1)
+            new = whole[np.arange(n + 1), pick]
         else:
             stack = [(j, n, j - 1, n - 1)]
             while stack:

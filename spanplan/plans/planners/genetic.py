@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import bisect
+import gc
 import time
 from itertools import count
 
@@ -65,7 +66,7 @@ class GridOps:
 class GridDpOps(GridOps):
     """Only the first axis evolves; the other one's borders are the best for it. axis: the one solved exactly."""
 
-    def __init__(self, s: SummaryGrid, k: int, policy: str = "midpoint", objective: str = "bytes", method: str = "monotone", axis: str = "y"):
+    def __init__(self, s: SummaryGrid, k: int, policy: str = "midpoint", objective: str = "bytes", method: str = "memo", axis: str = "y"):
         super().__init__(s, k, policy)
         self.objective, self.method, self.axis = objective, method, axis
         self.known: dict = {}
@@ -181,15 +182,73 @@ def trimmed(node: Node, axis: int, at: int, keep_low: bool) -> Node:
     return Node.cut(node.axis, node.at, trimmed(node.low, axis, at, keep_low), trimmed(node.high, axis, at, keep_low))
 
 
+def grown(root: Node, k: int, rng) -> Node:
+    """The tree with random leaves cut at random places, one after another, until it has k; leaves of one cell are not drawn."""
+    boxes, cuts = root.leaf_boxes(), {}
+    whole = len(boxes)
+    open_ = [i for i, b in enumerate(boxes) if b[2] > b[0] or b[3] > b[1]]
+    need = k - whole
+    luck = rng.random((need, 3)).tolist()
+    for a, b, c in luck:
+        if not open_:
+            raise ValueError("every leaf is one cell")
+        at = int(a * len(open_))
+        i = open_[at]
+        open_[at] = open_[-1]
+        open_.pop()
+        box = boxes[i]
+        axis = int(b * 2) if box[2] > box[0] and box[3] > box[1] else 0 if box[2] > box[0] else 1
+        place = box[axis] + int(c * (box[axis + 2] - box[axis]))
+        cuts[i] = axis, place, len(boxes)
+        for half in halves(box, axis, place):
+            if half[2] > half[0] or half[3] > half[1]:
+                open_.append(len(boxes))
+            boxes.append(half)
+    touched = sorted(i for i in cuts if i < whole)
+
+    def made(i: int) -> Node:
+        if i not in cuts:
+            return Node(boxes[i])
+        axis, place, j = cuts[i]
+        return Node.cut(axis, place, made(j), made(j + 1))
+
+    def rebuilt(node: Node, first: int) -> Node:
+        k = bisect.bisect_left(touched, first)
+        if k == len(touched) or touched[k] >= first + node.leaves:
+            return node
+        if node.low is None:
+            return made(first)
+        return Node.cut(node.axis, node.at, rebuilt(node.low, first), rebuilt(node.high, first + node.low.leaves))
+
+    return rebuilt(root, 0)
+
+
+def without_leaves(node: Node, gone: list[int]) -> Node | None:
+    """The tree without some leaves (ascending numbers), their siblings grown over them; None where none is left."""
+    if not gone:
+        return node
+    if len(gone) == node.leaves:
+        return None
+    split = bisect.bisect_left(gone, node.low.leaves)
+    low = without_leaves(node.low, gone[:split])
+    high = without_leaves(node.high, [g - node.low.leaves for g in gone[split:]])
+    if low is None:
+        return stretched(high, node.axis, node.box[node.axis])
+    if high is None:
+        return stretched(low, node.axis + 2, node.box[node.axis + 2])
+    return Node.cut(node.axis, node.at, low, high)
+
+
 class TreeOps:
     def __init__(self, s: SummaryGrid, k: int):
         self.s, self.k = s, min(k, s.nx * s.ny)
 
     def _sized(self, root: Node, rng) -> TreeLayout:
-        while root.leaves < self.k:
-            root = split_random(root, rng)
-        while root.leaves > self.k:
-            root = without_leaf(root, int(rng.integers(root.leaves)))
+        """As many random cuts, or random leaves less, as the number of blocks asks for."""
+        if root.leaves < self.k:
+            root = grown(root, self.k, rng)
+        elif root.leaves > self.k:
+            root = without_leaves(root, sorted(rng.choice(root.leaves, root.leaves - self.k, replace=False).tolist()))
         return TreeLayout(self.s.nx, self.s.ny, root)
 
     def random(self, rng) -> TreeLayout:
@@ -224,6 +283,17 @@ def evolve(
     Ends after `generations`, after `stall` of them without progress, or at `max_seconds`. The plan depends on the seed alone
     unless max_seconds ends it. A member that is not feasible after `max_tries` draws raises ValueError.
     """
+    # layouts share their parts and hold no cycles: looking for some takes longer than planning
+    collecting = gc.isenabled()
+    gc.disable()
+    try:
+        return _evolve(name, ops, s, k_target, objective, min_block, max_block, population, offspring, mutation, generations, stall, max_seconds, max_tries, seed, allow_unbounded)
+    finally:
+        if collecting:
+            gc.enable()
+
+
+def _evolve(name, ops, s, k_target, objective, min_block, max_block, population, offspring, mutation, generations, stall, max_seconds, max_tries, seed, allow_unbounded) -> PlanResult:
     clock, rng, serial, kind = Clock(), np.random.default_rng(seed), count(), mass_kind(objective)
     began = time.perf_counter()
 
@@ -262,7 +332,7 @@ def genetic_grid(s: SummaryGrid, k_target: int, crossover_policy: str = "midpoin
     return evolve("genetic_grid", GridOps(s, k_target, crossover_policy), s, k_target, **kw)
 
 
-def genetic_grid_dp(s: SummaryGrid, k_target: int, crossover_policy: str = "midpoint", dp_method: str = "monotone", dp_axis: str = "y", **kw) -> PlanResult:
+def genetic_grid_dp(s: SummaryGrid, k_target: int, crossover_policy: str = "midpoint", dp_method: str = "memo", dp_axis: str = "y", **kw) -> PlanResult:
     ops = GridDpOps(s, k_target, crossover_policy, kw.get("objective", "bytes"), dp_method, dp_axis)
     return evolve("genetic_grid_dp", ops, s, k_target, **kw)
 
