@@ -74,6 +74,27 @@ def sorted_by_lo(points: DataFrame, parts: int) -> DataFrame:
     return points.repartitionByRange(parts, "x").sortWithinPartitions("x").withColumn("part_id", F.spark_partition_id())
 
 
+def row_groups(spark, path: str, lo: str, hi: str):
+    """(file, lo, hi, bytes) of each row group of a folder, from the files' footers: the least beginning and the greatest end."""
+    import pandas as pd
+
+    fs = spark._jvm.org.apache.hadoop.fs.Path(path).getFileSystem(spark._jsc.hadoopConfiguration())
+    names = [s.getPath().toString() for s in fs.listStatus(spark._jvm.org.apache.hadoop.fs.Path(path)) if s.getPath().getName().endswith(".parquet")]
+    from ..sources.rangesource import _place
+
+    import pyarrow.parquet as pq
+
+    rows = []
+    for name in names:
+        held, inner = _place(name)
+        meta = pq.read_metadata(held.open_input_file(inner))
+        at = {meta.schema.column(i).name: i for i in range(meta.num_columns)}
+        for g in range(meta.num_row_groups):
+            group = meta.row_group(g)
+            rows.append((name, group.column(at[lo]).statistics.min, group.column(at[hi]).statistics.max, sum(group.column(c).total_compressed_size for c in range(meta.num_columns))))
+    return pd.DataFrame(rows, columns=["file", "lo", "hi", "bytes"])
+
+
 class ScanCounter:
     """Counts by a scan of the data for each block: what pre-aggregation saves."""
 

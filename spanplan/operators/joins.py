@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.ranges import overlaps
+from ..plans.metrics import running
 
 
 def overlap_join_nested(records: DataFrame, log: DataFrame) -> DataFrame:
@@ -40,21 +41,27 @@ def asof(left: DataFrame, right: DataFrame, by: list[str], at: str, right_at: st
     return found.select("_row.*", *(F.col(f"_held.{v}").alias(f"asof_{v}") for v in values))
 
 
+def asof_small(left: DataFrame, right: DataFrame, at: str, right_at: str, value: str) -> DataFrame:
+    """left with the value of the last right row at or before it, for a right side of a few rows (versions): no shuffle of left."""
+    rows = right.select(F.col(right_at), F.col(value)).orderBy(right_at).collect()
+    if not rows:
+        return left.withColumn(value, F.lit(None).cast(right.schema[value].dataType))
+    held = F.array(*(F.struct(F.lit(r[0]).cast(right.schema[right_at].dataType).alias("at"), F.lit(r[1]).alias("v")) for r in rows))
+    return left.withColumn(value, F.try_element_at(F.filter(held, lambda r: r.at <= F.col(at)), F.lit(-1)).v)
+
+
 def touched(records: DataFrame, cells: DataFrame, cold: bool = False) -> DataFrame:
     """Records that some query meets, or that none does (cold). records and cells carry exact corner values.
 
     A record is met if some query with an end at or after its beginning begins by its end: the smallest beginning over
     queries that end no sooner decides, so a running minimum over distinct query ends replaces a range join.
     """
-    q = cells.groupBy(F.col("qy").alias("at")).agg(F.min("qx").alias("m"))
-    # the log is small against the records: its distinct ends are one window
-    q = q.select("at", F.min("m").over(Window.orderBy(F.desc("at")).rowsBetween(Window.unboundedPreceding, Window.currentRow)).alias("least"))
-    starts = records.select(F.col("x").alias("at")).distinct()
-    both = starts.select("at", F.lit(None).cast("double").alias("least"), F.lit(1).alias("turn")).union(q.select("at", F.col("least").cast("double"), F.lit(0)))
-    nearest = Window.orderBy(F.desc("at"), "turn").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    held = both.select("at", "turn", F.last("least", ignorenulls=True).over(nearest).alias("least")).where("turn = 1").select(F.col("at").alias("x"), "least")
-    met = records.join(held, "x").where(F.col("least").isNotNull() & (F.col("least") <= F.col("y")))
-    return records.join(met.select("rid"), "rid", "left_anti" if cold else "left_semi")
+    q = cells.groupBy((-F.col("qy").cast("double")).alias("at")).agg(F.min(F.col("qx").cast("double")).alias("v"))
+    starts = records.select((-F.col("x").cast("double")).alias("at")).distinct()
+    held = running(q, starts, "min").select((-F.col("at")).alias("_x"), F.col("upto").alias("_least"))
+    both = records.join(held, F.col("x").cast("double") == F.col("_x"), "left")
+    met = F.coalesce(F.col("_least") <= F.col("y"), F.lit(False))
+    return both.where(~met if cold else met).select(*records.columns)
 
 
 def active_over_time(cells: DataFrame) -> DataFrame:

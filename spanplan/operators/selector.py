@@ -59,10 +59,14 @@ def assign(df: DataFrame, layout, grid: GridSpec, counts: np.ndarray | None = No
     facts = F.broadcast(df.sparkSession.createDataFrame([(i, int(a), int(c)) for i, (a, c) in enumerate(zip(first, counts))], "block_id int, first_part int, sub_count int"))
     found = found.join(facts, "block_id")
     if split == "rank":
+        # the rank within a block by two levels: a block is too large for one task by definition
         from pyspark.sql import Window
 
-        rank = F.row_number().over(Window.partitionBy("block_id").orderBy(spec.rid)) - 1
-        found = found.withColumn("_sub", F.pmod(rank, F.col("sub_count")).cast("int"))
+        found = found.withColumn("_cell", F.pmod(F.xxhash64(F.lit(3), spec.rid), F.col("sub_count") * 64))
+        n = found.groupBy("block_id", "_cell").agg(F.count("*").alias("_n"))
+        n = n.withColumn("_first", F.sum("_n").over(Window.partitionBy("block_id").orderBy("_cell").rowsBetween(Window.unboundedPreceding, -1))).drop("_n")
+        rank = F.coalesce("_first", F.lit(0)) + F.row_number().over(Window.partitionBy("block_id", "_cell").orderBy(spec.rid)) - 1
+        found = found.join(n, ["block_id", "_cell"]).withColumn("_sub", F.pmod(rank, F.col("sub_count")).cast("int")).drop("_cell", "_first")
     else:
         found = found.withColumn("_sub", sub_part(F.col(spec.rid), F.col("sub_count"), split))
     return found.withColumn("part_id", (F.col("first_part") + F.col("_sub")).cast("int")).drop("x", "y", "gx", "gy", "block_id", "first_part", "sub_count", "_sub")

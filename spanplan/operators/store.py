@@ -29,6 +29,8 @@ from .selector import DESCRIPTORS, assign, block_of_cell, describe, parts_for
 TASK_BYTES, TASK_ROWS = 2 << 30, 1 << 20
 
 
+#: What checks() looks at, by name.
+CHECKS = ("count_bounds", "disjoint_full_cover", "in_place", "least_size", "mass_conserved", "most_size", "whole_once")
 CELLS = "gx int, gy int, n long, bytes long"
 
 
@@ -414,7 +416,8 @@ class Store:
         """A range as numbers, in the type of the stored bounds."""
         v = v or self.current()
         kind = self.scan_all(v).schema[v.spec.lo].dataType
-        keys = self.spark.range(1).select(F.lit(q_lo).cast(kind).alias("a"), F.lit(q_hi).cast(kind).alias("b"))
+        # a local relation: its values are found without a job
+        keys = self.spark.sql("SELECT * FROM VALUES (1) AS t(one)").select(F.lit(q_lo).cast(kind).alias("a"), F.lit(q_hi).cast(kind).alias("b"))
         lo, hi = keys.select(numeric_key(keys, "a"), numeric_key(keys, "b")).first()
         return float(lo), float(hi)
 
@@ -475,11 +478,43 @@ class Store:
         """What a scan really touches: parts, files and bytes opened, parts that gave rows, rows, and seconds of reading them."""
         v = self.current()
         files = self.opened(q_lo, q_hi)
+        scan = self.range_scan(q_lo, q_hi)
         began = time.perf_counter()
-        seen = self.range_scan(q_lo, q_hi).agg(F.count_distinct("part_id").alias("parts"), F.count("*").alias("n")).first()
+        seen = scan.agg(F.count_distinct("part_id").alias("parts"), F.count("*").alias("n")).first()
         seconds = time.perf_counter() - began
         return {"parts_of": int(v.counts.sum()), "parts_met": len(parts_for(v.descriptors, *self.bounds(q_lo, q_hi, v))), "parts_with_rows": seen.parts, "files": len(files), "bytes": sum(b for _, b in files), "rows": seen.n, "seconds": seconds}
 
+    def checks(self, source: DataFrame, k_target: int, least: float = 0.0, most: float = float("inf"), of: str = "bytes") -> list[tuple[str, bool, str]]:
+        """(check, ok, detail) of the stored parts against the source rows: cover, places, sizes and number of parts.
+
+        Sizes are those read back. A block that is divided by hash may exceed `most` in a part by six standard deviations of its rows.
+        """
+        from ..plans.constraints import disjoint_and_full
+
+        v = self.current()
+        stored, spec = self.scan_all(v), v.spec
+        weight = F.sum(spec.size) if of == "bytes" and spec.size else F.count("*")
+        per = stored.groupBy("part_id").agg(F.count("*").alias("n"), weight.alias("w")).collect()  # one row a part
+        block = np.repeat(np.arange(len(v.counts)), v.counts)
+        held, ok = np.zeros(len(v.counts)), True
+        for r in per:
+            held[block[r.part_id]] += r.w
+            room = 6 / np.sqrt(r.n) if v.counts[block[r.part_id]] > 1 else 0.0
+            ok = ok and r.w <= most * (1 + room)
+        again = assign(stored.withColumnRenamed("part_id", "_was"), v.layout, v.grid, v.counts, spec)
+        got = again.agg(F.count("*").alias("n"), F.count_distinct(spec.rid).alias("ids"), F.count_if(F.col("_was") != F.col("part_id")).alias("moved")).first()
+        given = source.agg(F.count("*").alias("n"), F.count_distinct(spec.rid).alias("ids"), weight.alias("w")).first()
+        parts, limit = int(v.counts.sum()), min(k_target, v.grid.nx * v.grid.ny)
+        return [
+            ("count_bounds", limit <= parts <= 2 * k_target and len(per) <= parts, f"{parts} for {k_target}"),
+            ("disjoint_full_cover", disjoint_and_full(v.layout.blocks(), v.grid.nx, v.grid.ny), f"{len(held)} blocks"),
+            ("in_place", got.moved == 0, f"{got.moved} rows elsewhere"),
+            ("least_size", bool((held >= least).all()), f"least {held.min():.0f}"),
+            ("mass_conserved", bool(np.isclose(held.sum(), given.w or 0)), f"{held.sum():.0f} of {given.w or 0}"),
+            ("most_size", bool(ok), f"most {max((r.w for r in per), default=0)}"),
+            ("whole_once", (got.n, got.ids) == (given.n, given.ids), f"{got.n} rows, {got.ids} ids of {given.ids}"),
+        ]
+
     def log_query(self, qid: int, q_lo, q_hi, tag: str = "") -> None:
         """Appends a served query to the store's log."""
         row = self.spark.range(1).select(F.lit(qid).cast("long").alias("qid"), F.lit(q_lo).alias("q_lo"), F.lit(q_hi).alias("q_hi"), F.current_timestamp().cast("timestamp_ntz").alias("submit_ts"), F.lit(1.0).alias("weight"), F.lit(tag).alias("tag"))

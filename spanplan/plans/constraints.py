@@ -38,7 +38,7 @@ def disjoint_and_full(blocks: np.ndarray, nx: int, ny: int) -> bool:
 
 
 def verify(layout, s: SummaryGrid, k_target: int, least: float = 0.0, most: float = np.inf, kind: str = "bytes", k_actual: int | None = None) -> list[tuple[str, bool, str]]:
-    """(check, ok, detail) of cover, sizes and number of parts."""
+    """(check, ok, detail) of a plan's cover, least size and number of parts, by the summary; Store.checks() looks at what is stored."""
     blocks = layout.blocks()
     held = masses(blocks, s, kind)
     counts = sub_counts(blocks, s, most, k_target, kind, allow_unbounded=True)
@@ -47,7 +47,6 @@ def verify(layout, s: SummaryGrid, k_target: int, least: float = 0.0, most: floa
     return [
         ("disjoint_full_cover", disjoint_and_full(blocks, s.nx, s.ny), f"{len(blocks)} blocks"),
         ("least_size", bool((held >= least).all()), f"least {held.min():.0f}"),
-        ("most_size", bool((held / counts <= most).all()), f"most {(held / counts).max():.0f}"),
         ("count_bounds", limit <= actual <= 2 * k_target, f"{actual} for {k_target}"),
         ("mass_conserved", bool(np.isclose(held.sum(), s.total(kind))), f"{held.sum():.0f}"),
     ]

@@ -63,34 +63,60 @@ def measure(plan, s: SummaryGrid, base=None, kind: str = "bytes") -> tuple:
 
 
 def relevant_per_query(points: DataFrame, corners: DataFrame, weight: str | None = None) -> DataFrame:
-    """(qid, relevant): records (or their weight) that overlap each query, without a range join.
+    """(qid, relevant, total): records (or their weight) that overlap each query, without a range join.
 
     All records less those that begin after the query's end and those that end before its beginning; a record can't do both.
-    Running sums are over distinct bound values in runs of equal hundredths of the value range, so windows stay small.
     """
     w = F.sum(weight) if weight else F.count("*")
     total = points.agg(F.coalesce(w, F.lit(0)).alias("total"))
-    starts = running_count(points.groupBy("x").agg(w.alias("w")), corners.select("qid", F.col("x").alias("at")), "x", inclusive=True)
-    ends = running_count(points.groupBy("y").agg(w.alias("w")), corners.select("qid", F.col("y").alias("at")), "y", inclusive=False)
+    asked = corners.select("qid", F.col("x").cast("double").alias("_x"), F.col("y").cast("double").alias("_y"))
+
+    def upto(side: str, inclusive: bool) -> DataFrame:
+        values = points.groupBy(F.col(side).cast("double").alias("at")).agg(w.alias("v"))
+        return running(values, asked.select(F.col(f"_{side}").alias("at")).distinct(), "sum", inclusive)
+
     # begun by the query's end, less those that ended before its beginning
-    return starts.withColumnRenamed("upto", "begun").join(ends.withColumnRenamed("upto", "ended"), "qid").crossJoin(F.broadcast(total)).select("qid", (F.col("begun") - F.col("ended")).cast("long").alias("relevant"), "total")
+    begun = upto("x", True).select(F.col("at").alias("_x"), F.col("upto").alias("_begun"))
+    ended = upto("y", False).select(F.col("at").alias("_y"), F.col("upto").alias("_ended"))
+    found = asked.join(begun, "_x").join(ended, "_y").crossJoin(F.broadcast(total))
+    return found.select("qid", (F.coalesce("_begun", F.lit(0)) - F.coalesce("_ended", F.lit(0))).cast("long").alias("relevant"), "total")
 
 
-def running_count(values: DataFrame, asked: DataFrame, name: str, inclusive: bool, runs: int = 256) -> DataFrame:
-    """(qid, upto): the sum of w over values at most (or below) `at`."""
-    lo, hi = values.agg(F.min(name), F.max(name)).first()
-    lo, hi = (0, 1) if lo is None else (lo, hi if hi > lo else lo + 1)
+#: Distinct values in a run, about: what one task sorts.
+RUN_ROWS = 1 << 20
 
-    def run_of(c):
-        return F.least(F.lit(runs), F.greatest(F.lit(-1), F.floor((c.cast("double") - float(lo)) * (runs / float(hi - lo))))).cast("int")
 
-    # a query comes behind equal values if they count, before them if not
-    rows = values.select(F.col(name).cast("double").alias("at"), F.lit(0 if inclusive else 1).alias("turn"), F.lit(None).cast("long").alias("qid"), F.col("w").cast("long").alias("w"))
-    rows = rows.union(asked.select(F.col("at").cast("double"), F.lit(1 if inclusive else 0), F.col("qid").cast("long"), F.lit(0).cast("long"))).withColumn("run", run_of(F.col("at")))
-    per = rows.groupBy("run").agg(F.sum("w").alias("t"))
-    base = per.select("run", F.coalesce(F.sum("t").over(Window.orderBy("run").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("base"))
+def running(values: DataFrame, asked: DataFrame, how: str, inclusive: bool = True, run_rows: int | None = None) -> DataFrame:
+    """(at, upto) for each asked `at`: the sum or min of v over values (at, v) at most (or below) it; null where there are none.
+
+    `at` are distinct doubles on both sides. Runs are cut at quantiles of the values, so each holds about run_rows of them however they
+    are spread; run totals are one row a run.
+    """
+    run_rows = run_rows or RUN_ROWS
+    fold = {"sum": F.sum, "min": F.min}[how]
+    runs = -(-values.count() // run_rows)
+    cuts = [] if runs <= 1 else sorted(set(values.agg(F.percentile_approx("at", [k / runs for k in range(1, runs)], 10 * runs + 100)).first()[0]))
+    # two levels of cuts, so that a row meets about twice their number's root
+    side = max(1, int(np.ceil(np.sqrt(len(cuts) + 1))))
+    groups = [cuts[k : k + side] for k in range(0, len(cuts), side)]
+
+    def run_of(at):
+        if not cuts:
+            return F.lit(0)
+        tops, inner = F.lit(np.array([g[-1] for g in groups])), F.array(*(F.array(*map(F.lit, g)) for g in groups), F.array().cast("array<double>"))
+        g = F.size(F.filter(tops, lambda c: c < at))
+        return g * side + F.size(F.filter(F.element_at(inner, g + 1), lambda c: c < at))
+
+    # an asked row comes behind equal values if they count, before them if not
+    kind = values.schema["v"].dataType
+    rows = values.select("at", F.lit(0 if inclusive else 1).alias("turn"), F.lit(False).alias("ask"), "v")
+    rows = rows.union(asked.select("at", F.lit(1 if inclusive else 0), F.lit(True), F.lit(None).cast(kind))).withColumn("run", run_of(F.col("at")))
+    per = rows.groupBy("run").agg(fold("v").alias("t"))
+    base = per.select("run", fold("t").over(Window.orderBy("run").rowsBetween(Window.unboundedPreceding, -1)).alias("base"))
     inner = Window.partitionBy("run").orderBy("at", "turn").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    return rows.withColumn("in_run", F.sum("w").over(inner)).join(F.broadcast(base), "run").where("qid IS NOT NULL").select("qid", (F.col("base") + F.col("in_run")).alias("upto"))
+    found = rows.withColumn("own", fold("v").over(inner)).join(F.broadcast(base), "run").where("ask")
+    both = F.coalesce("base", F.lit(0)) + F.coalesce("own", F.lit(0)) if how == "sum" else F.least("base", "own")
+    return found.select("at", (F.when(F.col("base").isNotNull() | F.col("own").isNotNull(), both) if how == "sum" else both).alias("upto"))
 
 
 def selectivity(per_query: DataFrame, bins: int = 10) -> DataFrame:

@@ -182,23 +182,34 @@ def trimmed(node: Node, axis: int, at: int, keep_low: bool) -> Node:
     return Node.cut(node.axis, node.at, trimmed(node.low, axis, at, keep_low), trimmed(node.high, axis, at, keep_low))
 
 
-def grown(root: Node, k: int, rng) -> Node:
-    """The tree with random leaves cut at random places, one after another, until it has k; leaves of one cell are not drawn."""
+def grown(root: Node, k: int, rng, places=None) -> Node:
+    """The tree with random leaves cut at random places, one after another, until it has k; leaves of one cell are not drawn.
+
+    places(box): where a leaf may be cut, as arrays for both axes; leaves without any are not drawn either. None: anywhere.
+    """
     boxes, cuts = root.leaf_boxes(), {}
     whole = len(boxes)
     open_ = [i for i, b in enumerate(boxes) if b[2] > b[0] or b[3] > b[1]]
-    need = k - whole
-    luck = rng.random((need, 3)).tolist()
-    for a, b, c in luck:
+    luck = iter(rng.random((k - whole + (len(open_) + 2 * k if places else 0), 3)).tolist())
+    while len(boxes) - len(cuts) < k:
         if not open_:
-            raise ValueError("every leaf is one cell")
+            raise ValueError("no leaf can be cut")
+        a, b, c = next(luck)
         at = int(a * len(open_))
         i = open_[at]
         open_[at] = open_[-1]
         open_.pop()
         box = boxes[i]
-        axis = int(b * 2) if box[2] > box[0] and box[3] > box[1] else 0 if box[2] > box[0] else 1
-        place = box[axis] + int(c * (box[axis + 2] - box[axis]))
+        if places:
+            able = places(box)
+            axes = [x for x in (0, 1) if len(able[x])]
+            if not axes:
+                continue
+            axis = axes[int(b * len(axes))]
+            place = int(able[axis][int(c * len(able[axis]))])
+        else:
+            axis = int(b * 2) if box[2] > box[0] and box[3] > box[1] else 0 if box[2] > box[0] else 1
+            place = box[axis] + int(c * (box[axis + 2] - box[axis]))
         cuts[i] = axis, place, len(boxes)
         for half in halves(box, axis, place):
             if half[2] > half[0] or half[3] > half[1]:
@@ -240,13 +251,25 @@ def without_leaves(node: Node, gone: list[int]) -> Node | None:
 
 
 class TreeOps:
-    def __init__(self, s: SummaryGrid, k: int):
+    """least: cuts are drawn where both sides hold so much of `kind`."""
+
+    def __init__(self, s: SummaryGrid, k: int, least: float = 0.0, kind: str = "bytes"):
         self.s, self.k = s, min(k, s.nx * s.ny)
+        self.least, self.kind = least, kind
+
+    def _places(self, box) -> tuple[np.ndarray, np.ndarray]:
+        """Where both sides of a cut keep the least."""
+        x1, y1, x2, y2 = box
+        p = self.s.n if self.kind == "records" else self.s.bytes
+        whole = p[x2, y2] - p[x1 - 1, y2] - p[x2, y1 - 1] + p[x1 - 1, y1 - 1]
+        low = p[x1:x2, y2] - p[x1:x2, y1 - 1] - (p[x1 - 1, y2] - p[x1 - 1, y1 - 1])
+        below = p[x2, y1:y2] - p[x1 - 1, y1:y2] - (p[x2, y1 - 1] - p[x1 - 1, y1 - 1])
+        return tuple(np.flatnonzero((m >= self.least) & (whole - m >= self.least)) + at for m, at in ((low, x1), (below, y1)))
 
     def _sized(self, root: Node, rng) -> TreeLayout:
         """As many random cuts, or random leaves less, as the number of blocks asks for."""
         if root.leaves < self.k:
-            root = grown(root, self.k, rng)
+            root = grown(root, self.k, rng, self._places if self.least > 0 else None)
         elif root.leaves > self.k:
             root = without_leaves(root, sorted(rng.choice(root.leaves, root.leaves - self.k, replace=False).tolist()))
         return TreeLayout(self.s.nx, self.s.ny, root)
@@ -281,7 +304,7 @@ def evolve(
     """Random feasible layouts; each generation's children compete with the rest, and the cheapest stay.
 
     Ends after `generations`, after `stall` of them without progress, or at `max_seconds`. The plan depends on the seed alone
-    unless max_seconds ends it. A member that is not feasible after `max_tries` draws raises ValueError.
+    unless max_seconds ends it. A first member that is not feasible after `max_tries` draws raises ValueError; a child is left out then.
     """
     # layouts share their parts and hold no cycles: looking for some takes longer than planning
     collecting = gc.isenabled()
@@ -299,10 +322,19 @@ def _evolve(name, ops, s, k_target, objective, min_block, max_block, population,
 
     def feasible(draw):
         for _ in range(max_tries):
-            layout = draw()
+            try:
+                layout = draw()
+            except ValueError:  # the draw found no place for a cut
+                continue
             if all_at_least(layout, s, min_block, kind):
                 return layout_cost(layout, s, objective), next(serial), layout
-        raise ValueError(f"no layout of {k_target} blocks with at least {min_block} was drawn in {max_tries} tries")
+        return None
+
+    def first():
+        found = feasible(lambda: ops.random(rng))
+        if found is None:
+            raise ValueError(f"no layout of {k_target} blocks with at least {min_block} was drawn in {max_tries} tries")
+        return found
 
     def child():
         a, b = rng.integers(len(alive), size=2)
@@ -314,14 +346,15 @@ def _evolve(name, ops, s, k_target, objective, min_block, max_block, population,
 
     alive: list[tuple[float, int, object]] = []
     while len(alive) < population and not (alive and late()):
-        alive.append(feasible(lambda: ops.random(rng)))
+        alive.append(first())
     alive.sort()
     trace, idle = [alive[0][0]], 0
     for _ in range(generations):
         if late() or idle >= stall:
             break
         for c in [feasible(child) for _ in range(offspring)]:
-            bisect.insort(alive, c)
+            if c is not None:  # parents whose children are never feasible have none
+                bisect.insort(alive, c)
         del alive[population:]
         idle = 0 if alive[0][0] < trace[-1] else idle + 1
         trace.append(alive[0][0])
@@ -338,4 +371,4 @@ def genetic_grid_dp(s: SummaryGrid, k_target: int, crossover_policy: str = "midp
 
 
 def genetic_tree(s: SummaryGrid, k_target: int, **kw) -> PlanResult:
-    return evolve("genetic_tree", TreeOps(s, k_target), s, k_target, **kw)
+    return evolve("genetic_tree", TreeOps(s, k_target, kw.get("min_block", 0.0), mass_kind(kw.get("objective", "bytes"))), s, k_target, **kw)

@@ -67,7 +67,7 @@ def random_search(s: SummaryGrid, k_target: int, objective: str = "bytes", draws
     from ..cost import layout_cost
     from .genetic import TreeOps
 
-    clock, rng, ops = Clock(), np.random.default_rng(seed), TreeOps(s, k_target)
+    clock, rng, ops = Clock(), np.random.default_rng(seed), TreeOps(s, k_target, min_block, mass_kind(objective))
     found = [x for x in (ops.random(rng) for _ in range(draws)) if all_at_least(x, s, min_block, mass_kind(objective))]
     if not found:
         raise ValueError("no random layout keeps the least block size")

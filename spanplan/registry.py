@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -10,9 +9,8 @@ from . import experiments as E
 from .functions import ranges as R
 from .operators import baselines, joins
 from .operators.selector import assign, describe
-from .operators.store import Store
+from .operators.store import CHECKS, Store
 from .plans import cost, gridspec, metrics, summary
-from .plans.constraints import verify
 from .plans.planners import PLANNERS, uniform_grid
 from .sources import datasets as D
 from .sources import workload as W
@@ -20,15 +18,16 @@ from .sources.scratch import scratch
 
 NX, NY, K = 120, 50, 16
 SCAN_FROM, SCAN_TO = "1998-03-01 00:00:00", "1998-06-30 00:00:00"
-PLANNED = ("greedy_tree", "genetic_tree", "genetic_grid", "genetic_grid_dp", "uniform_grid", "kd_median")
+PLANNED = ("greedy_tree", "genetic_tree", "genetic_grid", "genetic_grid_dp", "uniform_grid", "single_block", "kd_median", "random_search")
 
 # ---------------------------------------------------------------- SQL of the derived sets
 
 _D1 = "SELECT l_orderkey AS rid, min(l_shipdate) AS lo, max(l_shipdate) AS hi, count(*) * 64 AS size, count(*) AS n_lines, sum(l_quantity) AS quantity FROM lineitem GROUP BY 1"
+_D2 = "SELECT (l_orderkey * 16 + l_linenumber) * 64 + row_number() OVER (PARTITION BY l_orderkey, l_linenumber ORDER BY l_partkey, l_suppkey) AS rid, least(o_orderdate, l_shipdate) AS lo, greatest(o_orderdate, l_shipdate) AS hi, length(o_orderpriority) + 64 AS size FROM lineitem JOIN orders ON l_orderkey = o_orderkey"
 _W1 = """SELECT qid, hi - to_days(CAST(days - 1 AS INTEGER)) AS q_lo, hi AS q_hi, submit_ts, 1.0::DOUBLE AS weight, 'order' AS tag FROM (
   SELECT o_orderkey AS qid, o_orderdate AS submit_ts, o_orderdate - to_days(CAST(o_custkey % 30 AS INTEGER)) AS hi,
     CASE substr(o_orderpriority, 1, 1) WHEN '1' THEN 1 WHEN '2' THEN 7 WHEN '3' THEN 30 WHEN '4' THEN 90 ELSE 365 END AS days
-  FROM orders WHERE o_orderkey % 5 = 0)"""
+  FROM orders)"""
 _W3 = """SELECT event_id AS qid, hi - to_hours(CAST(1 + 7 * k AS INTEGER)) AS q_lo, hi AS q_hi, ts AS submit_ts, 1.0::DOUBLE AS weight, 'event' AS tag FROM (
   SELECT event_id, ts, ts - to_hours(CAST(user_id % 24 AS INTEGER)) AS hi, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k FROM events WHERE event_type = 'view')"""
 
@@ -42,17 +41,23 @@ def _cell(at: str, n: int, low: str, high: str) -> str:
     return f"CAST(least({n}, greatest(1, floor(({at}::DOUBLE - {low}::DOUBLE) * {n}.0::DOUBLE / ({high} - {low})::DOUBLE) + 1)) AS INTEGER)"
 
 
-#: Records with points and cells, queries with corners and corner cells, on the uniform plane of the records.
-_PLANE = f"""WITH d AS (SELECT *, epoch_us(lo) AS x, epoch_us(hi) AS y FROM ({_D1})),
+def _plane(records: str, log: str, nx: int = NX, ny: int = NY) -> str:
+    """Records with points and cells (c), queries with corners and corner cells (q), on the uniform plane of the records."""
+    return f"""WITH d AS (SELECT *, epoch_us(lo) AS x, epoch_us(hi) AS y FROM ({records})),
 b AS (SELECT min(x) AS x0, max(x) AS x1, min(y) AS y0, max(y) AS y1 FROM d),
-c AS (SELECT d.*, {_cell('x', NX, 'x0', 'x1')} AS gx, {_cell('y', NY, 'y0', 'y1')} AS gy FROM d, b),
-w AS (SELECT *, epoch_us(q_hi) AS x, epoch_us(q_lo) AS y FROM ({_W1})),
-q AS (SELECT w.*, CASE WHEN x < x0 THEN 0 ELSE {_cell('x', NX, 'x0', 'x1')} END AS cx, CASE WHEN y > y1 THEN {NY + 1} ELSE {_cell('y', NY, 'y0', 'y1')} END AS cy FROM w, b)"""
+c AS (SELECT d.*, {_cell('x', nx, 'x0', 'x1')} AS gx, {_cell('y', ny, 'y0', 'y1')} AS gy FROM d, b),
+w AS (SELECT *, epoch_us(q_hi) AS x, epoch_us(q_lo) AS y FROM ({log})),
+q AS (SELECT w.*, CASE WHEN x < x0 THEN 0 ELSE {_cell('x', nx, 'x0', 'x1')} END AS cx, CASE WHEN y > y1 THEN {ny + 1} ELSE {_cell('y', ny, 'y0', 'y1')} END AS cy FROM w, b)"""
+
+
+_PLANE = _plane(_D1, _W1)
 
 
 def _uniform_blocks(k: int) -> str:
-    blocks = uniform_grid(summary.SummaryGrid(np.ones((NX, NY)), np.ones((NX, NY)), np.array([1]), np.array([1]), np.ones(1)), k).layout.blocks().tolist()
-    return "p AS (SELECT * FROM (VALUES " + ", ".join(f"({i}, {a}, {b}, {c}, {d})" for i, (a, b, c, d) in enumerate(blocks)) + ") t(block_id, x1, y1, x2, y2))"
+    """p: blocks of equidistant lines; of the factor pairs the one nearest a square, the larger factor on the longer axis."""
+    pair = f"SELECT d AS k1, {k} // d AS k2 FROM range(1, {k + 1}) t(d) WHERE {k} % d = 0 AND d <= {NX} AND {k} // d <= {NY} ORDER BY abs(d - {k} // d), d < {k} // d LIMIT 1"
+    return f"""f AS ({pair}), p AS (SELECT CAST(a * k2 + b AS INTEGER) AS block_id, CAST(a * {NX} // k1 + 1 AS INTEGER) AS x1, CAST(b * {NY} // k2 + 1 AS INTEGER) AS y1,
+  CAST((a + 1) * {NX} // k1 AS INTEGER) AS x2, CAST((b + 1) * {NY} // k2 AS INTEGER) AS y2 FROM f, range({k}) s(a), range({k}) u(b) WHERE a < k1 AND b < k2)"""
 
 
 _BLOCK_FACTS = """m AS (SELECT block_id, count(rid) AS n, coalesce(sum(size), 0) AS bytes FROM p LEFT JOIN c ON gx BETWEEN x1 AND x2 AND gy BETWEEN y1 AND y2 GROUP BY 1),
@@ -117,7 +122,7 @@ def _plain(make, *columns):
 
 
 query(_D1, "order_span")(_plain(D.order_span))
-query("SELECT count(*) AS n, count(DISTINCT rid) AS ids, min(lo) AS lo, max(hi) AS hi, CAST(sum(size) AS BIGINT) AS size, CAST(sum((epoch_us(hi) - epoch_us(lo)) // 1000000) AS BIGINT) AS span_seconds FROM (SELECT (l_orderkey * 16 + l_linenumber) * 64 + row_number() OVER (PARTITION BY l_orderkey, l_linenumber ORDER BY l_partkey, l_suppkey) AS rid, least(o_orderdate, l_shipdate) AS lo, greatest(o_orderdate, l_shipdate) AS hi, length(o_orderpriority) + 64 AS size FROM lineitem JOIN orders ON l_orderkey = o_orderkey)", "fulfil_span")(
+query(f"SELECT count(*) AS n, count(DISTINCT rid) AS ids, min(lo) AS lo, max(hi) AS hi, CAST(sum(size) AS BIGINT) AS size, CAST(sum((epoch_us(hi) - epoch_us(lo)) // 1000000) AS BIGINT) AS span_seconds FROM ({_D2})", "fulfil_span")(
     lambda spark, sf_dir: R.to_points(D.fulfil_span(spark, sf_dir)).agg(F.count("*").alias("n"), F.count_distinct("rid").alias("ids"), F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.sum("size").alias("size"), F.sum(F.floor((F.col("y") - F.col("x")) / 1_000_000)).alias("span_seconds"))
 )
 _SESSIONS = """SELECT user_id * 100000 + session AS rid, min(ts) AS lo, max(ts) AS hi, CAST(sum(length(props) + 32) AS BIGINT) AS size, count(*) AS n_events FROM (
@@ -140,7 +145,7 @@ query(_shifted(_W3, "2024-01-31"), "event_log_shifted")(_plain(W.event_log_shift
 query(f"""WITH l AS ({_W1}), m AS (SELECT date_trunc('month', submit_ts) AS mo, ntile(10) OVER (ORDER BY count(*) DESC, date_trunc('month', submit_ts)) AS t FROM l GROUP BY 1)
 SELECT qid, q_lo, q_hi, submit_ts, CASE WHEN t = 1 THEN 10.0 ELSE 1.0 END::DOUBLE AS weight, tag FROM l JOIN m ON date_trunc('month', submit_ts) = mo""", "campaign_hot")(_plain(W.campaign_hot))
 query("SELECT p_partkey AS qid, (p_partkey % 100)::DOUBLE * 1000 AS q_lo, (p_partkey % 100)::DOUBLE * 1000 + p_size * 500 AS q_hi, 1.0::DOUBLE AS weight, 'price' AS tag FROM part", "price_log")(_plain(W.price_log))
-query(f"SELECT rid AS qid, lo - size AS q_lo, hi + size AS q_hi, 1.0::DOUBLE AS weight, source AS tag FROM ({_D8}) WHERE rid % 7 = 0", "extent_log")(_plain(W.extent_log))
+query(f"SELECT rid AS qid, lo - size AS q_lo, hi + size AS q_hi, 1.0::DOUBLE AS weight, source AS tag FROM ({_D8})", "extent_log")(_plain(W.extent_log))
 
 
 @query(_PLANE + " SELECT qid, x, y, cx, cy FROM q")
@@ -153,6 +158,51 @@ def cells_order_span(spark, sf_dir):
     return summary.record_cells(_points(spark, sf_dir), _grid(spark, sf_dir))
 
 
+@query(_plane(_D2, _W1) + " SELECT gx, gy, count(*) AS n, CAST(sum(size) AS BIGINT) AS bytes FROM c GROUP BY ALL")
+def cells_fulfil_span_bytes(spark, sf_dir):
+    p = R.to_points(D.fulfil_span(spark, sf_dir))
+    return summary.record_cells(p, gridspec.uniform(p, NX, NY))
+
+
+@query(f"WITH {_uniform_blocks(48)} SELECT * FROM p")
+def uniform_grid_blocks(spark, sf_dir):
+    """Borders of the equidistant baseline, where the number of blocks is no square."""
+    return _block_frame(spark, uniform_grid(_summary(spark, sf_dir), 48).layout)
+
+
+@query(_PLANE + f", {_uniform_blocks(48)} SELECT block_id, count(qid)::DOUBLE AS hits FROM p LEFT JOIN q ON cx >= x1 AND cy <= y2 GROUP BY 1")
+def block_hits(spark, sf_dir):
+    """Queries that meet each block, by joining a layout's blocks to the corner cells."""
+    blocks, corners = _block_frame(spark, uniform_grid(_summary(spark, sf_dir), 48).layout), query_cells(spark, sf_dir)
+    met = blocks.join(corners, (F.col("cx") >= F.col("x1")) & (F.col("cy") <= F.col("y2")), "left")
+    return met.groupBy("block_id").agg(F.coalesce(F.sum("hits"), F.lit(0.0)).alias("hits"))
+
+
+@query(_PLANE + f", {_uniform_blocks(48)}, {{facts}} SELECT block_id, (bytes * hits)::DOUBLE AS cost FROM m JOIN h USING (block_id)".replace("{facts}", _BLOCK_FACTS))
+def byte_cost(spark, sf_dir):
+    """What each block costs in bytes, from the constant-time lookups."""
+    s = _summary(spark, sf_dir)
+    costs = cost.block_costs(uniform_grid(s, 48).layout.blocks(), s, "bytes")
+    return spark.createDataFrame([(i, float(c)) for i, c in enumerate(costs.tolist())], "block_id int, cost double")
+
+
+@query(_PLANE + " SELECT (SELECT count(*) FROM c)::DOUBLE * (SELECT count(*) FROM q) AS scanned, count(*)::DOUBLE AS relevant, (SELECT count(*) FROM c)::DOUBLE * (SELECT count(*) FROM q) - count(*) AS unneeded FROM c JOIN q ON gx <= cx AND gy >= cy")
+def unneeded_single(spark, sf_dir):
+    """Reading without a layout: all records for each query but those outside the plane, and how much of it is for nothing."""
+    s = _summary(spark, sf_dir)
+    none = PLANNERS["single_block"](s).layout
+    outside = float(s.weight[(s.cx < 1) | (s.cy > s.ny)].sum()) * s.total("records")
+    return spark.createDataFrame([(metrics.scanned(none, s, "records") + outside, s.relevant("records"), metrics.unneeded(none, s, "records") + outside)], "scanned double, relevant double, unneeded double")
+
+
+@query(" UNION ALL ".join("SELECT * FROM (" + _PLANE + f", {_uniform_blocks(16)}, {_BLOCK_FACTS} SELECT {m}::DOUBLE AS multiple, CAST(sum(greatest(1, ceil(bytes::DOUBLE / ((SELECT sum(bytes) FROM m)::DOUBLE / 16 * {m}::DOUBLE)))) AS INTEGER) AS parts, sum(greatest(1, ceil(bytes::DOUBLE / ((SELECT sum(bytes) FROM m)::DOUBLE / 16 * {m}::DOUBLE))))::DOUBLE / 16 AS ratio FROM m)" for m in (1.0, 1.5, 2.0, 4.0)))
+def uniform_k_ratio(spark, sf_dir):
+    """Parts against the number aimed at, by the greatest block size."""
+    s = _summary(spark, sf_dir)
+    plans = [(m, uniform_grid(s, 16, max_block=s.total() / 16 * m)) for m in (1.0, 1.5, 2.0, 4.0)]
+    return spark.createDataFrame([(m, p.k_actual, p.k_actual / 16) for m, p in plans], "multiple double, parts int, ratio double")
+
+
 @query(_PLANE + " SELECT cx, cy, count(*)::DOUBLE AS hits FROM q GROUP BY ALL")
 def query_cells(spark, sf_dir):
     return summary.query_cells(W.to_corners(W.order_log(spark, sf_dir)), _grid(spark, sf_dir))
@@ -286,6 +336,22 @@ def pmod_sub_parts(spark, sf_dir):
     return D.order_span(spark, sf_dir).groupBy(sub_part(F.col("rid"), F.lit(4), "pmod").alias("sub")).agg(F.count("*").alias("n"))
 
 
+#: Least block sizes of the planners that keep one, as shares of the whole over K; the others have no such parameter. Blocks of a
+#: grid can't follow the records' triangle, so few grids keep any.
+BOUNDED_BELOW = {"greedy_tree": 0.05, "genetic_tree": 0.05, "random_search": 0.05, "genetic_grid": 0.005, "genetic_grid_dp": 0.005}
+
+
+def _verified(spark, sf_dir, name: str) -> DataFrame:
+    """Guarantees of a layout, by what is stored under it: sizes bounded on both sides where the planner bounds them."""
+    rows, s = D.order_span(spark, sf_dir), _summary(spark, sf_dir)
+    ideal = s.total() / K
+    least, most = BOUNDED_BELOW.get(name, 0.0) * ideal, float("inf") if name == "single_block" else 2 * ideal
+    plan = _plan(s, name, max_block=most, **({"min_block": least} if least else {}))
+    store = Store(spark, scratch(spark, f"verify-{name}"))
+    store.publish(rows, plan, s.grid, summary=s)
+    return spark.createDataFrame([(c, bool(ok)) for c, ok, _ in store.checks(rows, plan.k_target, least, most)], "check_name string, ok boolean")
+
+
 _HIT = f"lo <= TIMESTAMP '{SCAN_TO}' AND hi >= TIMESTAMP '{SCAN_FROM}'"
 for _name in PLANNED:
     query(f"SELECT rid, lo, hi, size FROM ({_D1}) WHERE {_HIT}", f"scan_{_name}")(lambda spark, sf_dir, n=_name: _stored(spark, sf_dir, n).range_scan(SCAN_FROM, SCAN_TO, ["rid", "lo", "hi", "size"]))
@@ -295,9 +361,7 @@ for _name in PLANNED:
     query(f"SELECT count(*) AS n, count(DISTINCT rid) AS ids, CAST(sum(size) AS BIGINT) AS bytes, count(DISTINCT rid) AS homes FROM ({_D1})", f"conserve_{_name}")(
         lambda spark, sf_dir, n=_name: _stored(spark, sf_dir, n).scan_all().agg(F.count("*").alias("n"), F.count_distinct("rid").alias("ids"), F.sum("size").alias("bytes"), F.count_distinct("rid", "part_id").alias("homes"))
     )
-    query("SELECT * FROM (VALUES ('count_bounds', true), ('disjoint_full_cover', true), ('least_size', true), ('mass_conserved', true), ('most_size', true)) t(check_name, ok)", f"verify_{_name}")(
-        lambda spark, sf_dir, n=_name: (lambda s: spark.createDataFrame([(c, bool(ok)) for c, ok, _ in verify(_plan(s, n, max_block=s.total() / K * 2).layout, s, K, 0.0, s.total() / K * 2)], "check_name string, ok boolean"))(_summary(spark, sf_dir))
-    )
+    query("SELECT * FROM (VALUES " + ", ".join(f"('{c}', true)" for c in CHECKS) + ") t(check_name, ok)", f"verify_{_name}")(lambda spark, sf_dir, n=_name: _verified(spark, sf_dir, n))
 
 
 _LOG_JOIN = f"WITH d AS ({_D1}), w AS ({_W1}) SELECT qid, count(*) AS n, CAST(sum(rid) AS BIGINT) AS ids FROM w JOIN d ON lo <= q_hi AND hi >= q_lo GROUP BY 1"
@@ -326,15 +390,9 @@ def overlap_join_layout(spark, sf_dir):
 _D5 = "SELECT o_custkey AS rid, min(o_orderdate) AS lo, max(o_orderdate) AS hi FROM orders GROUP BY 1"
 
 
-@query(f"WITH a AS ({_D5}), b AS (SELECT * FROM ({_D1}) WHERE rid % 50 = 0) SELECT a.rid, count(*) AS n, CAST(sum(b.rid) AS BIGINT) AS others FROM a JOIN b ON a.lo <= b.hi AND a.hi >= b.lo GROUP BY 1")
-def interval_join(spark, sf_dir):
-    a, b = R.to_points(D.customer_span(spark, sf_dir)), _points(spark, sf_dir).where("rid % 50 = 0")
-    return joins.interval_join(a, b, 400 * 86_400e6).groupBy("rid").agg(F.count("*").alias("n"), F.sum("other").alias("others"))
-
-
 @query(f"WITH a AS ({_D5}), b AS ({_D1}) SELECT a.rid, count(*) AS n, CAST(sum(b.rid) AS BIGINT) AS others FROM a JOIN b ON a.lo <= b.hi AND a.hi >= b.lo GROUP BY 1")
-def interval_join_whole(spark, sf_dir):
-    """interval_join with every order span as partner, not one in fifty; running sums, as the pairs grow with the square."""
+def interval_join(spark, sf_dir):
+    """For each customer's span, how many order spans overlap it and the sum of their ids; running sums, as the pairs grow with the square."""
     a, b = R.to_points(D.customer_span(spark, sf_dir)), _points(spark, sf_dir)
     asked = a.select(F.col("rid").alias("qid"), F.col("y").alias("x"), F.col("x").alias("y"))
     n = metrics.relevant_per_query(b, asked).select(F.col("qid").alias("rid"), F.col("relevant").alias("n"))
@@ -350,11 +408,7 @@ def asof_purchase(spark, sf_dir):
 
 
 for _cold in (False, True):
-    query(f"WITH d AS ({_D1}), w AS (SELECT * FROM ({_W1}) WHERE qid % 300 = 0) SELECT rid FROM d WHERE {'NOT ' if _cold else ''}EXISTS (SELECT 1 FROM w WHERE lo <= q_hi AND hi >= q_lo)", "cold_records" if _cold else "touched_records")(
-        lambda spark, sf_dir, c=_cold: joins.touched(_points(spark, sf_dir), _qpoints(spark, sf_dir).where("qid % 300 = 0").select(F.col("y").alias("qx"), F.col("x").alias("qy")), c).select("rid")
-    )
-    # the same with every query of the log
-    query(f"WITH d AS ({_D1}), w AS ({_W1}) SELECT rid FROM d WHERE {'NOT ' if _cold else ''}EXISTS (SELECT 1 FROM w WHERE lo <= q_hi AND hi >= q_lo)", "cold_records_whole" if _cold else "touched_records_whole")(
+    query(f"WITH d AS ({_D1}), w AS ({_W1}) SELECT rid FROM d WHERE {'NOT ' if _cold else ''}EXISTS (SELECT 1 FROM w WHERE lo <= q_hi AND hi >= q_lo)", "cold_records" if _cold else "touched_records")(
         lambda spark, sf_dir, c=_cold: joins.touched(_points(spark, sf_dir), _qpoints(spark, sf_dir).select(F.col("y").alias("qx"), F.col("x").alias("qy")), c).select("rid")
     )
 
@@ -398,6 +452,50 @@ def topk_per_column(spark, sf_dir):
     return g.select("gx", "rid", k.alias("k")).where("k <= 3")
 
 
+@query(_PLANE + f", {_uniform_blocks(16)}, {_BLOCK_FACTS} SELECT block_id, bytes::DOUBLE AS bytes FROM m ORDER BY bytes DESC, block_id LIMIT 5")
+def heaviest_blocks(spark, sf_dir):
+    return _stored(spark, sf_dir, "uniform_grid").descriptor_frame().orderBy(F.desc("bytes"), "block_id").limit(5).select("block_id", "bytes")
+
+
+@query(_PLANE + " SELECT cx, cy, count(*)::DOUBLE AS hits FROM q GROUP BY ALL ORDER BY hits DESC, cx, cy LIMIT 10")
+def hottest_cells(spark, sf_dir):
+    return query_cells(spark, sf_dir).orderBy(F.desc("hits"), "cx", "cy").limit(10)
+
+
+@query(_PLANE + f", {_uniform_blocks(K)}, r AS (SELECT block_id, rid, row_number() OVER (PARTITION BY block_id ORDER BY y - x DESC, rid) AS place FROM c JOIN p ON gx BETWEEN x1 AND x2 AND gy BETWEEN y1 AND y2) SELECT block_id, rid, CAST(place AS INTEGER) AS place FROM r WHERE place <= 3")
+def topk_per_block(spark, sf_dir):
+    """The three longest records of each stored block."""
+    longest = [F.desc(F.unix_micros(F.col("hi").cast("timestamp")) - F.unix_micros(F.col("lo").cast("timestamp"))), F.col("rid")]
+    return _stored(spark, sf_dir, "uniform_grid").top_in_blocks(3, longest).select("block_id", "rid", "place")
+
+
+@query(f"SELECT CAST(o_custkey AS BIGINT) AS o_custkey, rid, CAST(place AS INTEGER) AS place FROM (SELECT o_custkey, d.rid, row_number() OVER (PARTITION BY o_custkey ORDER BY d.hi DESC, d.rid) AS place FROM orders JOIN ({_D1}) d ON o_orderkey = d.rid) WHERE place <= 2")
+def lateral_last_spans(spark, sf_dir):
+    """Each customer's two last order spans, by a lateral subquery; the top two of a customer are cut before they meet."""
+    D.order_span(spark, sf_dir).createOrReplaceTempView("spanplan_order_span")
+    D.table(spark, sf_dir, "orders").createOrReplaceTempView("spanplan_orders")
+    return spark.sql("""SELECT c.o_custkey, t.rid, t.place FROM (SELECT DISTINCT o_custkey FROM spanplan_orders) c,
+      LATERAL (SELECT rid, row_number() OVER (ORDER BY hi DESC, rid) AS place FROM spanplan_orders o JOIN spanplan_order_span s ON o.o_orderkey = s.rid WHERE o.o_custkey = c.o_custkey) t WHERE t.place <= 2""")
+
+
+@query(f"WITH l AS ({_W1}), v AS (SELECT q AS since, CAST(row_number() OVER (ORDER BY q) AS INTEGER) AS layout FROM (SELECT DISTINCT date_trunc('quarter', submit_ts) AS q FROM l)) SELECT layout, count(*) AS n, min(qid) AS first FROM l ASOF JOIN v ON submit_ts >= since GROUP BY 1")
+def asof_layout(spark, sf_dir):
+    """Queries by the layout in force when they were sent, for a schedule that plans anew each quarter."""
+    log = W.order_log(spark, sf_dir)
+    quarters = log.select(F.date_trunc("quarter", "submit_ts").alias("since")).distinct()
+    # one row a quarter: a few hundred at any size
+    quarters = quarters.withColumn("layout", F.row_number().over(Window.orderBy("since")))
+    found = joins.asof_small(log.select("qid", "submit_ts"), quarters, "submit_ts", "since", "layout")
+    return found.groupBy("layout").agg(F.count("*").alias("n"), F.min("qid").alias("first"))
+
+
+@query(f"WITH d AS ({_D1}) SELECT (SELECT count(*) FROM (SELECT rid FROM d WHERE {_HIT} INTERSECT SELECT rid FROM d WHERE n_lines > 3)) AS both, (SELECT count(*) FROM (SELECT rid FROM d WHERE {_HIT} EXCEPT SELECT rid FROM d WHERE n_lines > 3)) AS short")
+def set_intersect_subtract(spark, sf_dir):
+    laid = _stored(spark, sf_dir, "greedy_tree").range_scan(SCAN_FROM, SCAN_TO, ["rid"])
+    many = D.order_span(spark, sf_dir).where("n_lines > 3").select("rid")
+    return laid.intersect(many).agg(F.count("*").alias("both")).crossJoin(laid.subtract(many).agg(F.count("*").alias("short")))
+
+
 @query(f"WITH d AS (SELECT CAST(submit_ts AS DATE) AS day, count(*) AS n FROM ({_W1}) GROUP BY 1) SELECT CAST(day AS VARCHAR) AS day, n, CAST(sum(n) OVER (ORDER BY day RANGE BETWEEN INTERVAL 6 DAY PRECEDING AND CURRENT ROW) AS BIGINT) AS week FROM d")
 def rolling_load(spark, sf_dir):
     d = W.order_log(spark, sf_dir).groupBy(F.to_date("submit_ts").alias("day")).agg(F.count("*").alias("n"))
@@ -472,6 +570,24 @@ def exp_k_sweep(spark, sf_dir):
     return E.frame(spark, E.parts_sweep(E.summary_of(spark, sf_dir, "fulfil"), (4, 16, 64, 256, 512, 2048)), metrics.MEASURES)
 
 
+@query()
+def exp_time_sweep(spark, sf_dir):
+    """Planning seconds by number of parts, the axis program in its three forms beside the planners."""
+    return E.frame(spark, E.time_sweep(E.summary_of(spark, sf_dir, "fulfil")), "planner string, k_target int, seconds double")
+
+
+@query()
+def exp_skew(spark, sf_dir):
+    """How uneven blocks are under each planner, with and without a greatest size."""
+    return E.frame(spark, E.skew_sweep(E.summary_of(spark, sf_dir, "order_shifted")), "planner string, k_target int, most double, max_over_mean double, below_least double")
+
+
+@query()
+def exp_physical(spark, sf_dir):
+    """Files, bytes and seconds of range scans of stored layouts, of one part, and of files sorted by their beginning."""
+    return E.frame(spark, E.physical(spark, sf_dir), "layout string, length_days int, files long, bytes long, rows long, seconds double")
+
+
 @query()
 def exp_awareness(spark, sf_dir):
     return E.frame(spark, E.awareness(E.summary_of(spark, sf_dir, "order_shifted")), metrics.MEASURES)
@@ -495,7 +611,7 @@ def exp_bounds(spark, sf_dir):
 
 @query()
 def exp_least_most(spark, sf_dir):
-    return E.frame(spark, E.least_most_sweep(E.summary_of(spark, sf_dir, "order_shifted", 300, 125)), "least double, most double, cost double, k_actual int")
+    return E.frame(spark, E.least_most_sweep(E.summary_of(spark, sf_dir, "order_shifted")), "least double, most double, cost double, k_actual int")
 
 
 @query()
@@ -505,24 +621,24 @@ def exp_genetic_settings(spark, sf_dir):
 
 @query()
 def exp_crossover(spark, sf_dir):
-    return E.frame(spark, E.crossover_policies(_summary(spark, sf_dir), 36, generations=30), "policy string, seed int, cost double")
+    return E.frame(spark, E.crossover_policies(E.summary_of(spark, sf_dir, "order"), 36), "policy string, seed int, cost double")
 
 
 @query()
 def exp_shifting(spark, sf_dir):
-    return E.frame(spark, E.shifting(spark, sf_dir, 32, 300, 125), "planned_on string, reduction double")
+    return E.frame(spark, E.shifting(spark, sf_dir, 32, 1200, 500), "planned_on string, reduction double")
 
 
 @query()
 def exp_without_summaries(spark, sf_dir):
-    return E.frame(spark, E.without_summaries(spark, sf_dir, 2), "counter string, seconds double")
+    return E.frame(spark, E.without_summaries(spark, sf_dir), "counter string, seconds double")
 
 
 @query()
 def plan_portfolio(spark, sf_dir):
     from .plans.planners.portfolio import portfolio
 
-    return portfolio(spark, _summary(spark, sf_dir), [*E.AWARE, "kd_median"], [8, 16, 64]).drop("layout")
+    return portfolio(spark, E.summary_of(spark, sf_dir, "order"), [*E.AWARE, "kd_median"], [8, 16, 64]).drop("layout")
 
 
 @query()
@@ -566,21 +682,14 @@ def range_statistics(spark, sf_dir):
     return _stored(spark, sf_dir, "greedy_tree").range_aggregate(SCAN_FROM, SCAN_TO, [], aggs)
 
 
-@query(f"""WITH d AS (SELECT *, epoch_us(lo)::DOUBLE AS x, epoch_us(hi)::DOUBLE AS y FROM ({_D1})), b AS (SELECT min(x) AS a, max(y) AS z FROM d),
-q AS (SELECT i AS qid, a + (i // 25 + 0.5::DOUBLE) * ((z - a) / 40) - (i % 25) * ((z - a) / 24 / 2) AS s, a + (i // 25 + 0.5::DOUBLE) * ((z - a) / 40) + (i % 25) * ((z - a) / 24 / 2) AS e FROM range(1000) r(i), b)
-SELECT qid, (SELECT count(*) FROM d WHERE x <= e AND y >= s) AS relevant FROM q""")
-def ladder_relevant(spark, sf_dir):
-    """Records that overlap each query of a lattice of centres and widths."""
-    p = _points(spark, sf_dir)
-    x0, _, _, y1 = gridspec.domain(p)
-    log = W.ladder(spark, float(x0), float(y1)).where("qid < 1000").select("qid", F.col("q_hi").alias("x"), F.col("q_lo").alias("y"))
-    return metrics.relevant_per_query(p, log).select("qid", "relevant")
+_LADDER = f"""WITH d AS (SELECT *, epoch_us(lo)::DOUBLE AS x, epoch_us(hi)::DOUBLE AS y FROM ({_D1})), b AS (SELECT min(x) AS a, max(y) AS z FROM d),
+q AS (SELECT i AS qid, a + (i // 25 + 0.5::DOUBLE) * ((z - a) / 40) - (i % 25) * ((z - a) / 24 / 2) AS s, a + (i // 25 + 0.5::DOUBLE) * ((z - a) / 40) + (i % 25) * ((z - a) / 24 / 2) AS e FROM range(1000) r(i), b
+  UNION ALL SELECT unnest([1000, 1001, 1002, 1003, 1004]), unnest([a - (z - a), a - (z - a), z, z + (z - a) / 2, a - (z - a)]), unnest([a - (z - a) / 2, a, z + (z - a), z + (z - a), z + (z - a)]) FROM b)"""
 
 
-@query(_S["ladder_relevant"] + """ UNION ALL SELECT i, (SELECT count(*) FROM d WHERE x <= e AND y >= s) FROM (
-  SELECT unnest([1000, 1001, 1002, 1003, 1004]) AS i, unnest([a - (z - a), a - (z - a), z, z + (z - a) / 2, a - (z - a)]) AS s, unnest([a - (z - a) / 2, a, z + (z - a), z + (z - a), z + (z - a)]) AS e FROM b)""")
-def ladder_relevant_whole(spark, sf_dir):
-    """ladder_relevant with the queries outside the domain as well."""
+@query(_LADDER + " SELECT qid, (SELECT count(*) FROM d WHERE x <= e AND y >= s) AS relevant FROM q")
+def ladder_relevant(spark, sf_dir):
+    """Records that overlap each query of a lattice of centres and widths, and of the queries outside the domain."""
     p = _points(spark, sf_dir)
     x0, _, _, y1 = gridspec.domain(p)
     log = W.ladder(spark, float(x0), float(y1)).select("qid", F.col("q_hi").alias("x"), F.col("q_lo").alias("y"))
@@ -671,6 +780,23 @@ def staged_relayout(spark, sf_dir):
     return store.scan_all().agg(F.count("*").alias("n"), F.count_distinct("rid").alias("ids"), F.sum("size").alias("bytes"))
 
 
+@query(f"SELECT count(*) AS n, count(DISTINCT rid) AS ids, CAST(sum(size) AS BIGINT) AS bytes, 0::BIGINT AS waiting FROM ({_D1})")
+def mixed_staging(spark, sf_dir):
+    """A third of the rows stored, a third staged in a batch, a third as two micro-batches of a stream (one comes twice); all under a new plan."""
+    from .streaming.sessions import staging_sink
+
+    rows, s = D.order_span(spark, sf_dir), _summary(spark, sf_dir)
+    store = Store(spark, scratch(spark, "mixed"))
+    store.publish(rows.where("rid % 3 = 0"), _plan(s, "uniform_grid"), s.grid, summary=s)
+    store.stage(rows.where("rid % 3 = 1"))
+    sink = staging_sink(store)
+    for batch, at in ((0, 0), (0, 0), (1, 1)):
+        sink(rows.where(f"rid % 3 = 2 AND (rid div 3) % 2 = {at}"), batch)
+    store.relayout(_plan(s, "greedy_tree"), s.grid, s)
+    sink(rows.where("rid % 3 = 2 AND (rid div 3) % 2 = 1"), 1)
+    return store.scan_all().agg(F.count("*").alias("n"), F.count_distinct("rid").alias("ids"), F.sum("size").alias("bytes"), F.lit(len(store.waiting())).cast("long").alias("waiting"))
+
+
 @query(f"SELECT count(*) AS n, count(DISTINCT rid) AS ids FROM ({_D1})")
 def appended(spark, sf_dir):
     rows, s = D.order_span(spark, sf_dir), _summary(spark, sf_dir)

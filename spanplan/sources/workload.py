@@ -22,7 +22,7 @@ def figure_queries(spark: SparkSession) -> DataFrame:
 
 
 def order_log(spark: SparkSession, sf_dir: str) -> DataFrame:
-    o = table(spark, sf_dir, "orders").where("o_orderkey % 5 = 0").withColumnRenamed("o_orderkey", "qid")
+    o = table(spark, sf_dir, "orders").withColumnRenamed("o_orderkey", "qid")
     days = F.coalesce(*(F.when(F.substring("o_orderpriority", 1, 1) == k, F.lit(d)) for k, d in DAYS_BY_PRIORITY.items()))
     hi = F.col("o_orderdate") - F.make_dt_interval(F.pmod("o_custkey", F.lit(30)).cast("int"))
     o = o.withColumn("_hi", hi).withColumn("_days", days)
@@ -83,7 +83,7 @@ def price_log(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def extent_log(spark: SparkSession, sf_dir: str) -> DataFrame:
-    d = doc_extent(spark, sf_dir).where("rid % 7 = 0")
+    d = doc_extent(spark, sf_dir)
     return d.select(F.col("rid").alias("qid"), (F.col("lo") - F.col("size")).alias("q_lo"), (F.col("hi") + F.col("size")).alias("q_hi"), F.lit(1.0).alias("weight"), F.col("source").alias("tag"))
 
 

@@ -54,17 +54,17 @@ def test_whole_logs_and_partners(spark, sf):
     d, w = datasets.order_span(spark, sf).toPandas(), workload.order_log(spark, sf).toPandas()
     lo, hi, rid = days(d.lo), days(d.hi), d.rid.to_numpy()
     met = ((lo[:, None] <= days(w.q_hi)) & (hi[:, None] >= days(w.q_lo))).any(1)
-    assert sorted(r.rid for r in q["touched_records_whole"](spark, sf).collect()) == sorted(rid[met].tolist())
-    assert sorted(r.rid for r in q["cold_records_whole"](spark, sf).collect()) == sorted(rid[~met].tolist())
+    assert sorted(r.rid for r in q["touched_records"](spark, sf).collect()) == sorted(rid[met].tolist())
+    assert sorted(r.rid for r in q["cold_records"](spark, sf).collect()) == sorted(rid[~met].tolist())
 
     c = datasets.customer_span(spark, sf).toPandas()
     pairs = (days(c.lo)[:, None] <= hi) & (days(c.hi)[:, None] >= lo)
     want = {int(k): (int(p.sum()), int(rid[p].sum())) for k, p in zip(c.rid, pairs, strict=True) if p.any()}
-    assert {r.rid: (r.n, r.others) for r in q["interval_join_whole"](spark, sf).collect()} == want
+    assert {r.rid: (r.n, r.others) for r in q["interval_join"](spark, sf).collect()} == want
 
     ladder = workload.ladder(spark, float(lo.min()), float(hi.max())).toPandas()
     want = {int(r.qid): int(((lo <= r.q_hi) & (hi >= r.q_lo)).sum()) for r in ladder.itertuples()}
-    got = {r.qid: r.relevant for r in q["ladder_relevant_whole"](spark, sf).collect()}
+    got = {r.qid: r.relevant for r in q["ladder_relevant"](spark, sf).collect()}
     assert len(got) == 1005 and got == want
 
 
@@ -81,3 +81,51 @@ def test_experiments_are_registered_whole(monkeypatch):
     assert not any({"generations", "population"} & set(kw) for calls in seen.values() for _, _, kw in calls)
     assert {512, 2048} <= set(seen["parts_sweep"][0][1][0])
     assert [kw["planner"] for _, _, kw in seen["selectivity_curve"]] == list(experiments.AWARE) == list(seen["scale_sweep"][0][2]["planners"])
+
+
+def test_costs_of_planned_layouts_by_sql(spark, sf, duck):
+    """Each planner's blocks, handed to SQL over the raw tables: what the log scans, needs and saves is what the measures say."""
+    from spanplan.plans import metrics
+    from spanplan.plans.planners import PLANNERS
+
+    s = experiments.summary_of(spark, sf, "fulfil", registry.NX, registry.NY)
+    plane = registry._plane(registry._D2, registry._shifted(registry._W1, "2001-11-05"))
+    for name in registry.PLANNED:
+        p = PLANNERS[name](s, 16, objective="records")
+        blocks = ", ".join(f"({i}, {a}, {b}, {c}, {d})" for i, (a, b, c, d) in enumerate(p.layout.blocks().tolist()))
+        sql = f"""{plane}, p AS (SELECT * FROM (VALUES {blocks}) t(block_id, x1, y1, x2, y2)), {registry._BLOCK_FACTS}
+          SELECT (SELECT sum(n * hits) FROM m JOIN h USING (block_id)), (SELECT count(*) FROM c JOIN q ON gx <= cx AND gy >= cy), (SELECT count(*) FROM c) * (SELECT count(*) FROM q)"""
+        scanned, relevant, whole = map(float, duck.sql(sql).fetchall()[0])
+        row = metrics.measure(p, s, None, "records")
+        assert row[3] == scanned and row[4] == relevant and row[5] == scanned - relevant, name
+        assert row[6] == pytest.approx(1 - (scanned - relevant) / (whole - relevant)) and row[7] == pytest.approx(1 - scanned / whole)
+
+
+@pytest.mark.parametrize("run_rows", [1, 7, 100, 1 << 20])
+@pytest.mark.parametrize("how", ["sum", "min"])
+def test_running_by_quantile_runs(spark, run_rows, how):
+    import numpy as np
+
+    from spanplan.plans.metrics import running
+
+    rng = np.random.default_rng(6)
+    # most values in a narrow band, some far out
+    at = sorted({float(x) for x in np.concatenate([rng.normal(0, 1e-3, 150), rng.normal(0, 1e6, 40), [0.0]])})
+    v = {x: int(rng.integers(-9, 9)) for x in at}
+    asked = sorted({*rng.choice(at, 40).tolist(), -1e9, 1e9, 0.5})
+    fold = {"sum": sum, "min": min}[how]
+    frames = spark.createDataFrame(list(v.items()), "at double, v long"), spark.createDataFrame([(x,) for x in asked], "at double")
+    for inclusive in (True, False):
+        got = {r.at: r.upto for r in running(*frames, how, inclusive, run_rows).collect()}
+        want = {a: [v[x] for x in at if x < a or (inclusive and x == a)] for a in asked}
+        assert got == {a: fold(w) if w else None for a, w in want.items()}
+    empty = running(frames[0].limit(0), frames[1], how, True, run_rows)
+    assert {r.upto for r in empty.collect()} == {None}
+
+
+def test_physical_reads(spark, sf):
+    """A planned layout opens fewer bytes for the log's queries than one part or sorted files, and all give the same rows."""
+    got = {(r[0], r[1]): r for r in experiments.physical(spark, sf, k=16, lengths=(1, 365), asked=2, planners=("greedy_tree", "single_block"))}
+    for days in (1, 365):
+        assert len({got[name, days][4] for name in ("greedy_tree", "single_block", "sorted_by_lo")}) == 1
+        assert got["greedy_tree", days][3] < got["single_block", days][3]

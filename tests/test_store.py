@@ -1,11 +1,12 @@
 """Stores: scans equal plain filters, publishing is all or nothing, and bad rows are quarantined."""
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from spanplan import experiments
 from spanplan.functions import ranges as R
-from spanplan.operators.store import Store
+from spanplan.operators.store import Store, Version
 from spanplan.plans.planners import PLANNERS
 from spanplan.sources import datasets, workload
 
@@ -282,3 +283,27 @@ def test_what_a_scan_opens(made):
     _, store = made
     part, whole = store.observed("1998-03-01 00:00:00", "1998-03-10 00:00:00"), store.observed("1900-01-01 00:00:00", "2100-01-01 00:00:00")
     assert 0 < part["files"] < whole["files"] and 0 < part["bytes"] < whole["bytes"] and part["rows"] < whole["rows"] == store.scan_all().count()
+
+
+def test_checks_see_what_is_stored(spark, tmp_path):
+    """Each check fails on a store that breaks it."""
+    rows = small(spark, range(60))
+    plan, s = planned(spark, rows)
+    total = s.total()
+
+    def wrong(store, source, k=4, least=0.0, most=float("inf")):
+        return {c for c, ok, _ in store.checks(source, k, least, most) if not ok}
+
+    store = Store(spark, str(tmp_path / "a"))
+    store.publish(rows, plan, s.grid, summary=s)
+    assert wrong(store, rows) == set()
+    assert wrong(store, rows, least=total) == {"least_size"} and wrong(store, rows, most=1.0) == {"most_size"} and wrong(store, rows, k=1) == {"count_bounds"}
+    store.append(rows.limit(1))
+    assert wrong(store, rows) == {"mass_conserved", "whole_once"}
+    other = Store(spark, str(tmp_path / "b"))
+    other.publish(rows, plan, s.grid, summary=s)
+    v = other.current()
+    other._write(rows, v.name, planned(spark, rows, 3)[0].layout, v.grid, np.ones(3, dtype=int), v.spec)
+    written = next(p for p in (tmp_path / "b" / "active" / f"layout_id={v.name}").iterdir() if str(p) not in v.data)
+    other._commit(lambda old: Version(**{**old.__dict__, "data": [str(written)]}))
+    assert "in_place" in wrong(other, rows)

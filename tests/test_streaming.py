@@ -79,3 +79,28 @@ def test_sampled_and_exact_summaries_agree(spark, sf):
     s, t = (experiments.summary_of(spark, sf, "order", 24, 10, h) for h in ("dominance", "euler"))
     b = experiments.uniform_grid(s, 16).layout.blocks().T
     assert s.hits(*b).tolist() == pytest.approx(t.hits(*b).tolist())
+
+
+def test_late_events_wait_for_the_next_batch(spark):
+    rows = [(1, 1, "2024-01-01 00:00:00"), (2, 1, "2024-01-01 02:00:00"), (3, 1, "2024-01-03 00:00:00"), (4, 2, "2024-01-01 00:00:00"), (5, 1, "2024-01-03 01:00:00")]
+    events = spark.createDataFrame(rows, "event_id long, user_id long, t string").selectExpr("event_id", "user_id", "CAST(t AS timestamp_ntz) AS ts", "'view' AS event_type", "1.0D AS value", "'{}' AS props")
+    closed = sessions(events.where("event_id <= 2")).select("user_id", "lo", "hi")
+    from spanplan.streaming.sessions import late_events
+
+    late = late_events(events, closed)
+    assert sorted((r.user_id, str(r.lo), r.n_events) for r in late.collect()) == [(1, "2024-01-03 00:00:00", 2), (2, "2024-01-01 00:00:00", 1)]
+
+
+def test_a_stream_of_queries_reports_drift(spark, sf, tmp_path):
+    from spanplan.plans import summary
+    from spanplan.streaming.sessions import drift_monitor
+
+    grid = gridspec.uniform(R.to_points(datasets.order_span(spark, sf)), 30, 20)
+    old = workload.order_log(spark, sf)
+    planned = {(r.cx, r.cy): r.hits for r in summary.query_cells(workload.to_corners(old), grid).collect()}
+    for name, log, moved in (("same", old, False), ("other", workload.order_log_shifted(spark, sf), True)):
+        log.write.parquet(str(tmp_path / name))
+        heard = []
+        stream = spark.readStream.schema(log.schema).parquet(str(tmp_path / name))
+        drift_monitor(stream, planned, grid, 0.3, heard.append, str(tmp_path / f"{name}-offsets"), f"drift_{name}").awaitTermination()
+        assert bool(heard) == moved
