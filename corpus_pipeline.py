@@ -12,9 +12,10 @@ ORACLE_SQL = None
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rejects documents whose score is below one half."""
-    stats = keep(quality.document_statistics(docs), "stats")
-    return quality.keep_good(docs, quality.train(stats, table(spark, sf_dir, "labels")))
+    """Rejects documents whose score is below one half; null and empty texts have a score like any other. No rows give no rows."""
+    labels = table(spark, sf_dir, "labels")
+    stats = keep(quality.document_statistics(quality.labelled(docs, labels)), "stats")
+    return quality.keep_good(docs, quality.train(stats, labels))
 
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -30,21 +31,25 @@ def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 
 def pii_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Personal values become pseudonyms; n_chars follows the text."""
+    """Personal values become pseudonyms; n_chars follows the text, and both stay null where the text is."""
     columns = docs.columns
     out = pii.pseudonymise(docs, pii.key_of(spark))
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)).select(columns)
 
 
 def mixture_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document as often as the mix takes its first word, not at all or up to three times, written in the mixed order."""
+    """Each document as often as the mix takes its first word, not at all or up to three times, written in the mixed order.
+
+    Documents without words are in no block, so they go. Documents stay whole here: the words that op9 takes of one at a block's
+    edge are rounded to all or none. Null ids and sources, and repeated rows, are documents like any other.
+    """
     mixed = mixture.mix(docs)
     copies = mixed.withColumn("_slot", F.explode("slots"))
     return copies.repartitionByRange("_slot").sortWithinPartitions("_slot", "doc_id").select(docs.columns)
 
 
 def piece_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Piece ids of each text, and the text decoded from them."""
+    """Piece ids of each text, and the text decoded from them; a null text stays null and has none."""
     return pieces.encode_pieces(docs, pieces.model_path())
 
 

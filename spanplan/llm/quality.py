@@ -140,6 +140,14 @@ def fold(doc_id: str = "doc_id"):
     return F.pmod(F.crc32(F.col(doc_id).cast("string").cast("binary")), F.lit(3))
 
 
+def labelled(docs: DataFrame, labels: DataFrame, most: int = MAX_LABELLED) -> DataFrame:
+    """The rows of docs that train() reads: those of its at most `most` ids, which meet the documents by broadcast."""
+    known = labels.where("quality in (0, 1)").select(F.col("doc_id").cast("long").alias("_id"), "quality").where(fold("_id") != 1)
+    own = docs.select(F.col("doc_id").cast("long").alias("_own")).join(known, F.col("_own") == F.col("_id"))
+    ids = keep(own.orderBy(F.xxhash64("_id"), "_id", "quality").limit(most).select("_id").distinct(), "labelled")
+    return docs.join(F.broadcast(ids), docs.doc_id.cast("long") == F.col("_id"), "left_semi")
+
+
 def train(stats: DataFrame, labels: DataFrame, most: int = MAX_LABELLED, **shrink) -> Discriminant:
     """Fits on labelled rows outside the held-out fold: all, or the `most` with the smallest hash of doc_id."""
     known = labels.where("quality in (0, 1)").select(F.col("doc_id").cast("long"), F.col("quality").cast("int"))
@@ -181,5 +189,10 @@ def keep_good(docs: DataFrame, model: Discriminant, least: float = 0.5) -> DataF
 
 
 def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Scores of documents by a discriminant fitted on labels outside the held-out fold.
+
+    One row for each row; null and empty texts have the statistics of an empty one; a null id is not held out. Repeated rows have equal
+    scores. Without labels all scores are 0.5; no rows give no rows.
+    """
     stats = keep(document_statistics(table(spark, sf_dir, "documents")), "stats")
     return score_documents(stats, train(stats, table(spark, sf_dir, "labels")))

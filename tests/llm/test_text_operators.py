@@ -139,6 +139,65 @@ def test_held_out_accuracy(spark):
     assert (held.predicted == held.quality).mean() > 0.97
 
 
+def _plain_statistics(text):
+    """The statistics of a text, counted letter by letter."""
+    raw = (text or "").encode()
+    chars = [chr(b) for b in raw if b < 128]
+    words = [w for w in re.split(rb"[\x09-\x0d\x20]+", raw) if w]
+    lines = [x for x in raw.split(b"\n") if x.strip()]
+    n, m = len(raw), len(words)
+    marks = ".,;:?!'\"()-"
+
+    def share(k, of, usual, weight):
+        p = (k + weight * quality.USUAL[usual]) / (of + weight)
+        return np.log(p / (1 - p))
+
+    distinct = {w: words.count(w) for w in set(words)}
+    kinds = {
+        "lower": sum(c.islower() for c in chars), "upper": sum(c.isupper() for c in chars), "digit": sum(c.isdigit() for c in chars), "space": chars.count(" "), "line": chars.count("\n"),
+        "mark": sum(c in marks for c in chars), "other": sum(not c.isalnum() and not c.isspace() and c not in marks for c in chars), "beyond": n - len(chars),
+    }
+    out = [np.log(1 + max(m, 40)), np.log(1 + (sum(map(len, words)) + 40 * 6.2) / (m + 40)), np.log(1 + (sum((len(w) - 6.2) ** 2 for w in words) + 400) / (m + 40))]
+    out += [share(k, n, name, 200) for name, k in kinds.items()]
+    out += [share(len(distinct), m, "distinct", 40), share(sum(a == b for a, b in zip(words, words[1:])), max(m - 1, 0), "stuck", 40), share(max(distinct.values(), default=0), m, "commonest", 40)]
+    out += [share(len(set(lines)), len(lines), "lines", 5), np.log(1 + (m + 200) / (len(lines) + 5))]
+    return [*out, share(sum(w.isupper() for w in words), m, "capitals", 40), share(sum(not w.isalpha() for w in words), m, "marked", 40)]
+
+
+def _plain_scores(rows, labels):
+    """{doc_id: score} by densities of the two classes, written out. rows: (doc_id, text)."""
+    x = {i: np.array(_plain_statistics(t)) for i, t in rows}
+    used = [(x[i], y) for i, y in labels if i in x and zlib.crc32(str(i).encode()) % 3 != 1]
+    y, z = np.array([k for _, k in used]), np.array([v for v, _ in used])
+    mean, scale = z.mean(0), np.where(z.std(0) > 1e-9, z.std(0), 1)
+    z, d = (z - mean) / scale, z.shape[1]
+    pooled = sum(np.cov(z[y == k].T, bias=True) * (y == k).sum() for k in (0, 1)) / len(z)
+    log = []
+    for k in (0, 1):
+        mu, cov = z[y == k].mean(0), 0.9 * np.cov(z[y == k].T, bias=True) + 0.1 * pooled
+        cov = 0.98 * cov + 0.02 * np.trace(cov) / d * np.eye(d)
+        prior = np.log(((y == k).sum() + 0.5) / (len(z) + 1))
+        far = {i: (v - mean) / scale - mu for i, v in x.items()}
+        log.append({i: prior - 0.5 * (np.linalg.slogdet(cov)[1] + v @ np.linalg.solve(cov, v)) for i, v in far.items()})
+    return {i: 1 / (1 + np.exp(-np.clip(log[1][i] - log[0][i], -700, 700))) for i in x}
+
+
+def test_statistics_are_the_plain_ones():
+    texts = [None, "", " ", "one", "One two\nTWO two ,;x 1234 \x85 é漢字\u2028z\n\n \nONE", "a b " * 300 + "\t\x0b\x0c", *(t for _, t, *_ in hard_rows())]
+    for t in texts:
+        assert quality.statistics((t or "").encode()) == pytest.approx(_plain_statistics(t), abs=1e-9)
+
+
+def test_scores_of_whole_documents(spark, sf):
+    rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    labels = [(r.doc_id, r.quality) for r in spark.read.parquet(f"{sf}/labels.parquet").collect()]
+    want = _plain_scores(rows, labels)
+    got = {r.doc_id: r for r in quality.op3_quality(spark, sf).collect()}
+    assert got.keys() == want.keys()
+    for i, r in got.items():
+        assert r.score == pytest.approx(want[i], abs=1e-6) and r.predicted == (r.score >= 0.5) and r.held_out == (zlib.crc32(str(i).encode()) % 3 == 1)
+
+
 def test_quality_of_hard_rows(spark, docs, none):
     labels = spark.createDataFrame([(1, 1, 0), (10, 0, None), (101, 1, 0), (None, 1, 1), (102, None, 0)], "doc_id long, quality int, toxic int")
     stats = quality.document_statistics(docs)
@@ -214,7 +273,8 @@ def test_targets():
 
 def test_schedule_is_even(spark):
     shares = [0.5, 0.3, 0.2]
-    rows = mixture.ranked_schedule(spark, shares, 3000).orderBy("slot").collect()
+    rows = mixture.schedule(spark, [1500, 900, 600]).orderBy("slot").collect()
+    assert [sum(r.source_no == k for r in rows) for k in range(3)] == [1500, 900, 600] and mixture.schedule(spark, []).count() == 0
     assert [r.slot for r in rows] == list(range(3000))
     for k, share in enumerate(shares):
         ranks = [r["rank"] for r in rows if r.source_no == k]

@@ -178,11 +178,76 @@ def test_pipeline(spark, sf):
     assert sorted(map(str, out.select("doc_id", "piece_ids").collect())) == sorted(map(str, docs.select("doc_id", "piece_ids").collect()))
 
 
+HARD = "doc_id long, text string, lang string, source string, n_chars long"
+
+
+def hard_documents():
+    long = "word " * 30_000
+    return [(1, None, None, None, None), (None, "no id at all but some text", "en", "a", 5), (2, "", "", "", 0), (3, long, "en", "a", 1), (3, long, "en", "a", 1), (4, "plain words here " * 9, "en", None, 3), (None, "plain words here " * 9, "en", None, 3), (3, "another text of that id", "en", "b", 2)]
+
+
 @pytest.mark.parametrize("stage", [s for s in corpus_pipeline.STAGES], ids=lambda s: s[0])
 def test_stages_take_hard_rows(spark, sf, stage):
-    long = "word " * 30_000
-    rows = [(1, None, None, None, None), (None, "no id at all but some text", "en", "a", 5), (2, "", "", "", 0), (3, long, "en", "a", 1), (3, long, "en", "a", 1), (4, "plain words here " * 9, "en", None, 3)]
-    schema = "doc_id long, text string, lang string, source string, n_chars long"
-    wide = spark.createDataFrame(rows, schema).selectExpr("*", "1 AS size", "2 AS score", "3 AS band", "4 AS taken", "5 AS unit", "6 AS component_id", "'x' AS piece_ids")
-    assert stage[1](spark, wide, sf).count() >= 0
-    assert stage[1](spark, spark.createDataFrame([], schema), sf).count() == 0
+    from collections import Counter
+
+    name, run = stage
+    extra = ["1 AS size", "2 AS score", "3 AS band", "4 AS taken", "5 AS unit", "6 AS component_id", "7 AS row", "8 AS slots", "'x' AS piece_ids", "'y' AS text_key", "false AS stays"]
+    given = hard_documents()
+    wide = spark.createDataFrame(given, HARD).selectExpr("*", *extra)
+    out = run(spark, wide, sf)
+    got = Counter((r.doc_id, r.text, r.source) for r in out.collect())
+    had = Counter((i, t, s) for i, t, _, s, _ in given)
+    if name == "quality":
+        assert out.columns == wide.columns and got <= had and got.total() >= 1
+        # rows of one text share their fate
+        assert all((t is None or any(k[1] == t for k in got)) == (got[i, t, s] == had[i, t, s]) for i, t, s in had if t is not None and any(k[1] == t for k in got))
+    elif name == "near_duplicates":
+        assert out.columns == wide.columns and got == Counter({k: 1 for k in had if k != (None, "plain words here " * 9, None)})
+    elif name == "pii":
+        assert out.columns == wide.columns and got == had
+        assert {r.n_chars for r in out.where("text IS NULL").collect()} == {None} and {r.n_chars for r in out.where("text = ''").collect()} == {0}
+    elif name == "mixture":
+        assert out.columns == wide.columns and all(k in had and 1 <= n <= 3 * had[k] and (k[1] or "").split() for k, n in got.items())
+    else:
+        assert got == had and {len(r.piece_ids or ()) for r in out.where("text IS NULL OR text = ''").collect()} == {0}
+    assert run(spark, spark.createDataFrame([], HARD), sf).count() == 0
+
+
+def test_pipeline_by_plain_code(spark, sf):
+    """The whole run against each stage written plainly: scores, word sets, one pattern's hits, words in order, and the library's pieces."""
+    import regex
+    import sentencepiece
+    from test_text_operators import _brute_components, _plain_pseudonym, _plain_scores
+
+    from spanplan.llm import mixture, pieces, pii
+
+    rows = {r.doc_id: r for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    labels = [(r.doc_id, r.quality) for r in spark.read.parquet(f"{sf}/labels.parquet").collect()]
+    score = _plain_scores([(i, r.text) for i, r in rows.items()], labels)
+    good = {i: r for i, r in rows.items() if score[i] >= 0.5}
+    groups = _brute_components([(i, r.text) for i, r in good.items()], 5, 80)
+    left = {i: r for i, r in good.items() if groups[i][1] == i}
+    pattern = regex.compile(pii.PATTERN)
+    texts = {i: r.text if r.text is None else pattern.sub(lambda m: _plain_pseudonym(m[0], pii.DEMO_KEY), r.text) for i, r in left.items()}
+    # the mix: sources by code point, documents of a source by the hash of id and size, a word a block (all sources are small here)
+    size = {i: len([w for w in regex.split(rb"[\x20\x09-\x0D]+", (t or "").encode()) if w]) for i, t in texts.items()}
+    frame = spark.createDataFrame([(i, n) for i, n in size.items()], "doc_id long, size long")
+    key = {r.doc_id: r.k for r in frame.select("doc_id", F.xxhash64(F.lit(17), "doc_id", "size", F.lit(None).cast("long")).alias("k")).collect()}
+    sources = sorted({r.source for r in left.values()}, key=lambda s: (s is None, (s or "").encode()))
+    per = [sum(size[i] for i, r in left.items() if r.source == s) for s in sources]
+    assert max(per) <= mixture.LEAST_BLOCKS
+    used = [min(round(t), 3 * n) for t, n in zip(mixture.capped_targets(per, [(1, 2, 3)[k % 3] for k in range(len(per))]), per)]
+    want = {}
+    for s, n, u in zip(sources, per, used):
+        cells = -(-sum(r.source == s for r in left.values()) // 200)
+        at = 0
+        for i in sorted((i for i, r in left.items() if r.source == s), key=lambda i: (key[i] % cells, key[i], i)):
+            if size[i]:
+                want[i] = u // n + (at < u % n)
+                at += size[i]
+    out = corpus_pipeline.run(spark, sf).collect()
+    assert {i: sum(r.doc_id == i for r in out) for i in {r.doc_id for r in out}} == {i: n for i, n in want.items() if n}
+    library = sentencepiece.SentencePieceProcessor(model_file=pieces.model_path())
+    for r in out:
+        ids = library.encode(texts[r.doc_id])
+        assert list(r.piece_ids) == ids and r.text == library.decode(ids)
