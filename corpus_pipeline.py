@@ -24,10 +24,15 @@ def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     Texts without words are in no group. Rows of one id and text are one; rows of one id and different texts are documents each,
     and so are rows without an id.
     """
-    found = setsketch.near_duplicates(docs).groupBy("doc_id", "text_key").agg(F.max("stays").alias("stays"))
-    gone = keep(found.where("NOT stays").select(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key")), "gone")
-    left = docs.join(gone.hint("merge"), docs.doc_id.cast("long").eqNullSafe(F.col("_id")) & (setsketch.text_key() == F.col("_key")), "left_anti")
-    return left.dropDuplicates(["doc_id", "text"])
+
+    def key(digest):
+        return F.concat_ws("|", F.coalesce(F.col("doc_id").cast("long").cast("string"), F.lit("none")), digest).alias("_stage_key")
+
+    found = setsketch.near_duplicates(docs).select(key(F.col("text_key")), "stays").groupBy("_stage_key").agg(F.max("stays").alias("stays"))
+    gone = keep(found.where("NOT stays").select("_stage_key"), "gone")
+    # one shuffle of texts by the key serves both
+    left = docs.select("*", key(setsketch.text_key())).join(gone.hint("merge"), "_stage_key", "left_anti")
+    return left.dropDuplicates(["_stage_key"]).select(docs.columns)
 
 
 def pii_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

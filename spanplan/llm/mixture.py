@@ -20,7 +20,7 @@ WORD = r"[^\x20\x09-\x0D]+"
 WEIGHTS = (1, 2, 3)
 MOST = 3
 #: Words in a block, and blocks that a source has at least (where it has the words), so that half a block is little of it.
-BLOCK_WORDS, LEAST_BLOCKS = 2000, 1 << 16
+BLOCK_WORDS, LEAST_BLOCKS = 2000, 1 << 13
 #: The golden ratio's fraction to 18 places: slots' points are exact decimals.
 GOLDEN = "0.618033988749894848"
 

@@ -298,8 +298,9 @@ def test_mixture(spark, docs, none):
     assert mixture.mix(docs.where("doc_id IN (4, 5)")).where("taken > 0").count() == 0
 
 
-def test_mixed_order(spark, tmp_path):
+def test_mixed_order(spark, tmp_path, monkeypatch):
     """Slots of document parts: every slot once, whole, its source's turn in the schedule; a tiny source beside a hot one is whole too."""
+    monkeypatch.setattr(mixture, "LEAST_BLOCKS", 1 << 16)
     rows = [(i, "w " * (1 + i % 50), "hot") for i in range(2000)] + [(5000 + i, "v " * 7, "tiny") for i in range(2)] + [(6000, None, "tiny"), (6001, "u " * 900, "warm")]
     spark.createDataFrame(rows, "doc_id long, text string, source string").write.parquet(str(tmp_path / "documents.parquet"))
     out = mixture.op9_source_mixture(spark, str(tmp_path)).collect()
