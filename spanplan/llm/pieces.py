@@ -49,7 +49,7 @@ class PieceCodec:
     """
 
     #: Segments and pairs of pieces that a generation holds.
-    REMEMBERED, PAIRS = 200_000, 400_000
+    REMEMBERED, PAIRS = 120_000, 200_000
 
     def __init__(self, model: str):
         import ahocorasick
@@ -163,31 +163,34 @@ class PieceCodec:
         text = "".join(out)
         return (text[1:] if text.startswith(SPACE) else text).replace(SPACE, " ")
 
-    def shown(self, segment: str) -> tuple[str, str]:
-        """(decimal ids joined by commas, the decoded segment), remembered for short segments in two generations."""
+    def shown(self, segment: str) -> tuple[str, str | None]:
+        """(decimal ids joined by commas, the decoded segment or None where that is the segment itself), remembered for short
+        segments in two generations."""
         found = self.older.get(segment)
         if found is None:
             ids = self.segment(segment)
             # decode() drops a leading space mark
-            found = ",".join(map(str, ids)), " " * segment.startswith(SPACE) + self.decode(ids)
+            back = " " * segment.startswith(SPACE) + self.decode(ids)
+            found = ",".join(map(str, ids)), None if back == segment.replace(SPACE, " ") else back
         if len(segment) <= 40:
             if len(self.known) >= self.REMEMBERED:
                 self.known, self.older = {}, self.known
             self.known[segment] = found
         return found
 
-    def segments(self, text: str) -> list[tuple[str, str]]:
-        found = []
-        if text:
-            for w in self.cut(SPACE + text.replace(" ", SPACE)):
-                x = self.known.get(w)
-                found.append(self.shown(w) if x is None else x)
-        return found
-
     def round_trip(self, text: str) -> tuple[str, str]:
         """The decimal ids joined by commas, and what they decode to."""
-        found = self.segments(text)
-        return ",".join([x[0] for x in found]), "".join([x[1] for x in found])[1:]
+        if not text:
+            return "", ""
+        words = self.cut(SPACE + text.replace(" ", SPACE))
+        known = self.known
+        found = [known.get(w) or self.shown(w) for w in words]
+        back = [x[1] for x in found]
+        if any(x is not None for x in back):
+            whole = "".join([w.replace(SPACE, " ") if x is None else x for w, x in zip(words, back, strict=True)])[1:]
+        else:  # the words are the text
+            whole = text.replace(SPACE, " ")
+        return ",".join([x[0] for x in found]), whole
 
     def digest(self, text: str) -> tuple[int, str, str]:
         """Number of ids, digest of the ids, digest of the decoded text."""
