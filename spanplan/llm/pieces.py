@@ -49,7 +49,7 @@ class PieceCodec:
     """
 
     #: Segments and pairs of pieces that a generation holds.
-    REMEMBERED, PAIRS = 120_000, 200_000
+    REMEMBERED, PAIRS = 160_000, 300_000
 
     def __init__(self, model: str):
         import ahocorasick
