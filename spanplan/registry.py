@@ -738,6 +738,26 @@ def table_function_parts(spark, sf_dir):
     return store.scan_all().join(F.broadcast(parts), "part_id").agg(F.count("*").alias("n"))
 
 
+@query(_PLANE + f", {_uniform_blocks(48)} SELECT block_id, count(*) AS n FROM c JOIN p ON gx BETWEEN x1 AND x2 AND gy BETWEEN y1 AND y2 GROUP BY 1")
+def udf_block_of(spark, sf_dir):
+    """Records by block, the block found by a pandas UDF."""
+    from .functions.udfs import block_of
+
+    find = block_of(uniform_grid(_summary(spark, sf_dir), 48).layout)
+    return _grid(spark, sf_dir).with_cells(_points(spark, sf_dir)).groupBy(find("gx", "gy").alias("block_id")).agg(F.count("*").alias("n"))
+
+
+@query(_plane(_D1, _W1, 6, 5) + " SELECT n_lines, CAST((gx - 1) * 5 + gy - 1 AS INTEGER) AS cell, count(*)::DOUBLE AS n FROM c GROUP BY ALL")
+def udf_plane_histogram(spark, sf_dir):
+    """Records by number of lines and cell of a small plane, by a grouped-aggregate UDF over counted cells."""
+    from .functions.udfs import plane_histogram
+
+    p = _points(spark, sf_dir)
+    cells = gridspec.uniform(p, 6, 5).with_cells(p).groupBy("n_lines", "gx", "gy").agg(F.count("*").alias("n"))
+    made = cells.groupBy("n_lines").agg(plane_histogram(6, 5)("gx", "gy", "n").alias("h"))
+    return made.select("n_lines", F.posexplode("h").alias("cell", "n")).where("n > 0")
+
+
 # -- streams, SQL and the lifecycle
 
 

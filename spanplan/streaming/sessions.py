@@ -25,6 +25,39 @@ def sessions(events: DataFrame, gap: str = "6 hours", watermark: str = "1 hour",
     return grouped.select("user_id", rid.alias("rid"), F.col("lo").cast("timestamp_ntz").alias("lo"), F.col("hi").cast("timestamp_ntz").alias("hi"), "size", "n_events", *rest)
 
 
+def stateful_sessions(events: DataFrame, gap_seconds: int = 6 * 3600, watermark: str = "1 hour") -> DataFrame:
+    """sessions() of a stream as an operator with its own state: each user's open session, closed by a later event or by the watermark.
+
+    One small state a user. Events must come in order up to the watermark, as sessions that are closed are not opened again.
+    """
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupStateTimeout
+
+    def run(key, frames, state):
+        closed = []
+        held = state.get if state.exists else None
+        if state.hasTimedOut:
+            closed.append(held)
+            state.remove()
+        else:
+            rows = pd.concat(list(frames)).sort_values(["at", "event_id"])
+            for at, size in zip(rows["at"].tolist(), rows["size"].tolist()):
+                if held is not None and at - held[1] > gap_seconds * 1_000_000:
+                    closed.append(held)
+                    held = None
+                held = (at, at, size, 1) if held is None else (min(held[0], at), max(held[1], at), held[2] + size, held[3] + 1)
+            state.update(held)
+            state.setTimeoutTimestamp(max(held[1] // 1000 + gap_seconds * 1000, state.getCurrentWatermarkMs() + 1))
+        yield pd.DataFrame([(key[0], *c) for c in closed], columns=["user_id", "lo", "hi", "size", "n_events"])
+
+    e = events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", watermark)
+    e = e.select("user_id", "ts", "event_id", F.unix_micros("ts").alias("at"), (F.length("props") + 32).cast("long").alias("size"))
+    out = "user_id long, lo long, hi long, size long, n_events long"
+    found = e.groupBy("user_id").applyInPandasWithState(run, out, "lo long, hi long, size long, n long", "append", GroupStateTimeout.EventTimeTimeout)
+    when = {c: F.timestamp_micros(c).cast("timestamp_ntz") for c in ("lo", "hi")}
+    return found.withColumns(when).select("user_id", F.xxhash64("user_id", F.col("lo").cast("timestamp")).alias("rid"), "lo", "hi", "size", "n_events")
+
+
 def query_rate(log: DataFrame, width: str = "1 hour", slide: str | None = None, watermark: str = "1 hour") -> DataFrame:
     """(start, n): queries per tumbling or sliding window, for the planner's drift monitor."""
     q = log.withColumn("at", F.col("submit_ts").cast("timestamp"))

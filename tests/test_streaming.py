@@ -104,3 +104,21 @@ def test_a_stream_of_queries_reports_drift(spark, sf, tmp_path):
         stream = spark.readStream.schema(log.schema).parquet(str(tmp_path / name))
         drift_monitor(stream, planned, grid, 0.3, heard.append, str(tmp_path / f"{name}-offsets"), f"drift_{name}").awaitTermination()
         assert bool(heard) == moved
+
+
+def test_stateful_sessions_are_session_windows(spark, tmp_path):
+    from spanplan.streaming.sessions import stateful_sessions
+
+    rows = [(k, u, f"2024-01-{d:02d} {h:02d}:00:00") for k, (u, d, h) in enumerate([(1, 1, 0), (1, 1, 3), (2, 1, 4), (1, 1, 20), (2, 2, 0), (1, 2, 1), (3, 9, 0)])]
+    events = spark.createDataFrame(rows, "event_id long, user_id long, t string").selectExpr("event_id", "user_id", "CAST(t AS timestamp_ntz) AS ts", "'view' AS event_type", "1.0D AS value", "'{}' AS props")
+    # two files, so that state is carried from batch to batch
+    for k in (0, 1):
+        events.where(f"event_id % 7 {'<' if k == 0 else '>='} 4").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    out = str(tmp_path / "out")
+    stateful_sessions(stream).writeStream.format("parquet").option("path", out).option("checkpointLocation", str(tmp_path / "offsets")).outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    columns = "user_id", "rid", "lo", "hi", "size", "n_events"
+    got = {str(r) for r in spark.read.parquet(out).select(*columns).collect()}
+    want = {str(r) for r in sessions(events).select(*columns).collect()}
+    # what the last watermark has not passed is open
+    assert got <= want and {r for r in want if "user_id=3" not in r} == got
