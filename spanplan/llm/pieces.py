@@ -50,6 +50,7 @@ class PieceCodec:
 
     #: Segments and pairs of pieces that a generation holds.
     REMEMBERED, PAIRS = 160_000, 300_000
+    REMEMBERED_BESIDE, PAIRS_BESIDE = 60_000, 150_000
 
     def __init__(self, model: str):
         import ahocorasick
@@ -222,9 +223,12 @@ def encode_pieces(docs: DataFrame, model: str, text: str = "text") -> DataFrame:
     at = docs.columns.index(text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        release()
         c = codec(model)
+        # workers of earlier stages stand beside: less is remembered here than for digests, for time
+        c.REMEMBERED, c.PAIRS = c.REMEMBERED_BESIDE, c.PAIRS_BESIDE
         for whole in batches:
-            for b in slices(whole, text, 2 << 20):
+            for b in slices(whole, text, 1 << 20):
                 ids, back = [], []
                 for t in b.column(at).to_pylist():
                     x = c.round_trip(t or "")
@@ -234,7 +238,7 @@ def encode_pieces(docs: DataFrame, model: str, text: str = "text") -> DataFrame:
                 flat = np.concatenate([np.zeros(0, np.int32), *ids])
                 columns = [*b.columns[:at], pa.array(back, b.column(at).type), *b.columns[at + 1 :]]
                 yield pa.RecordBatch.from_arrays([*columns, pa.ListArray.from_arrays(ends, flat), pa.array(np.diff(ends), pa.int64())], names=[*b.schema.names, "piece_ids", "n_pieces"])
-        release()
+            release()
 
     return docs.mapInArrow(run, schema)
 
@@ -244,6 +248,7 @@ def piece_digests(docs: DataFrame, model: str) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = codec(model)
+        c.REMEMBERED, c.PAIRS = PieceCodec.REMEMBERED, PieceCodec.PAIRS
         for whole in batches:
             for b in slices(whole, "text"):
                 found = [c.digest(t or "") for t in b.column(1).to_pylist()]
