@@ -698,9 +698,9 @@ def ladder_relevant(spark, sf_dir):
 
 @query()
 def observed_scan(spark, sf_dir):
-    """Parts, files and rows that a scan really touches."""
+    """Parts, files, bytes and rows that a scan really touches, and its seconds."""
     got = _stored(spark, sf_dir, "greedy_tree").observed(SCAN_FROM, SCAN_TO)
-    return spark.createDataFrame([tuple(got.values())], ", ".join(f"{k} long" for k in got))
+    return spark.createDataFrame([tuple(got.values())], ", ".join(f"{k} {'double' if k == 'seconds' else 'long'}" for k in got))
 
 
 @query()

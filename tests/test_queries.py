@@ -20,6 +20,18 @@ def test_query_is_its_twin(spark, sf, duck, name):
     assert rows_of(ours) == rows_of(theirs)
 
 
+@pytest.mark.parametrize("name", [n for n in registry.queries() if n not in registry.oracle_sql() and not n.startswith("exp_")])
+def test_query_without_twin_has_whole_rows(spark, sf, name):
+    rows = registry.queries()[name](spark, sf).collect()
+    assert rows and not any(v is None for r in rows for v in r)
+
+
+def test_observed_scan_counts_the_rows_of_the_scan(spark, sf, duck):
+    got = registry.queries()["observed_scan"](spark, sf).first()
+    assert got.rows == duck.sql(f"SELECT count(*) FROM ({registry.oracle_sql()['scan_greedy_tree']})").fetchall()[0][0]
+    assert 0 < got.parts_with_rows <= got.parts_met <= got.parts_of and got.bytes > 0 and got.seconds > 0
+
+
 def test_extents_of_documents(spark, sf, duck):
     ours = sorted(map(str, registry.queries()["doc_extent"](spark, sf).select("rid", "lo", "hi", "size", "toxic").collect()))
     theirs = duck.sql(f"SELECT rid, lo, hi, size, toxic FROM ({registry.oracle_sql()['doc_extent']})").fetchall()
