@@ -32,6 +32,52 @@ def interval_join(a: DataFrame, b: DataFrame, width: float) -> DataFrame:
     return overlap_join_binned(a, other, width).select("rid", F.col("qid").alias("other"))
 
 
+#: What records add up to: rows, rows with an id, and the sum of their ids (which may pass the range of long on the way).
+TOTALS = ("n", "known", "ids")
+
+
+def _ends(df: DataFrame, lo, hi, columns: list) -> DataFrame:
+    """Two rows a range: side 0 at lo and side 1 at hi. Ranges without a bound go; one that ends before it begins is an error."""
+    whole = F.when(lo <= hi, F.lit(True)).when(lo > hi, F.raise_error("a range ends before it begins").cast("boolean"))
+    both = F.array(F.struct(F.lit(0).alias("side"), lo.alias("at")), F.struct(F.lit(1).alias("side"), hi.alias("at")))
+    return df.where(whole).select(*columns, F.inline(both))
+
+
+def ends_of_records(records: DataFrame, by: tuple = (), rid: str = "rid", lo: str = "lo", hi: str = "hi") -> DataFrame:
+    """(by, side, at, totals): what begins at each distinct beginning (side 0) and ends at each distinct end (side 1)."""
+    sums = F.count("*").alias("n"), F.count("rid").alias("known"), F.sum(F.col("rid").cast("decimal(19,0)")).alias("ids")
+    return _ends(records, F.col(lo), F.col(hi), [*by, F.col(rid).alias("rid")]).groupBy(*by, "side", "at").agg(*sums)
+
+
+def ends_of_queries(ranges: DataFrame, by: tuple = ()) -> DataFrame:
+    """(by, q_lo, q_hi, side, at): where each range of queries looks, at beginnings up to q_hi (side 0) and at ends before q_lo (side 1)."""
+    asked = _ends(ranges, F.col("q_lo"), F.col("q_hi"), [*by, "q_lo", "q_hi"])
+    return asked.withColumns({"side": 1 - F.col("side")})
+
+
+def running_totals(values: DataFrame, asked: DataFrame, by: tuple) -> DataFrame:
+    """(q_lo, q_hi, side, totals): for each asked end the sum of the values up to it (side 0) or before it (side 1), inside one group of `by`."""
+    # among equals a beginning counts and an end doesn't
+    kinds = {f.name: f.dataType for f in [*values.schema, *asked.schema]}
+    none = [F.lit(None).cast(kinds[c]).alias(c) for c in ("q_lo", "q_hi")], [F.lit(None).cast(kinds[c]).alias(c) for c in TOTALS]
+    rows = values.select(*by, "side", "at", F.col("side").alias("turn"), F.lit(False).alias("ask"), *none[0], *TOTALS)
+    rows = rows.union(asked.select(*by, "side", "at", 1 - F.col("side"), F.lit(True), "q_lo", "q_hi", *none[1]))
+    upto = Window.partitionBy(*by, "side").orderBy("at", "turn").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    return rows.select("ask", "q_lo", "q_hi", "side", *(F.sum(c).over(upto).alias(c) for c in TOTALS)).where("ask").drop("ask")
+
+
+def totals_of_log(found: DataFrame, log: DataFrame) -> DataFrame:
+    """(qid, n, ids) of the queries that overlap records: how many, and the sum of their ids.
+
+    found: (q_lo, q_hi, side, totals) in any number of pieces. Records that begin by a query's end, less those that end before
+    its beginning, are those that overlap it, as the latter are among the former.
+    """
+    signed = (F.sum(F.when(F.col("side") == 0, F.col(c)).otherwise(-F.col(c))).alias(c) for c in TOTALS)
+    per = found.groupBy("q_lo", "q_hi").agg(*signed).where("n > 0")
+    each = log.select("qid", "q_lo", "q_hi").join(per, ["q_lo", "q_hi"]).groupBy("qid")
+    return each.agg(F.sum("n").alias("n"), F.when(F.sum("known") > 0, F.sum("ids")).cast("long").alias("ids"))
+
+
 def asof(left: DataFrame, right: DataFrame, by: list[str], at: str, right_at: str, values: list[str]) -> DataFrame:
     """Each left row with the values of the last right row of its key at or before it; null where there is none."""
     a = left.select(*by, F.col(at).alias("_at"), F.lit(1).alias("_turn"), F.struct(*left.columns).alias("_row"), F.lit(None).cast(right.select(F.struct(*values)).schema[0].dataType).alias("_held"))

@@ -448,6 +448,11 @@ class Store:
         near = near.withColumn("block_id", F.element_at(F.lit(block.astype(np.int32)), F.col("part_id") + 1))
         return near.withColumn("_k", F.row_number().over(Window.partitionBy("block_id").orderBy(*order))).where(F.col("_k") <= n).withColumnRenamed("_k", "place")
 
+    def _tasks(self, v: Version):
+        """Tasks that a join deals the rows of part_id to."""
+        salts = np.concatenate([np.full(d[2], max(1, int(np.ceil(d[11] / d[2] / TASK_ROWS))), dtype=np.int64) for d in v.descriptors])
+        return F.element_at(F.lit(salts), F.col("part_id") + 1)
+
     def scan_log(self, log: DataFrame) -> DataFrame:
         """(qid, rid) of all overlaps of a log with the stored rows: queries meet parts first, then rows by part.
 
@@ -457,13 +462,29 @@ class Store:
         from .selector import match
 
         v = self.current()
-        salts = np.concatenate([np.full(d[2], max(1, int(np.ceil(d[11] / d[2] / TASK_ROWS))), dtype=np.int64) for d in v.descriptors])
-        of_part = F.element_at(F.lit(salts), F.col("part_id") + 1)
+        of_part = self._tasks(v)
         met = match(to_corners(log), self.descriptor_frame()).select("part_id", "qid", "q_lo", "q_hi").withColumn("_salt", F.explode(F.sequence(F.lit(0).cast("long"), of_part - 1)))
         rows = self.scan_all(v).select("part_id", v.spec.rid, v.spec.lo, v.spec.hi).withColumn("_salt", F.pmod(F.xxhash64(v.spec.rid), of_part))
         both = rows.join(met, ["part_id", "_salt"])
         return both.where(overlaps(F.col(v.spec.lo), F.col(v.spec.hi), F.col("q_lo"), F.col("q_hi"))).select("qid", v.spec.rid)
 
+    def total_log(self, log: DataFrame) -> DataFrame:
+        """(qid, n, ids) as scan_log's pairs add up, without making them: their number grows with the square.
+
+        Distinct ranges of queries meet parts first; in each part the rows' distinct bounds and the queries' are put in one order and
+        summed up. Bounds of a part of many rows are dealt to several tasks, and its queries go to each of these.
+        """
+        from ..sources.workload import to_corners
+        from .joins import ends_of_queries, ends_of_records, running_totals, totals_of_log
+        from .selector import match
+
+        v = self.current()
+        of_part, by = self._tasks(v), ("part_id", "_salt")
+        met = match(to_corners(log.select("q_lo", "q_hi").distinct()), self.descriptor_frame()).select("part_id", "q_lo", "q_hi")
+        met = met.withColumn("_salt", F.explode(F.sequence(F.lit(0).cast("long"), of_part - 1)))
+        rows = ends_of_records(self.scan_all(v), ("part_id",), v.spec.rid, v.spec.lo, v.spec.hi).withColumn("_salt", F.pmod(F.xxhash64("at"), of_part))
+        return totals_of_log(running_totals(rows, ends_of_queries(met, by), by), log)
+
     def opened(self, q_lo, q_hi) -> list[tuple[str, int]]:
         """(file, bytes) of all that a scan of the range opens."""
         v = self.current()
