@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -78,6 +80,33 @@ def totals_of_log(found: DataFrame, log: DataFrame) -> DataFrame:
     return each.agg(F.sum("n").alias("n"), F.when(F.sum("known") > 0, F.sum("ids")).cast("long").alias("ids"))
 
 
+def overlap_totals_nested(records: DataFrame, log: DataFrame) -> DataFrame:
+    """(qid, n, ids) as the pairs of overlap_join_nested add up, by nested loops over totals.
+
+    Bounds of records are dealt to runs that are cut at quantiles of the queries' distinct bounds, as many as the root of their
+    number. A bound of a query meets the totals of all runs before its own in a nested loop, and single bounds in its own run only.
+    """
+    values, asked = ends_of_records(records), ends_of_queries(log.select("q_lo", "q_hi").distinct())
+    bounds = asked.select("side", "at").distinct()
+    runs = max(1, math.isqrt(bounds.count() // 2))
+    cuts = bounds.groupBy("side").agg(F.percentile_approx("at", [k / runs for k in range(1, runs + 1)], 10 * runs + 100).alias("cuts"))
+    # fixed here: quantiles that are found again may differ, and all sides must be cut alike
+    cuts = log.sparkSession.createDataFrame(cuts.collect(), cuts.schema)
+
+    def with_run(ends: DataFrame) -> DataFrame:
+        # runs of both sides are numbered in one row, so that a range of numbers says which totals come before
+        first = F.col("side") * (runs + 1)
+        return ends.join(F.broadcast(cuts), "side").withColumns({"first": first, "run": first + F.size(F.filter("cuts", lambda c: c < F.col("at")))}).drop("cuts")
+
+    values, asked = with_run(values), with_run(asked)
+    sums = values.groupBy(F.col("run").alias("_run")).agg(*(F.sum(c).alias(c) for c in TOTALS))
+    whole = asked.join(F.broadcast(sums), (F.col("_run") >= F.col("first")) & (F.col("_run") < F.col("run")))
+    near = values.select(F.col("run"), F.col("at").alias("_at"), *TOTALS)
+    own = asked.join(near, "run").where((F.col("_at") < F.col("at")) | ((F.col("_at") == F.col("at")) & (F.col("side") == 0)))
+    columns = "q_lo", "q_hi", "side", *TOTALS
+    return totals_of_log(whole.select(*columns).union(own.select(*columns)), log)
+
+
 def asof(left: DataFrame, right: DataFrame, by: list[str], at: str, right_at: str, values: list[str]) -> DataFrame:
     """Each left row with the values of the last right row of its key at or before it; null where there is none."""
     a = left.select(*by, F.col(at).alias("_at"), F.lit(1).alias("_turn"), F.struct(*left.columns).alias("_row"), F.lit(None).cast(right.select(F.struct(*values)).schema[0].dataType).alias("_held"))
