@@ -107,6 +107,21 @@ def overlap_totals_nested(records: DataFrame, log: DataFrame) -> DataFrame:
     return totals_of_log(whole.select(*columns).union(own.select(*columns)), log)
 
 
+def overlap_totals_binned(records: DataFrame, log: DataFrame, width: float) -> DataFrame:
+    """(qid, n, ids) as the pairs of overlap_join_binned add up: totals of all bins before a query's bound, and running sums in its own bin."""
+    log = log.select("qid", F.col("qx").alias("q_lo"), F.col("qy").alias("q_hi"))
+    bin_of = F.floor(F.col("at") / width)
+    values = ends_of_records(records, lo="x", hi="y").withColumn("bin", bin_of)
+    asked = ends_of_queries(log.select("q_lo", "q_hi").distinct()).withColumn("bin", bin_of)
+    own = running_totals(values, asked, ("bin",))
+    # one row a side and bin; bins that only queries have hold nothing
+    bins = values.select("side", "bin", *TOTALS).unionByName(asked.select("side", "bin").distinct(), allowMissingColumns=True)
+    bins = bins.groupBy("side", "bin").agg(*(F.sum(c).alias(c) for c in TOTALS))
+    earlier = Window.partitionBy("side").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
+    before = asked.join(bins.select("side", "bin", *(F.sum(c).over(earlier).alias(c) for c in TOTALS)), ["side", "bin"])
+    return totals_of_log(own.union(before.select(*own.columns)), log)
+
+
 def asof(left: DataFrame, right: DataFrame, by: list[str], at: str, right_at: str, values: list[str]) -> DataFrame:
     """Each left row with the values of the last right row of its key at or before it; null where there is none."""
     a = left.select(*by, F.col(at).alias("_at"), F.lit(1).alias("_turn"), F.struct(*left.columns).alias("_row"), F.lit(None).cast(right.select(F.struct(*values)).schema[0].dataType).alias("_held"))
